@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from tierflow.llm import exact_dedup, token_counts
+from tierflow.llm import exact_dedup, html_extract, mixing, token_counts
 
 
 def queries() -> dict:
     return {
+        "op2_mix_sources": mixing.op2_mix_sources,
         "op7_token_counts": token_counts.op7_token_counts,
+        "op9_html_extraction": html_extract.op9_html_extraction,
         "op10_exact_dedup": exact_dedup.op10_exact_dedup,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_exact_dedup": exact_dedup.OP10_SQL}
+    return {"op2_mix_sources": mixing.OP2_SQL, "op10_exact_dedup": exact_dedup.OP10_SQL}
