@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from tierflow.llm import exact_dedup, html_extract, mixing, token_counts
+from tierflow.llm import exact_dedup, html_extract, mixing, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
         "op2_mix_sources": mixing.op2_mix_sources,
         "op7_token_counts": token_counts.op7_token_counts,
+        "op8_toxicity": toxicity.op8_toxicity,
         "op9_html_extraction": html_extract.op9_html_extraction,
         "op10_exact_dedup": exact_dedup.op10_exact_dedup,
     }
