@@ -7,10 +7,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import SPACE, Scratch, partitions, shared_root
-
-#: A digest held by more than this share of a batch is joined by broadcast; there are fewer than 1 / HOT_SHARE of them.
-HOT_SHARE = 1 / 2000
+from tierflow.llm.shared import SPACE, Scratch, join_groups, partitions, shared_root
 
 
 def normalised(text: Column) -> Column:
@@ -76,14 +73,7 @@ def exact_dedup(docs: DataFrame, index: DigestIndex | None = None) -> DataFrame:
     scratch = Scratch(spark, "digests")
     batch = scratch.keep(docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest(F.col("text")).alias("text_sha256")), "batch")
     groups = scratch.keep(index.append(batch), "groups")
-    total = groups.agg(F.sum("group_size")).first()[0] or 0
-    is_hot = F.col("group_size") > F.lit(max(1000, int(total * HOT_SHARE)))
-    hot, cold = groups.filter(is_hot).withColumn("hot", F.lit(True)), groups.filter(~is_hot)
-    width = partitions(spark)
-    by_hot = batch.join(F.broadcast(hot), "text_sha256", "left")
-    settled = by_hot.filter("hot").drop("hot")
-    rest = by_hot.filter("hot IS NULL").select("doc_id", "text_sha256").repartition(width, "text_sha256").join(cold, "text_sha256")
-    joined = settled.unionByName(rest)
+    joined = join_groups(batch, groups, "text_sha256", "group_size")
     return joined.select(
         "doc_id",
         "keep_id",

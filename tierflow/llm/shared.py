@@ -4,7 +4,10 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -64,3 +67,76 @@ def fold(doc_id: str = "doc_id", folds: int = 5) -> Column:
 def lower_ascii(text: Column) -> Column:
     """Lower-case A-Z and nothing else."""
     return F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+#: A group with more than this share of all rows is joined by broadcast; there are fewer than 1 / HOT_SHARE of them.
+HOT_SHARE = 1 / 2000
+
+
+def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str) -> DataFrame:
+    """``rows`` joined to their groups (a row a key; ``size`` has the number of rows), however large one is.
+
+    Both sides should be stored tables. Large groups are few by their share and
+    go to the rows by broadcast, so none of them is gathered in one task.
+    """
+    total = groups.agg(F.sum(size)).first()[0] or 0
+    is_hot = F.col(size) > F.lit(max(1000, int(total * HOT_SHARE)))
+    width = partitions(rows.sparkSession)
+    held = [c for c in groups.columns if c != key]
+    marked = rows.join(F.broadcast(groups.filter(is_hot).withColumn("_hot", F.lit(True))), key, "left")
+    rest = marked.filter("_hot IS NULL").select(rows.columns).repartition(width, key).join(groups.filter(~is_hot), key)
+    return marked.filter("_hot").select(*rows.columns, *held).unionByName(rest.select(*rows.columns, *held))
+
+
+def smallest_labels(links: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """``node, label`` for every end of ``links(a, b)``: the smallest node that links lead to.
+
+    Rounds of two steps, each a regrouping of the links around smaller nodes: the larger neighbours of a
+    node move to its smallest one, then the smaller ones do. Every round is stored in the shared folder.
+    """
+
+    def around(edges: DataFrame, step: str) -> DataFrame:
+        least = edges.groupBy("u").agg(F.min("v").alias("m"))
+        return edges.join(scratch.keep(least, f"{name}-{step}-least"), "u")
+
+    edges = scratch.keep(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct(), f"{name}-0")
+    state, k = None, 0
+    while True:
+        k += 1
+        both = scratch.keep(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))), f"{name}-{k}-both")
+        large = around(both, f"{k}l").filter("v > u").select(F.col("v").alias("u"), F.least("m", "u").alias("v"))
+        large = scratch.keep(large.filter("u <> v").distinct(), f"{name}-{k}-large")
+        near = around(large, f"{k}s")
+        small = near.select("u", F.col("m").alias("v")).unionByName(near.filter("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")))
+        edges = scratch.keep(small.filter("u <> v").distinct(), f"{name}-{k}")
+        now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
+        for old in ("both", "large", "l-least", "s-least"):
+            scratch.drop(f"{name}-{k}-{old}" if old in ("both", "large") else f"{name}-{k}{old}")
+        if now == state:
+            break
+        state = now
+    return edges.groupBy("u").agg(F.min("v").alias("label")).select(F.col("u").alias("node"), "label")
+
+
+#: Bits of the filter of ids. It only spares a shuffle of rows that a join would drop, so its size needs no growth.
+FILTER_BITS = 23
+
+
+def maybe_in(ids: DataFrame, column: str) -> Callable[[Column], Column]:
+    """A predicate on a column of ids: false only for ids that ``ids`` lacks. At most 2 ** (FILTER_BITS - 6) words reach the driver."""
+    spots = ids.select(F.explode(F.array(F.xxhash64(column), F.xxhash64(column, F.lit(1)))).alias("h")).select((F.col("h").bitwiseAND((1 << FILTER_BITS) - 1)).alias("h"))
+    words = spots.groupBy(F.shiftright("h", 6).alias("w")).agg(F.expr("bit_or(shiftleft(1L, cast(h & 63 AS int)))").alias("b")).collect()
+    table = np.zeros(1 << (FILTER_BITS - 6), np.int64)
+    for w, b in words:
+        table[w] = b
+    table = table.view(np.uint64)
+
+    @F.pandas_udf("boolean")
+    def test(h1: pd.Series, h2: pd.Series) -> pd.Series:
+        found = np.ones(len(h1), bool)
+        for h in (h1, h2):
+            at = h.to_numpy() & ((1 << FILTER_BITS) - 1)
+            found &= (table[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1) > 0
+        return pd.Series(found)
+
+    return lambda col: test(F.xxhash64(col), F.xxhash64(col, F.lit(1)))
