@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from tierflow.llm import exact_dedup, html_extract, mixing, ngram_join, token_counts, toxicity
+from tierflow.llm import exact_dedup, html_extract, mixing, ngram_join, substring_dedup, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
         "op2_mix_sources": mixing.op2_mix_sources,
+        "op5_substring_dedup": substring_dedup.op5_substring_dedup,
         "op7_token_counts": token_counts.op7_token_counts,
         "op8_toxicity": toxicity.op8_toxicity,
         "op9_html_extraction": html_extract.op9_html_extraction,
@@ -17,4 +18,9 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_ngram_jaccard_join": ngram_join.OP1_SQL, "op2_mix_sources": mixing.OP2_SQL, "op10_exact_dedup": exact_dedup.OP10_SQL}
+    return {
+        "op1_ngram_jaccard_join": ngram_join.OP1_SQL,
+        "op2_mix_sources": mixing.OP2_SQL,
+        "op5_substring_dedup": substring_dedup.OP5_SQL,
+        "op10_exact_dedup": exact_dedup.OP10_SQL,
+    }

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import Scratch, documents, join_groups, maybe_in, partitions, smallest_labels
+from tierflow.llm.shared import Scratch, documents, join_groups, maybe_in, partitions, recurring_keys, smallest_labels
 from tierflow.llm.wordhash import U, chunks, mix, ngrams, word_hashes
 
 WORDS = 4
@@ -104,39 +104,6 @@ def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
     return rows.mapInArrow(sign, "doc_id long, n long, dig_a long, dig_b long, bits array<long>, prefix array<long>, n_index int")
 
 
-def _shared_keys(rows: DataFrame) -> DataFrame:
-    """The rows of keys that at least two rows have, one of them in its index part.
-
-    Rows of a key come sorted, those of the index part first, so a key of any size streams through and one
-    row at most is held back.
-    """
-    names = ["key", "rep", "n", "indexed"]
-
-    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, good_so_far, held = None, False, None
-        for b in batches:
-            if not b.num_rows:
-                continue
-            cols = [b.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
-            if held:
-                cols = [np.concatenate(pair) for pair in zip(held, cols, strict=True)]
-            keys, indexed = cols[0], cols[3]
-            edge = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
-            size = np.diff(np.r_[edge, len(keys)])
-            good = (size >= 2) & indexed[edge]
-            if held is None and keys[0] == last:
-                good[0] = good_so_far
-            waits = size[-1] == 1 and bool(indexed[-1]) and not good[-1] and not (held is None and len(edge) == 1 and keys[0] == last)
-            held = [c[-1:] for c in cols] if waits else None
-            last, good_so_far = keys[-1], bool(good[-1])
-            take = np.repeat(good, size)
-            if take.any():
-                yield pa.RecordBatch.from_arrays([pa.array(c[take]) for c in cols], names=names)
-
-    dealt = rows.repartition(partitions(rows.sparkSession), "key").sortWithinPartitions("key", F.desc("indexed"))
-    return dealt.mapInArrow(runs, "key long, rep long, n long, indexed boolean")
-
-
 def _size_fits(a: str, b: str, percent: int) -> Column:
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
@@ -221,7 +188,7 @@ def ngram_jaccard_components(docs: DataFrame, words: int = WORDS, percent: int =
     keyed = one.select(F.col("doc_id").alias("rep"), "n", "n_index", F.posexplode("prefix").alias("at", "key")).select(
         "key", "rep", "n", (F.col("at") < F.col("n_index")).alias("indexed")
     )
-    met = scratch.keep(_shared_keys(keyed).withColumn("band", band), "met")
+    met = scratch.keep(recurring_keys(keyed, "key", "indexed", alone=False).withColumn("band", band), "met")
     bits = scratch.keep(one.select(F.col("doc_id").alias("rep"), "bits", "n"), "bits")
 
     def with_bits(pairs: DataFrame) -> DataFrame:

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -140,3 +141,38 @@ def maybe_in(ids: DataFrame, column: str) -> Callable[[Column], Column]:
         return pd.Series(found)
 
     return lambda col: test(F.xxhash64(col), F.xxhash64(col, F.lit(1)))
+
+
+def recurring_keys(rows: DataFrame, key: str, flag: str, alone: bool) -> DataFrame:
+    """The rows whose key has at least two rows and one with ``flag``; with ``alone`` those with either.
+
+    Rows of a key come sorted, those with the flag first, so a key of any size streams through and one
+    row at most is held back. Columns are integers, but for the boolean ``flag``.
+    """
+    names = rows.columns
+    at_key, at_flag = names.index(key), names.index(flag)
+
+    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, good_so_far, held = None, False, None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            cols = [b.column(k).to_numpy(zero_copy_only=False) for k in range(len(names))]
+            if held:
+                cols = [np.concatenate(pair) for pair in zip(held, cols, strict=True)]
+            keys, flags = cols[at_key], cols[at_flag]
+            edge = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]])
+            size = np.diff(np.r_[edge, len(keys)])
+            good = (size >= 2) | flags[edge] if alone else (size >= 2) & flags[edge]
+            goes_on = held is None and keys[0] == last
+            if goes_on:
+                good[0] = good_so_far
+            waits = size[-1] == 1 and not good[-1] and (alone or bool(flags[-1])) and not (goes_on and len(edge) == 1)
+            held = [c[-1:] for c in cols] if waits else None
+            last, good_so_far = keys[-1], bool(good[-1])
+            take = np.repeat(good, size)
+            if take.any():
+                yield pa.RecordBatch.from_arrays([pa.array(c[take]) for c in cols], names=names)
+
+    dealt = rows.repartition(partitions(rows.sparkSession), key).sortWithinPartitions(key, F.desc(flag))
+    return dealt.mapInArrow(runs, rows.schema)
