@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tierflow.llm import exact_dedup, html_extract, mixing, ngram_join, substring_dedup, token_counts, toxicity
+from tierflow.llm import class_lm, exact_dedup, html_extract, mixing, ngram_join, substring_dedup, token_counts, toxicity
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
         "op2_mix_sources": mixing.op2_mix_sources,
         "op5_substring_dedup": substring_dedup.op5_substring_dedup,
+        "op6_class_lm": class_lm.op6_class_lm,
         "op7_token_counts": token_counts.op7_token_counts,
         "op8_toxicity": toxicity.op8_toxicity,
         "op9_html_extraction": html_extract.op9_html_extraction,
