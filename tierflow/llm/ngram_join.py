@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -17,7 +16,7 @@ from tierflow.llm.wordhash import U, chunks, mix, ngrams, word_hashes
 WORDS = 4
 #: Two sets link when 100 * intersection >= PERCENT * union.
 PERCENT = 85
-#: 64-bit words of a bitmap signature.
+#: 64-bit words of the bitmap signature of a set of up to 64 * BITMAP shingles; of larger ones four times as many, again and again, as it takes to have a bit for each.
 BITMAP = 8
 #: Rows of a tile's side, and members of a verification group.
 TILE = 256
@@ -38,7 +37,10 @@ def shingle_sets(texts: list[bytes], words: int = WORDS) -> list[np.ndarray]:
 
 def bitmap(shingles: np.ndarray) -> np.ndarray:
     """Parity of the shingles at each of the signature's bits: sets that differ in d shingles differ in at most d bits."""
-    spots = np.bincount((shingles % U(64 * BITMAP)).astype(np.int64), minlength=64 * BITMAP) & 1
+    bits = 64 * BITMAP
+    while bits < len(shingles):
+        bits *= 4
+    spots = np.bincount((shingles % U(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(spots.astype(np.uint8)).view(np.int64)
 
 
@@ -93,7 +95,7 @@ def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
                     pa.array(sizes, pa.int64()),
                     pa.array(both[:, 0]),
                     pa.array(both[:, 1]),
-                    pa.ListArray.from_arrays(pa.array(np.arange(len(bits) + 1, dtype=np.int32) * BITMAP), pa.array(np.concatenate(bits) if bits else np.zeros(0, np.int64))),
+                    pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum([len(x) for x in bits])].astype(np.int32)), pa.array(np.concatenate(bits) if bits else np.zeros(0, np.int64))),
                     pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat)),
                     pa.array(index, pa.int32()),
                 ],
@@ -109,9 +111,16 @@ def _size_fits(a: str, b: str, percent: int) -> Column:
 
 
 def _bits_fit(a: str, b: str, na: str, nb: str, percent: int) -> Column:
-    """False only where the bits that differ leave too small an intersection."""
-    differ = reduce(lambda x, y: x + y, [F.bit_count(F.col(a)[k].bitwiseXOR(F.col(b)[k])) for k in range(BITMAP)])
-    return (F.col(na) + F.col(nb)) * (100 - percent) >= differ * (100 + percent)
+    """False only where the bits that differ leave too small an intersection. The longer signature is folded onto the shorter."""
+
+    def differ(short: str, long: str) -> str:
+        fold = f"{long}[i] ^ {long}[i + size({short})] ^ {long}[i + 2 * size({short})] ^ {long}[i + 3 * size({short})]"
+        same = f"aggregate(zip_with({short}, {long}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
+        folded = f"aggregate(zip_with({short}, transform(sequence(0, size({short}) - 1), i -> {fold}), (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
+        return f"CASE WHEN size({short}) = size({long}) THEN {same} ELSE {folded} END"
+
+    bits = F.expr(f"CASE WHEN size({a}) <= size({b}) THEN {differ(a, b)} ELSE {differ(b, a)} END")
+    return (F.col(na) + F.col(nb)) * (100 - percent) >= bits * (100 + percent)
 
 
 def _linked(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, words: int, percent: int) -> DataFrame:
