@@ -210,9 +210,11 @@ def _without(docs: DataFrame, later: DataFrame, window: int) -> DataFrame:
 
 def keep_words(words: list[bytes], starts: np.ndarray, window: int) -> tuple[list[bytes], int]:
     """The words that no window at ``starts`` covers, and how many it covers."""
+    starts = np.asarray(starts)
+    starts = starts[starts <= len(words) - window]
     depth = np.zeros(len(words) + window + 1, np.int64)
     np.add.at(depth, starts, 1)
-    np.add.at(depth, np.asarray(starts) + window, -1)
+    np.add.at(depth, starts + window, -1)
     covered = np.cumsum(depth)[: len(words)] > 0
     return [w for w, gone in zip(words, covered.tolist(), strict=True) if not gone], int(covered.sum())
 
@@ -221,17 +223,19 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW) -> tuple[DataFrame,
     """The survey of all documents with the first holder of each word sequence (``id, n_words, sha256, first``), and
     ``id, starts`` of the windows of such first holders that are found earlier."""
     scratch = Scratch(docs.sparkSession, "substring-dedup")
-    seen = scratch.keep(_survey(docs, window), "survey")
+    survey = scratch.keep(_survey(docs, window), "survey")
+    seen = scratch.keep(survey.select("id", "n_words", "sha256"), "seen")
     same = scratch.keep(seen.groupBy("sha256").agg(F.min("id").alias("first"), F.count(F.lit(1)).alias("copies")), "same")
-    held = seen.filter(F.col("n_words") >= window).join(same.select("sha256", F.col("first").alias("id")), ["sha256", "id"], "left_semi")
+    held = survey.filter(F.col("n_words") >= window).join(same.select("sha256", F.col("first").alias("id")), ["sha256", "id"], "left_semi")
     held = scratch.keep(held.select("id", "hot", "once", "again"), "held")
+    scratch.drop("survey")
     keyed = held.select("id", F.explode("once").alias("phrase")).withColumn("again", F.lit(False)).unionByName(
         held.select("id", F.explode("again").alias("phrase")).withColumn("again", F.lit(True))
     )
     recurring = recurring_keys(keyed.select("phrase", "id", "again"), "phrase", "again", alone=True).select("id", "phrase")
     recurring = recurring.unionByName(held.select("id", F.explode("hot").alias("phrase")))
     wanted = scratch.keep(recurring.groupBy("id").agg(F.collect_set("phrase").alias("phrases")), "wanted")
-    placed = scratch.keep(_passages(docs, wanted, window).dropDuplicates(["id", "start"]).withColumn("passage", F.sha2("words", 256)), "passages")
+    placed = scratch.keep(_passages(docs, wanted, window).withColumn("passage", F.sha2("words", 256)), "passages")
     distinct = placed.groupBy("phrase", "passage").agg(F.min(F.struct("id", "start")).alias("first"), F.count(F.lit(1)).alias("copies"), F.first("words").alias("words"))
     firsts = scratch.keep(_shards(distinct, window), "firsts")
     found = join_groups(placed.select("passage", "id", "start"), firsts, "passage", "copies")
@@ -250,7 +254,8 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     A window of ``window`` words that also starts earlier (in a smaller id, or
     earlier in the same document) is removed with all its words; windows are judged on
     the input. Null is a text without words; a null id comes after all others; rows that
-    repeat id and words are one document with one result each. Other columns are not read.
+    repeat id and words are one document with one result each, and where only the id repeats one
+    of the rows stands for it. Other columns are not read.
 
     1. Each window is known by the smallest hash of its phrases of PHRASE words; a phrase that occurs once in the
        corpus can't be in a repeated window.
