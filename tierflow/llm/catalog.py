@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from tierflow.llm import class_lm, exact_dedup, html_extract, mixing, ngram_join, quality, substring_dedup, token_counts, toxicity
+from tierflow.llm import class_lm, decontaminate, exact_dedup, html_extract, mixing, ngram_join, quality, substring_dedup, token_counts, toxicity
 
 
 def queries() -> dict:
     return {
         "op1_ngram_jaccard_join": ngram_join.op1_ngram_jaccard_join,
         "op2_mix_sources": mixing.op2_mix_sources,
+        "op3_decontamination": decontaminate.op3_decontamination,
         "op4_quality_classifier": quality.op4_quality_classifier,
         "op5_substring_dedup": substring_dedup.op5_substring_dedup,
         "op6_class_lm": class_lm.op6_class_lm,

@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import Scratch, documents, join_groups, maybe_in, partitions, recurring_keys
+from tierflow.llm.shared import Scratch, arrays, documents, join_groups, maybe_in, partitions, recurring_keys
 from tierflow.llm.wordhash import U, chunks, ngrams, word_hashes
 
 #: Words of a window, and of the shorter phrases that stand for windows.
@@ -56,8 +56,7 @@ def _hot_phrases(docs: DataFrame, window: int) -> np.ndarray:
 
     some = docs.filter((F.xxhash64("doc_id") % HOT_ONE_IN == 0) & F.col("text").isNotNull()).select("text")
     counted = some.mapInArrow(emit, "p long, n long").groupBy("p").agg(F.sum("n").alias("n")).filter(F.col("n") >= HOT_TEXTS)
-    rows = counted.orderBy(F.desc("n"), "p").limit(HOT_MOST).select("p").toPandas()["p"]
-    return np.sort(rows.to_numpy(np.int64).view(U))
+    return np.sort(arrays(counted.orderBy(F.desc("n"), "p").limit(HOT_MOST).select("p"))["p"].view(U))
 
 
 def _survey(docs: DataFrame, window: int) -> DataFrame:

@@ -14,6 +14,9 @@ _LOWER[65:91] += 32
 _BYTE_LOWER = _BYTE[_LOWER]
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
+# All of ASCII but letters and digits, for words without punctuation.
+_BREAK = np.zeros(256, bool)
+_BREAK[:128] = [not chr(b).isalnum() for b in range(128)]
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 2**64)
 _PLACE = _draw.integers(1, 2**63, 64, dtype=U) * U(2) + U(1)
@@ -39,12 +42,12 @@ def _power_tables(n: int) -> list[np.ndarray]:
     return _powers
 
 
-def word_hashes(texts: list[bytes], lower: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, bytes]:
+def word_hashes(texts: list[bytes], lower: bool = False, bare: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, bytes]:
     """Hash, start and end of every word, the first word of every text (and one end), and the joined bytes."""
     joined = b"\n".join(texts) + b"\n"
     raw = np.frombuffer(joined, np.uint8)
     forward, back = _power_tables(len(raw) + 1)
-    filled = ~_SPACE[raw]
+    filled = ~(_BREAK if bare else _SPACE)[raw]
     change = np.flatnonzero(np.diff(np.r_[False, filled].view(np.int8)))
     starts, ends = change[::2], change[1::2]
     sums = np.zeros(len(raw) + 1, U)
