@@ -4,19 +4,20 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import Scratch, documents, join_groups, maybe_in, partitions, recurring_keys, smallest_labels
+from tierflow.llm.shared import Scratch, arrays, documents, join_groups, maybe_in, partitions, recurring_keys, smallest_labels
 from tierflow.llm.wordhash import U, chunks, mix, ngrams, word_hashes
 
 WORDS = 4
 #: Two sets link when 100 * intersection >= PERCENT * union.
 PERCENT = 85
-#: 64-bit words of the bitmap signature of a set of up to 64 * BITMAP shingles; of larger ones four times as many, again and again, as it takes to have a bit for each.
+#: 64-bit words of a bitmap signature. A set of more than 64 * BITMAP shingles has a wide one besides: four times as many words, again and again, until there is a bit for each.
 BITMAP = 8
 #: Rows of a tile's side, and members of a verification group.
 TILE = 256
@@ -35,10 +36,10 @@ def shingle_sets(texts: list[bytes], words: int = WORDS) -> list[np.ndarray]:
     return found
 
 
-def bitmap(shingles: np.ndarray) -> np.ndarray:
+def bitmap(shingles: np.ndarray, wide: bool = False) -> np.ndarray:
     """Parity of the shingles at each of the signature's bits: sets that differ in d shingles differ in at most d bits."""
     bits = 64 * BITMAP
-    while bits < len(shingles):
+    while wide and bits < len(shingles):
         bits *= 4
     spots = np.bincount((shingles % U(bits)).astype(np.int64), minlength=bits) & 1
     return np.packbits(spots.astype(np.uint8)).view(np.int64)
@@ -55,12 +56,11 @@ def _hot_shingles(docs: DataFrame, words: int) -> np.ndarray:
 
     some = docs.filter((F.xxhash64("doc_id") % HOT_ONE_IN == 0) & F.col("text").isNotNull()).select("text")
     counted = some.mapInArrow(emit, "s long, n long").groupBy("s").agg(F.sum("n").alias("n")).filter(F.col("n") >= HOT_TEXTS)
-    rows = counted.orderBy(F.desc("n"), "s").limit(HOT_MOST).select("s").toPandas()["s"]
-    return np.sort(rows.to_numpy(np.int64).view(U))
+    return np.sort(arrays(counted.orderBy(F.desc("n"), "s").limit(HOT_MOST).select("s"))["s"].view(U))
 
 
 def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
-    """``doc_id, n, dig_a, dig_b, bits, prefix, n_index`` of each document.
+    """``doc_id, n, dig_a, dig_b, bits, wide, prefix, n_index`` of each document.
 
     Shingles have one order for all: those not hot by hash, then the hot ones.
     The prefix is so long that two linked sets share one of its shingles, and the first ``n_index`` of it
@@ -70,8 +70,13 @@ def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         late = hot.value
+
+        def lists(parts):
+            flat = np.concatenate(parts) if parts else np.zeros(0, np.int64)
+            return pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum([len(p) for p in parts])].astype(np.int32)), pa.array(flat))
+
         for b in batches:
-            ids, sizes, dig, bits, prefixes, index = [], [], [], [], [], []
+            ids, sizes, dig, bits, wide, prefixes, index = [], [], [], [], [], [], []
             for own, texts in chunks(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist()):
                 ids += own
                 for s in shingle_sets(texts, words):
@@ -79,6 +84,7 @@ def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
                     sizes.append(n)
                     dig.append((mix(s ^ U(0x5851F42D4C957F2D)).sum(dtype=U), mix(s ^ U(0x14057B7EF767814F)).sum(dtype=U)))
                     bits.append(bitmap(s))
+                    wide.append(bitmap(s, wide=True) if n > 64 * BITMAP else bits[-1][:0])
                     k = n - (percent * n + 99) // 100 + 1 if n else 0
                     if len(late) and n:
                         at = np.minimum(np.searchsorted(late, s), len(late) - 1)
@@ -86,32 +92,29 @@ def _signatures(docs: DataFrame, words: int, percent: int) -> DataFrame:
                         s = np.concatenate([s[~is_late], s[is_late]])
                     prefixes.append(s[:k].view(np.int64))
                     index.append(n - -(-2 * percent * n // (100 + percent)) + 1 if n else 0)
-            offsets = np.r_[0, np.cumsum([len(p) for p in prefixes])].astype(np.int32)
-            flat = np.concatenate(prefixes) if prefixes else np.zeros(0, np.int64)
             both = np.array(dig, U).reshape(-1, 2).view(np.int64)
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(ids, pa.int64()),
-                    pa.array(sizes, pa.int64()),
-                    pa.array(both[:, 0]),
-                    pa.array(both[:, 1]),
-                    pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum([len(x) for x in bits])].astype(np.int32)), pa.array(np.concatenate(bits) if bits else np.zeros(0, np.int64))),
-                    pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat)),
-                    pa.array(index, pa.int32()),
-                ],
-                names=["doc_id", "n", "dig_a", "dig_b", "bits", "prefix", "n_index"],
-            )
+            columns = [pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array(both[:, 0]), pa.array(both[:, 1]), lists(bits), lists(wide), lists(prefixes), pa.array(index, pa.int32())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "dig_a", "dig_b", "bits", "wide", "prefix", "n_index"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.mapInArrow(sign, "doc_id long, n long, dig_a long, dig_b long, bits array<long>, prefix array<long>, n_index int")
+    return rows.mapInArrow(sign, "doc_id long, n long, dig_a long, dig_b long, bits array<long>, wide array<long>, prefix array<long>, n_index int")
 
 
 def _size_fits(a: str, b: str, percent: int) -> Column:
     return F.least(a, b) * 100 >= F.greatest(a, b) * percent
 
 
-def _bits_fit(a: str, b: str, na: str, nb: str, percent: int) -> Column:
-    """False only where the bits that differ leave too small an intersection. The longer signature is folded onto the shorter."""
+def _may_link(differ: Column, na: str, nb: str, percent: int) -> Column:
+    """False only where so many differing shingles leave too small an intersection."""
+    return (F.col(na) + F.col(nb)) * (100 - percent) >= differ * (100 + percent)
+
+
+def _bits_differ(a: str, b: str) -> Column:
+    return reduce(lambda x, y: x + y, [F.bit_count(F.col(a)[k].bitwiseXOR(F.col(b)[k])) for k in range(BITMAP)])
+
+
+def _wide_differ(a: str, b: str) -> Column:
+    """The same for wide signatures; the longer is folded onto the shorter, and without one on both sides nothing is known."""
 
     def differ(short: str, long: str) -> str:
         fold = f"{long}[i] ^ {long}[i + size({short})] ^ {long}[i + 2 * size({short})] ^ {long}[i + 3 * size({short})]"
@@ -119,8 +122,7 @@ def _bits_fit(a: str, b: str, na: str, nb: str, percent: int) -> Column:
         folded = f"aggregate(zip_with({short}, transform(sequence(0, size({short}) - 1), i -> {fold}), (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
         return f"CASE WHEN size({short}) = size({long}) THEN {same} ELSE {folded} END"
 
-    bits = F.expr(f"CASE WHEN size({a}) <= size({b}) THEN {differ(a, b)} ELSE {differ(b, a)} END")
-    return (F.col(na) + F.col(nb)) * (100 - percent) >= bits * (100 + percent)
+    return F.expr(f"CASE WHEN size({a}) = 0 OR size({b}) = 0 THEN 0 WHEN size({a}) <= size({b}) THEN {differ(a, b)} ELSE {differ(b, a)} END")
 
 
 def _linked(pairs: DataFrame, docs: DataFrame, scratch: Scratch, name: str, words: int, percent: int) -> DataFrame:
@@ -198,13 +200,13 @@ def ngram_jaccard_components(docs: DataFrame, words: int = WORDS, percent: int =
         "key", "rep", "n", (F.col("at") < F.col("n_index")).alias("indexed")
     )
     met = scratch.keep(recurring_keys(keyed, "key", "indexed", alone=False).withColumn("band", band), "met")
-    bits = scratch.keep(one.select(F.col("doc_id").alias("rep"), "bits", "n"), "bits")
+    bits = scratch.keep(one.select(F.col("doc_id").alias("rep"), "bits", "wide", "n"), "bits")
 
     def with_bits(pairs: DataFrame) -> DataFrame:
-        left = bits.select(F.col("rep").alias("a"), F.col("bits").alias("bits_a"), F.col("n").alias("n_a"))
-        right = bits.select(F.col("rep").alias("b"), F.col("bits").alias("bits_b"), F.col("n").alias("n_b"))
-        joined = pairs.join(left, "a").join(right, "b")
-        return joined.filter(_size_fits("n_a", "n_b", percent) & _bits_fit("bits_a", "bits_b", "n_a", "n_b", percent)).select("a", "b").distinct()
+        """Those of ``pairs(a, b)`` that their sizes and signatures allow."""
+        left, right = (bits.select(F.col("rep").alias(x), *(F.col(c).alias(f"{c}_{x}") for c in ("bits", "wide", "n"))) for x in "ab")
+        joined = pairs.join(left, "a").join(right, "b").filter(_size_fits("n_a", "n_b", percent) & _may_link(_bits_differ("bits_a", "bits_b"), "n_a", "n_b", percent))
+        return joined.filter(_may_link(_wide_differ("wide_a", "wide_b"), "n_a", "n_b", percent)).select("a", "b")
 
     pivots = scratch.keep(met.groupBy("key", "band").agg(F.min("rep").alias("b")), "pivots")
     star = met.join(pivots, ["key", "band"]).filter("rep <> b").select(F.col("rep").alias("a"), "b").distinct()
@@ -228,9 +230,10 @@ def ngram_jaccard_components(docs: DataFrame, words: int = WORDS, percent: int =
         & (F.col("label_a") != F.col("label_b"))
         & _size_fits("n_a", "n_b", percent)
         & F.when(F.col("n_a") < F.col("n_b"), F.col("indexed_a")).when(F.col("n_a") > F.col("n_b"), F.col("indexed_b")).otherwise(F.col("indexed_a") | F.col("indexed_b"))
-        & _bits_fit("bits_a", "bits_b", "n_a", "n_b", percent)
+        & _may_link(_bits_differ("bits_a", "bits_b"), "n_a", "n_b", percent)
     )
-    rest = scratch.keep(tiles.select(F.greatest("rep_a", "rep_b").alias("a"), F.least("rep_a", "rep_b").alias("b")).distinct(), "rest")
+    rest = scratch.keep(tiles.select(F.greatest("rep_a", "rep_b").alias("a"), F.least("rep_a", "rep_b").alias("b")).distinct(), "rest-all")
+    rest = scratch.keep(with_bits(rest), "rest")
     if rest.head(1):
         more = _linked(rest, docs, scratch, "rest", words, percent)
         links = scratch.keep(more.unionByName(labels.select(F.col("node").alias("a"), F.col("label").alias("b"))), "all-links")
