@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import Scratch, documents, fold
+from tierflow.llm.shared import Scratch, arrays, documents, fold
 
 #: Classes; types that the clustering moves (frequent words, then word endings, one for all other words and one for the end of a text); rounds.
 CLASSES = 64
@@ -19,7 +19,7 @@ ROUNDS = 6
 #: Bytes of an ending.
 ENDING = 3
 #: Words whose counts every worker holds. The counts of all others are joined.
-FREQUENT = 150_000
+FREQUENT = 60_000
 #: Distinct words that a task holds before it hands them on.
 FLUSH = 300_000
 
@@ -175,9 +175,9 @@ def score_texts(docs: DataFrame, learn: DataFrame) -> DataFrame:
     texts = learn.count()
     words, tokens = vocabulary.agg(F.count(F.lit(1)), F.coalesce(F.sum("n"), F.lit(0))).first()
     total, kinds = tokens + texts, words + (texts > 0)
-    top = vocabulary.orderBy(F.desc("n"), "word").limit(FREQUENT).collect()
-    frequent = {bytes(r.word): (i, r.n) for i, r in enumerate(top)}
-    own = [bytes(r.word) for r in top[:OWN_TYPE]]
+    top = arrays(vocabulary.orderBy(F.desc("n"), "word").limit(FREQUENT))
+    frequent = {bytes(w): i for i, w in enumerate(top["word"])}
+    own = list(frequent)[:OWN_TYPE]
 
     ending = F.when(F.length("word") <= ENDING, F.col("word")).otherwise(F.expr(f"substring(word, length(word) - {ENDING - 1}, {ENDING})"))
     is_own = F.broadcast(spark.createDataFrame([(bytearray(w), i) for i, w in enumerate(own)], "word binary, own int"))
@@ -185,23 +185,23 @@ def score_texts(docs: DataFrame, learn: DataFrame) -> DataFrame:
     by_ending = sorted_out.filter("own IS NULL").groupBy("ending").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("words"))
     endings = by_ending.orderBy(F.desc("n"), "ending").limit(ENDINGS).collect()
     types = Types(own, [bytes(r.ending) for r in endings])
-    pairs = count_type_pairs(learn, types).toPandas()
+    pairs = arrays(count_type_pairs(learn, types))  # at most types.size ** 2 rows
     mass, distinct = np.zeros(types.size, np.int64), np.zeros(types.size, np.int64)
-    mass[: len(own)], distinct[: len(own)] = [r.n for r in top[: len(own)]], 1
+    mass[: len(own)], distinct[: len(own)] = top["n"][: len(own)], 1
     for k, r in enumerate(endings):
         mass[len(own) + k], distinct[len(own) + k] = r.n, r.words
     mass[types.end], distinct[types.end] = texts, texts > 0
     mass[types.other], distinct[types.other] = total - mass.sum(), kinds - distinct.sum()
-    first, second, n = (pairs[c].to_numpy() for c in ("first", "second", "n"))
+    first, second, n = (pairs[c] for c in ("first", "second", "n"))
     model = ClassModel(exchange_clusters(first, second, n, mass), first, second, n, mass, distinct)
-    shared = spark.sparkContext.broadcast((types, model, frequent, texts))
+    shared = spark.sparkContext.broadcast((types, model, frequent, top["n"], texts))
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        types, model, frequent, ends = shared.value
-        logs = np.log10(np.array([n for _, n in frequent.values()] + [ends, 0.0]) + 0.5)
+        types, model, frequent, counts_of, ends = shared.value
+        logs = np.log10(np.r_[counts_of, ends, 0.0] + 0.5)
         # Of each frequent word its type, and at the end those of the text's end and of nothing.
         type_of = np.array([*types.of(list(frequent)), types.end, types.other], np.int64)
-        end, get, rare_type = len(frequent), {w: i for w, (i, _) in frequent.items()}.get, types.of_rare
+        end, get, rare_type = len(frequent), frequent.get, types.of_rare
         for b in batches:
             known, sizes, fixed, counted, rare, times, offsets = [], [], [], [], [], [], [0]
             for text in b.column(1).cast(pa.binary()):
@@ -234,7 +234,7 @@ def score_texts(docs: DataFrame, learn: DataFrame) -> DataFrame:
 
     schema = "row long, doc_id long, held_out boolean, n_tokens long, known long, fixed double, counted double, rare array<binary>, times array<int>"
     scored = scratch.keep(docs.select("row", "text", "doc_id", "held_out").mapInArrow(score, schema), "scored")
-    least = top[-1].n if len(top) == FREQUENT else 0
+    least = int(top["n"][-1]) if len(top["n"]) == FREQUENT else 0
     others = vocabulary.filter(F.col("n") <= least)
     looked_up = scored.select("row", F.explode(F.arrays_zip("rare", "times")).alias("w")).select("row", F.col("w.rare").alias("word"), F.col("w.times").alias("times")).join(others, "word", "left")
     log = lambda c: F.log10(F.coalesce(F.col(c), F.lit(0)) + 0.5)
