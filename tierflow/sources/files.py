@@ -59,16 +59,11 @@ def edges_of(spark: SparkSession, path: str, frontier: DataFrame, parts: int, mo
 
 def adjacency_blocks(graph: Graph, size: int = BLOCK) -> DataFrame:
     """``src, block_no, dsts``: neighbours in blocks of bounded size."""
-    rows = graph.edges.withColumn("block_no", F.pmod(F.xxhash64("dst"), F.ceil(F.count(F.lit(1)).over(_by_src()) / size)).cast("int"))
+    blocks = graph.edges.groupBy("src").agg(F.ceil(F.count(F.lit(1)) / size).alias("blocks"))
+    rows = graph.edges.join(blocks, "src").withColumn("block_no", F.pmod(F.xxhash64("dst"), F.col("blocks")).cast("int"))
     return rows.groupBy("src", "block_no").agg(F.sort_array(F.collect_list("dst")).alias("dsts"))
 
 
-def _by_src():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("src")
-
-
 def write_result(df: DataFrame, target: str, fmt: str) -> None:
     """To parquet, csv, json or orc files, to ``noop``, or to a temporary view named ``target``."""
     if fmt == "view":
