@@ -78,6 +78,8 @@ class Items:
             text = np.searchsorted(first, place, side="right") - 1
             inside = place + n <= first[np.minimum(text + 1, len(first) - 1)]
             place, text = place[inside], text[inside]
+            if not len(place):
+                continue
             edge = np.flatnonzero(np.diff(text, prepend=-1))
             for lo, hi in zip(edge, np.r_[edge[1:], len(place)], strict=True):
                 yield int(text[lo]), place[lo:hi] - first[text[lo]], distinct[at[place[lo:hi]]]
