@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import Scratch, arrays, documents, fold
+from tierflow.llm.shared import Scratch, arrays, documents, fold, slices
 
 #: Classes; types that the clustering moves (frequent words, then word endings, one for all other words and one for the end of a text); rounds.
 CLASSES = 64
@@ -21,7 +21,7 @@ ENDING = 3
 #: Words whose counts every worker holds. The counts of all others are joined.
 FREQUENT = 60_000
 #: Distinct words that a task holds before it hands them on.
-FLUSH = 300_000
+FLUSH = 100_000
 
 
 def tokens_of(text: bytes) -> list[bytes]:
@@ -38,7 +38,7 @@ def count_words(texts: DataFrame) -> DataFrame:
         def flush():
             return pa.RecordBatch.from_pydict({"word": pa.array(list(seen), pa.binary()), "n": pa.array(list(seen.values()), pa.int64())})
 
-        for b in batches:
+        for b in slices(batches):
             for text in b.column(0).cast(pa.binary()):
                 seen.update(tokens_of(text.as_py()))
                 if len(seen) > FLUSH:
@@ -128,14 +128,14 @@ def count_type_pairs(texts: DataFrame, types: Types) -> DataFrame:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = shared.value
         sums = None
-        for b in batches:
+        for b in slices(batches):
             held, size = [], 0
             for k, text in enumerate(b.column(0).cast(pa.binary())):
                 row = [t.end, *t.of(tokens_of(text.as_py())), t.end]
                 codes = np.array(row, np.int64)
                 held.append(codes[:-1] * t.size + codes[1:])
                 size += len(row)
-                if size > 500_000 or k == b.num_rows - 1:
+                if size > 200_000 or k == b.num_rows - 1:
                     if sums is None:
                         sums = np.zeros(t.size * t.size, np.int64)
                     values, counts = np.unique(np.concatenate(held), return_counts=True)
@@ -202,7 +202,7 @@ def score_texts(docs: DataFrame, learn: DataFrame) -> DataFrame:
         # Of each frequent word its type, and at the end those of the text's end and of nothing.
         type_of = np.array([*types.of(list(frequent)), types.end, types.other], np.int64)
         end, get, rare_type = len(frequent), frequent.get, types.of_rare
-        for b in batches:
+        for b in slices(batches):
             known, sizes, fixed, counted, rare, times, offsets = [], [], [], [], [], [], [0]
             for text in b.column(1).cast(pa.binary()):
                 words = tokens_of(text.as_py())
