@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from tierflow.workloads import graphs
+
+PARTS = (graphs,)
+
 
 def queries() -> dict:
-    return {}
+    return {name: f for part in PARTS for name, f in part.QUERIES.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: text for part in PARTS for name, text in part.ORACLES.items()}
