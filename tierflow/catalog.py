@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from tierflow.workloads import graphs
+from tierflow.workloads import graphs, relational
 
-PARTS = (graphs,)
+PARTS = (graphs, relational)
 
 
 def queries() -> dict:
