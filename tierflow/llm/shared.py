@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pandas as pd
@@ -32,6 +33,22 @@ def shared_root(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
+#: Rows of an Arrow batch while tables are stored: long texts come in batches of a bounded size.
+BATCH_ROWS = 500
+
+
+@contextmanager
+def small_batches(spark: SparkSession) -> Iterator[None]:
+    """Fewer rows in a batch between the JVM and Python for what runs inside."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(BATCH_ROWS))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 class Scratch:
     """Tables of one run, written to the shared folder so that lost executors cost no recomputation."""
 
@@ -42,7 +59,8 @@ class Scratch:
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """Write ``df`` once and return it as read back."""
         where = f"{self.path}/{name}"
-        df.write.option("compression", "zstd").parquet(where)
+        with small_batches(self.spark):
+            df.write.option("compression", "zstd").parquet(where)
         return self.spark.read.schema(df.schema).parquet(where)
 
     def drop(self, name: str = "") -> None:
@@ -54,7 +72,8 @@ class Scratch:
 
 def arrays(df: DataFrame) -> dict[str, np.ndarray]:
     """The columns of a table of bounded size, without a Python object for each row."""
-    table = df.toArrow()
+    with small_batches(df.sparkSession):
+        table = df.toArrow()
     return {c: table.column(c).to_numpy() for c in table.column_names}
 
 
