@@ -136,7 +136,7 @@ def _cut(timed: DataFrame, share: float) -> tuple | None:
 def serve(docs: DataFrame, weights=WEIGHTS, share: float = SHARE) -> DataFrame:
     """The mix itself: a row of ``docs`` for each copy taken, with ``copy`` and ``finish``, range-sorted by virtual time."""
     plan = mix_schedule(docs, weights, share).filter("taken > 0")
-    copies = plan.select(F.col("doc_id").alias("_id"), F.explode(F.expr("slice(array(struct(1 AS copy, finish_1 AS finish), struct(2, finish_2)), 1, cast(taken div size AS int))")).alias("_c"))
+    copies = plan.select(F.col("doc_id").alias("_id"), F.explode(F.expr("slice(array(struct(1 AS copy, finish_1 AS finish), struct(2 AS copy, finish_2 AS finish)), 1, cast(taken div size AS int))")).alias("_c"))
     rows = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("_id"))).select(*docs.columns, "_c.copy", "_c.finish")
     return rows.repartitionByRange(partitions(docs.sparkSession), "finish", "doc_id").sortWithinPartitions("finish", "doc_id")
 
