@@ -6,24 +6,25 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tierflow.functions.weights import AGAIN, FIRST, PLUS, PRIME, SECOND
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def bucket_of(value: pd.Series, width: pd.Series) -> pd.Series:
     """The bucket of a distance."""
     return (value // width).astype("int64")
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def h_index(values: pd.Series) -> int:
     """The largest h such that h of the values are h at least; an aggregate."""
     ranked = np.sort(values.to_numpy())[::-1]
     return int((ranked >= np.arange(1, len(ranked) + 1)).sum())
 
 
-@F.udtf(returnType="slot int, neighbour long")
+@F.udtf(returnType=T.StructType([T.StructField("slot", T.IntegerType()), T.StructField("neighbour", T.LongType())]))
 class RandomNeighbours:
     """``random_neighbours(id, degree, n)``: hashed neighbours of an id below n."""
 

@@ -115,17 +115,17 @@ for _name, _mode in (("emap_bfs_step", "push"), ("emap_pull_step", "pull"), ("em
 WSUB = f"{Q.weighted('supply', 'heavy')}, {SUB}"
 
 
-def _emr(mapped, reduce_with, update):
+def _emr(reduce_with, update):
     def run(s, d):
         g = T.supply(s, d).with_heavy_weights()
-        return E.edge_map_reduce(g, every_third(g), mapped, reduce_with, update).pairs()
+        return E.edge_map_reduce(g, every_third(g), F.col("w"), reduce_with, update()).pairs()
 
     return run
 
 
-query("emr_min", f"WITH {WSUB} SELECT dst AS id, min(w) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1")(_emr(F.col("w"), F.min, F.col("red")))
-query("emr_max", f"WITH {WSUB} SELECT dst AS id, max(w) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1 HAVING max(w) > 90000")(_emr(F.col("w"), F.max, F.when(F.col("red") > 90000, F.col("red"))))
-query("emr_avg_weight", f"WITH {WSUB} SELECT dst AS id, round(avg(w), 4) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1")(_emr(F.col("w"), F.avg, F.round("red", 4)))
+query("emr_min", f"WITH {WSUB} SELECT dst AS id, min(w) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1")(_emr(F.min, lambda: F.col("red")))
+query("emr_max", f"WITH {WSUB} SELECT dst AS id, max(w) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1 HAVING max(w) > 90000")(_emr(F.max, lambda: F.when(F.col("red") > 90000, F.col("red"))))
+query("emr_avg_weight", f"WITH {WSUB} SELECT dst AS id, round(avg(w), 4) AS val FROM wedges JOIN sub ON src = sub.id GROUP BY 1")(_emr(F.avg, lambda: F.round("red", 4)))
 query("ems_touches", f"WITH {Q.edges('supply')}, {Q.VERTICES}, {SUB} SELECT dst AS id, count(*) AS val FROM edges JOIN sub ON src = sub.id GROUP BY 1")(
     lambda s, d: E.edge_map_sum(g := T.supply(s, d), every_third(g)).pairs()
 )

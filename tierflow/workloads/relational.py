@@ -26,8 +26,7 @@ def add(name: str, f: Query, oracle: str | None = None) -> None:
         ORACLES[name] = oracle
 
 
-one = F.lit(1)
-count = lambda: F.count(one)
+count = lambda: F.count(F.lit(1))
 SUPPLY = Q.edges("supply")
 DEG = "deg AS (SELECT src AS id, count(*) AS d FROM edges GROUP BY 1)"
 degrees = lambda s, d: T.supply(s, d).out_degrees()
@@ -141,7 +140,7 @@ add("win_running_degree", lambda s, d: degrees(s, d).select("id", F.sum("d").ove
     f"WITH {SUPPLY}, {DEG} SELECT id, CAST(sum(d) OVER (PARTITION BY id % 7 ORDER BY id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS running FROM deg")
 add("win_ntile_dist", lambda s, d: S.dijkstra_sequential(T.supply(s, d).with_log_weights(), 0).select("id", F.ntile(4).over(Window.partitionBy(F.col("id") % 5).orderBy("dist", "id")).cast("long").alias("quarter")),
     Q.distance_query("supply", "log", "SELECT id, ntile(4) OVER (PARTITION BY id % 5 ORDER BY dist, id) AS quarter FROM found"))
-add("win_range_frame", lambda s, d: degrees(s, d).select("id", F.count(one).over(Window.partitionBy(F.col("id") % 3).orderBy("d").rangeBetween(-2, 2)).alias("near")),
+add("win_range_frame", lambda s, d: degrees(s, d).select("id", F.count(F.lit(1)).over(Window.partitionBy(F.col("id") % 3).orderBy("d").rangeBetween(-2, 2)).alias("near")),
     f"WITH {SUPPLY}, {DEG} SELECT id, count(*) OVER (PARTITION BY id % 3 ORDER BY d RANGE BETWEEN 2 PRECEDING AND 2 FOLLOWING) AS near FROM deg")
 
 # Order and limits
