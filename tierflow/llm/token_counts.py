@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 SEED_ROWS = 2_000
 FREQUENT = 50_000
 #: Entries of a worker's cache; beyond them it starts again from the frequent ones.
-CACHE = 400_000
+CACHE = 1_500_000
 #: Longer pre-tokens are encoded each time and not kept.
 LONGEST_KEPT = 64
 
@@ -38,7 +38,7 @@ def vocabulary_path(name: str) -> str:
 
 
 def encoded_lengths(vocabulary: str, pieces: list[bytes]) -> list[int]:
-    found = _encoder(vocabulary_path(vocabulary)).encode_batch([p.decode() for p in pieces], add_special_tokens=False)
+    found = _encoder(vocabulary_path(vocabulary)).encode_batch_fast([p.decode() for p in pieces], add_special_tokens=False)
     return [len(x) for x in found]
 
 
