@@ -38,6 +38,7 @@ def _relax(state: DataFrame, edges: DataFrame, front: DataFrame, size: int, extr
         "id",
         F.when(better, F.col("way.dist")).otherwise(F.col("dist")).alias("dist"),
         F.when(better, F.col("way.by")).otherwise(F.col("parent")).alias("parent"),
+        "out",
         *(column.alias(name) for name, column in extra.items()),
         better.alias("better"),
     )
@@ -48,7 +49,10 @@ def _start(graph: Graph, source: int, kind: str, *more: str) -> tuple[DataFrame,
     edges = cut(graph.edges.select("src", "dst", "w").repartition(parts, "src"))
     is_source = F.col("id") == source
     none = [F.lit(False).alias(c) for c in more]
-    state = graph.vertices.select("id", F.when(is_source, F.lit(0)).cast(kind).alias("dist"), F.lit(None).cast("long").alias("parent"), is_source.alias("pending"), *none)
+    out = graph.edges.groupBy(F.col("src").alias("id")).agg(F.count(F.lit(1)).alias("out"))
+    state = graph.vertices.join(out, "id", "left").select(
+        "id", F.when(is_source, F.lit(0)).cast(kind).alias("dist"), F.lit(None).cast("long").alias("parent"), F.coalesce("out", F.lit(0)).alias("out"), is_source.alias("pending"), *none, F.lit(False).alias("better")
+    )
     return edges, cut(state.repartition(parts, "id"))
 
 
@@ -72,26 +76,33 @@ def delta_stepping(graph: Graph, source: int, delta: float | None, light_heavy:
     bucket = F.lit(0).cast("long") if delta is None else F.floor(F.col("dist") / F.lit(delta)).cast("long")
     with steady_partitioning(spark):
         edges, state = _start(graph, source, kind, "settled")
-        out = graph.edges.groupBy("src").agg(F.count(F.lit(1)).alias("out"))
         light, heavy = (edges.filter(F.col("w") <= delta), edges.filter(F.col("w") > delta)) if split else (edges, None)
+        last = None
+
+        def look() -> tuple:
+            """The nearest bucket that waits, and the ids that the last step moved."""
+            return state.agg(F.min(F.when(F.col("pending"), bucket)), F.count_if("better")).first()
+
+        waiting, _ = look()
         while True:
-            waiting = state.filter("pending").agg(F.min(bucket).alias("b")).first().b
-            done = waiting is None or (split and ledger.rows and waiting != ledger.rows[-1][1])
-            if split and done:
+            if split and last is not None and waiting != last:
                 ready = state.filter("settled")
                 size = ready.count()
                 if size:
-                    state, moved = _step(state, heavy, ready, size, {"pending": F.col("pending") | _better(), "settled": F.lit(False)})
-                    ledger.add(ledger.rows[-1][1] if ledger.rows else None, 0, moved, _reach(out, ready, heavy, size), 0)
-                    waiting = state.filter("pending").agg(F.min(bucket).alias("b")).first().b
+                    reach = _reach(ready, heavy, size)
+                    state = _step(state, heavy, ready, size, {"pending": F.col("pending") | _better(), "settled": F.lit(False)})
+                    waiting, moved = look()
+                    ledger.add(last, 0, moved, reach, 0)
             if waiting is None:
                 break
             taken = F.col("pending") & (bucket < waiting + annuli)
             front = state.filter(taken)
-            size = front.count()
-            reach = _reach(out, front, light if split else None, size)
-            state, moved = _step(state, light, front, size, {"pending": (F.col("pending") & ~taken) | _better(), "settled": F.col("settled") | taken})
-            ledger.add(waiting, size, moved, reach, 0)
+            size, reach = front.agg(F.count(F.lit(1)), F.sum("out")).first()
+            reach = _reach(front, light, size) if split else reach
+            state = _step(state, light, front, size, {"pending": (F.col("pending") & ~taken) | _better(), "settled": F.col("settled") | taken})
+            last = waiting
+            waiting, moved = look()
+            ledger.add(last, size, moved, reach, 0)
     return Run(state.select("id", "dist", "parent"), ledger)
 
 
@@ -99,17 +110,13 @@ def _better() -> Column:
     return F.col("way").isNotNull() & (F.col("dist").isNull() | (F.col("way.dist") < F.col("dist")))
 
 
-def _step(state: DataFrame, edges: DataFrame, front: DataFrame, size: int, extra: dict[str, Column]) -> tuple[DataFrame, int]:
-    fresh = cut(_relax(state, edges, front.select(F.col("id").alias("src"), "dist"), size, extra))
-    return fresh.drop("better"), fresh.filter("better").count()
+def _step(state: DataFrame, edges: DataFrame, front: DataFrame, size: int, extra: dict[str, Column]) -> DataFrame:
+    return cut(_relax(state, edges, front.select(F.col("id").alias("src"), "dist"), size, extra))
 
 
-def _reach(out: DataFrame, front: DataFrame, edges: DataFrame | None, size: int) -> int:
-    """Edges that a round looks at."""
-    ids = small(front.select(F.col("id").alias("src")), size)
-    if edges is not None:
-        return edges.join(ids, "src", "left_semi").count()
-    return out.join(ids, "src", "left_semi").agg(F.sum("out")).first()[0] or 0
+def _reach(front: DataFrame, edges: DataFrame, size: int) -> int:
+    """Edges of one kind that a round looks at."""
+    return edges.join(small(front.select(F.col("id").alias("src")), size), "src", "left_semi").count()
 
 
 def weighted_bfs(graph: Graph, source: int) -> Run:
@@ -129,16 +136,18 @@ def bellman_ford(graph: Graph, source: int, active: str = "changed") -> Run:
     spark, ledger = graph.spark, Ledger()
     with steady_partitioning(spark):
         edges, state = _start(graph, source, kind)
+        front = state.filter("pending" if active == "changed" else "dist IS NOT NULL")
         n, moved = state.count(), 1
-        out = graph.edges.groupBy("src").agg(F.count(F.lit(1)).alias("out"))
+        size, reach = front.agg(F.count(F.lit(1)), F.sum("out")).first()
         while moved:
             if ledger.rounds > n:
                 raise GraphError("a cycle of negative length")
+            state = _step(state, edges, front, size, {"pending": _better()})
             front = state.filter("pending" if active == "changed" else "dist IS NOT NULL")
-            size = front.count()
-            reach = _reach(out, front, None, size)
-            state, moved = _step(state, edges, front, size, {"pending": _better()})
-            ledger.add(None, size, moved, reach, size)
+            looked, edges_seen = size, reach
+            in_front = F.col("pending") if active == "changed" else F.col("dist").isNotNull()
+            moved, size, reach = state.agg(F.count_if("better"), F.count_if(in_front), F.sum(F.when(in_front, F.col("out")).otherwise(0))).first()
+            ledger.add(None, looked, moved, edges_seen, looked)
     return Run(state.select("id", "dist", "parent"), ledger)
 
 
