@@ -167,6 +167,12 @@ def test_substring_dedup(spark):
     assert substring_dedup.substring_dedup(empty(spark)).count() == 0
 
 
+def test_substring_dedup_of_phrases_with_many_passages(spark, monkeypatch):
+    docs, rows = odd_documents(spark)
+    monkeypatch.setattr(substring_dedup, "SHARD", 1)
+    assert found(substring_dedup.substring_dedup(docs), "doc_id", "n_words", "n_removed", "kept_sha256") == brute.substring(rows)
+
+
 def test_class_lm(spark):
     docs, rows = odd_documents(spark)
     out = class_lm.class_lm_scores(docs).collect()

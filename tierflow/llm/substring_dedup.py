@@ -17,7 +17,8 @@ from tierflow.llm.wordhash import U, chunks, ngrams, word_hashes
 #: Words of a window, and of the shorter phrases that stand for windows.
 WINDOW = 20
 PHRASE = 8
-#: Windows that share a phrase go together; an automaton holds about SHARD distinct passages.
+#: Windows that share a phrase go together; an automaton holds about SHARD distinct passages, and twice that at most.
+#: The windows of a phrase with more passages are grouped one by one instead.
 SHARD = 4_000
 #: Phrases seen HOT_TEXTS times in one text in HOT_ONE_IN are known to recur, at most HOT_MOST of them. This moves work, not results.
 HOT_ONE_IN, HOT_TEXTS, HOT_MOST = 16, 4, 100_000
@@ -189,6 +190,18 @@ def _shards(passages: DataFrame, window: int) -> DataFrame:
     return dealt.sortWithinPartitions("phrase").mapInArrow(shard, "passage string, copies long, first_id array<long>, first_start array<int>")
 
 
+def _by_window(passages: DataFrame, window: int) -> DataFrame:
+    """What ``_shards`` gives, for phrases with any number of passages: each window is a row, and the first of equal ones wins."""
+    spot = F.posexplode(F.transform(F.sequence(F.lit(0), F.size("w") - window), lambda o: F.sha2(F.concat_ws(" ", F.slice("w", o + 1, window)), 256))).alias("o", "key")
+    rows = passages.withColumn("w", F.split("words", " ")).select("passage", "copies", F.col("first.id").alias("id"), F.col("first.start").alias("start"), spot)
+    rows = rows.select("passage", "copies", "id", (F.col("start") + F.col("o")).alias("at"), "o", "key")
+    least = rows.groupBy("key").agg(F.min(F.struct("id", "at")).alias("f"))
+    placed = rows.join(least, "key").groupBy("passage", "copies").agg(
+        F.array_sort(F.collect_list(F.struct("o", "f"))).alias("all"), F.bool_or((F.col("f.id") != F.col("id")) | (F.col("f.at") != F.col("at"))).alias("found")
+    )
+    return placed.filter("found OR copies > 1").select("passage", "copies", F.col("all.f.id").alias("first_id"), F.col("all.f.at").cast("array<int>").alias("first_start"))
+
+
 def _without(docs: DataFrame, later: DataFrame, window: int) -> DataFrame:
     """``id, n_removed, kept_sha256`` of the documents in ``later(id, starts)``, whose windows at those starts go."""
     may = maybe_in(later, "id")
@@ -236,7 +249,10 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW) -> tuple[DataFrame,
     wanted = scratch.keep(recurring.groupBy("id").agg(F.collect_set("phrase").alias("phrases")), "wanted")
     placed = scratch.keep(_passages(docs, wanted, window).withColumn("passage", F.sha2("words", 256)), "passages")
     distinct = placed.groupBy("phrase", "passage").agg(F.min(F.struct("id", "start")).alias("first"), F.count(F.lit(1)).alias("copies"), F.first("words").alias("words"))
-    firsts = scratch.keep(_shards(distinct, window), "firsts")
+    distinct = scratch.keep(distinct, "distinct")
+    many = scratch.keep(distinct.groupBy("phrase").count().filter(F.col("count") > SHARD).select("phrase"), "many")
+    firsts = _shards(distinct.join(many, "phrase", "left_anti"), window).unionByName(_by_window(distinct.join(many, "phrase", "left_semi"), window))
+    firsts = scratch.keep(firsts, "firsts")
     found = join_groups(placed.select("passage", "id", "start"), firsts, "passage", "copies")
     later = found.select(
         "id",
@@ -260,7 +276,7 @@ def substring_dedup(docs: DataFrame, window: int = WINDOW) -> DataFrame:
        corpus can't be in a repeated window.
     2. Passages around the others go to the shard of their phrase, equal ones once, with the place of the first.
     3. A shard confirms the recurring windows word by word, compiles them to an automaton and streams its passages
-       through it for every occurrence.
+       through it for every occurrence. Phrases with more than SHARD different passages have their windows grouped instead.
     Documents of equal words need no search: all but the first lose everything.
     """
     everyone, later = repeated_windows(docs, window)
