@@ -36,10 +36,14 @@ def coreness(graph: Graph, tail: str = "auto", tail_edges: int = TAIL_EDGES) ->
     with steady_partitioning(spark):
         parts = partitions(spark)
         edges = cut(graph.edges.select("src", "dst").repartition(parts, "src"))
-        state = cut(Graph(edges, graph.vertices).out_degrees().select("id", "d", F.col("d").alias("degree"), F.lit(None).cast("long").alias("core")).repartition(parts, "id"))
+        state = cut(Graph(edges, graph.vertices).out_degrees().select("id", "d", F.col("d").alias("degree"), F.lit(None).cast("long").alias("core"), F.lit(False).alias("moved")).repartition(parts, "id"))
+        at = None
         while True:
             alive = state.filter("core IS NULL")
-            k, left, volume = alive.agg(F.min("d"), F.count(F.lit(1)), F.sum("d")).first()
+            open_ = F.col("core").isNull()
+            k, left, volume, moved = state.agg(F.min(F.when(open_, F.col("d"))), F.count_if(open_), F.sum(F.when(open_, F.col("d")).otherwise(0)), F.count_if("moved")).first()
+            if at is not None:
+                ledger.add(*at[:2], moved, *at[2:])
             if not left:
                 break
             if tail == "auto" and volume <= tail_edges:
@@ -48,16 +52,16 @@ def coreness(graph: Graph, tail: str = "auto", tail_edges: int = TAIL_EDGES) ->
             size, reach = front.agg(F.count(F.lit(1)), F.sum("degree")).first()
             touches = edges.join(small(front.select(F.col("id").alias("src")), size), "src", "left_semi").groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
             moves = F.col("core").isNull() & (F.col("d") > k) & F.col("lost").isNotNull()
-            fresh = state.join(touches.hint("shuffle_hash"), "id", "left").select(
-                "id",
-                F.when(moves, F.greatest(F.lit(k), F.col("d") - F.col("lost"))).otherwise(F.col("d")).alias("d"),
-                "degree",
-                F.when(F.col("core").isNull() & (F.col("d") == k), F.lit(k)).otherwise(F.col("core")).alias("core"),
-                moves.alias("moved"),
+            state = cut(
+                state.join(touches.hint("shuffle_hash"), "id", "left").select(
+                    "id",
+                    F.when(moves, F.greatest(F.lit(k), F.col("d") - F.col("lost"))).otherwise(F.col("d")).alias("d"),
+                    "degree",
+                    F.when(F.col("core").isNull() & (F.col("d") == k), F.lit(k)).otherwise(F.col("core")).alias("core"),
+                    moves.alias("moved"),
+                )
             )
-            fresh = cut(fresh)
-            ledger.add(k, size, fresh.filter("moved").count(), reach, size)
-            state = fresh.drop("moved")
+            at = (k, size, reach, size)
     return Run(state.select("id", "core"), ledger)
 
 
