@@ -160,6 +160,15 @@ query("ecc_wbfs", Q.distance_query("handoff", "log", "SELECT max(dist) AS eccent
 query("reversed_in_degrees", f"WITH {Q.edges('handoff', True)}, {Q.VERTICES} SELECT id, count(src) AS d FROM vertices LEFT JOIN edges ON dst = id GROUP BY 1")(lambda s, d: T.handoff(s, d).reversed().out_degrees())
 
 
+for _name in ("supply", "purchase", "copart", "orderpart", "userkey", "geo", "page_link"):
+    query(f"edges_{_name}", f"WITH {Q.edges(_name)} SELECT src, dst FROM edges")(lambda s, d, g=getattr(T, _name): g(s, d).edges)
+HOSTS = "h AS (SELECT DISTINCT regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS a, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS b FROM pages)"
+query("host_link_degrees", f"WITH {HOSTS}, e AS (SELECT a, b FROM h UNION SELECT b, a FROM h), g AS (SELECT a, count(*) AS d FROM e WHERE a <> b GROUP BY a) SELECT d, count(*) AS n FROM g GROUP BY d")(
+    lambda s, d: T.host_link(s, d).out_degrees().groupBy("d").agg(F.count(F.lit(1)).alias("n"))
+)
+query("bfs_geo", Q.levels_query("geo", "SELECT id, level FROM vertices LEFT JOIN walk ON v = id"))(lambda s, d: V.bfs(T.geo(s, d), 0).select("id", "level"))
+
+
 # Buckets
 SUPPLIERS = "(SELECT count(*) FROM supplier)"
 
@@ -181,6 +190,23 @@ query("bkt_decreasing_trace", Q.microbenchmark(SUPPLIERS, 8, mirrored=True))(_tr
 query("ubench_trace", Q.microbenchmark("(SELECT count(*) FROM customer)", 12))(lambda s, d: B.microbenchmark(s, T.load(s, d, "customer").count(), 12).df)
 
 
+@query("bkt_window_sweep")
+def _(s, d):
+    """Ids really moved, by the number of open buckets; and with none apart, in the exact structure."""
+    n = T.load(s, d, "supplier").count()
+    rows = [(impl, k, (run := B.microbenchmark(s, n, 8, impl=impl, open_buckets=k)).ledger.total("moved"), run.ledger.rounds) for impl, k in (("windowed", 1), ("windowed", 4), ("windowed", 128), ("exact", 1))]
+    return s.createDataFrame(rows, "impl string, open_buckets long, moved long, rounds long")
+
+
+@query("ablation_peel")
+def _(s, d):
+    """Vertices that the scan-all peel looks at against those that bulk peeling takes out, and rounds of the fixpoint."""
+    g = handoff_sym(s, d)
+    fast, scan, fix = K.coreness(g), K.coreness_scan_all(g), K.coreness_hindex(g)
+    rows = [("bulk", fast.ledger.rounds, fast.ledger.total("extracted")), ("scan_all", scan.ledger.rounds, scan.ledger.total("vertices_scanned")), ("fixpoint", fix.ledger.rounds, g.n() * fix.ledger.rounds)]
+    return s.createDataFrame(rows, "method string, rounds long, vertices long")
+
+
 def _degree_buckets(s, d):
     state = T.supply(s, d).out_degrees()
     return B.make_buckets(state, F.col("d"), impl="exact")

@@ -11,6 +11,8 @@ PAIRS = {
     "copart": "SELECT DISTINCT x.l_partkey AS a, y.l_partkey AS b FROM lineitem x JOIN lineitem y ON x.l_orderkey = y.l_orderkey AND x.l_partkey < y.l_partkey",
     "handoff": "SELECT DISTINCT user_id AS a, nxt AS b FROM (SELECT user_id, lead(user_id) OVER (ORDER BY ts, event_id) AS nxt FROM events) WHERE nxt <> user_id",
     "userkey": "SELECT DISTINCT user_id AS a, CAST(json_extract_string(props, '$.k') AS BIGINT) + 1000000 AS b FROM events",
+    "orderpart": f"SELECT DISTINCT l_partkey AS a, l_orderkey + {PARTS} AS b FROM lineitem",
+    "geo": "SELECT CAST(n_nationkey + 100 AS BIGINT) AS a, CAST(n_regionkey AS BIGINT) AS b FROM nation UNION SELECT s_suppkey + 1000, CAST(s_nationkey + 100 AS BIGINT) FROM supplier",
     "page_link": "SELECT a.id AS a, b.id AS b FROM links JOIN names a ON a.name = links.url JOIN names b ON b.name = links.href WHERE a.id <> b.id",
 }
 LINKS = """links AS (SELECT DISTINCT url, unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) AS href FROM pages),
