@@ -241,6 +241,14 @@ add("udaf_h_index", _functions(lambda s, d: (g := T.handoff(s, d).symmetrized())
 add("udtf_random_neighbors", _functions(lambda s, d: s.sql("SELECT t.id, n.slot, n.neighbour FROM range(100) t, LATERAL random_neighbours(t.id, 8, 100) n")),
     f"SELECT id, CAST(j AS INTEGER) AS slot, {pair_hash_sql('id', 'j')} % 100 AS neighbour FROM range(100) AS t(id), range(8) AS u(j)")
 
+
+def _core_table(s, d):
+    T.handoff(s, d).symmetrized().edges.createOrReplaceTempView("tf_handoff_edges")
+    return s.sql("SELECT id, core FROM core_table(TABLE(tf_handoff_edges) WITH SINGLE PARTITION)")
+
+
+add("udtf_core_table", _functions(_core_table), Q.core_query("handoff", "SELECT id, core FROM cores"))
+
 # Streams, drained
 START = "CAST(epoch(time_bucket(INTERVAL {}, ts, TIMESTAMP '1970-01-01')) AS BIGINT)"
 add("stream_tumbling", lambda s, d: W.drained(W.tumbling(W.event_stream(s, d))), f"SELECT {START.format('6 HOURS')} AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
