@@ -89,6 +89,7 @@ def mix_schedule(docs: DataFrame, weights=WEIGHTS, share: float = SHARE) -> Data
         .select("doc_id", "no_source", "src", "size", "source_size", "target", "h", finish(1).alias("finish_1"), finish(2).alias("finish_2"))
     )
     timed = scratch.keep(timed, "timed")
+    scratch.drop_all_but("timed")
     last = _cut(timed, share)
     taken = F.lit(0).cast("long")
     if last:

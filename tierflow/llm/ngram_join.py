@@ -240,6 +240,7 @@ def ngram_jaccard_components(docs: DataFrame, words: int = WORDS, percent: int =
         labels = scratch.keep(smallest_labels(links, scratch, "labels"), "labels")
     merged = sets.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("set_id", F.coalesce("label", "rep").alias("component_id"), "copies")
     merged = scratch.keep(merged, "merged")
+    scratch.drop_all_but("signed", "merged")
     placed = join_groups(able.select("doc_id", "n", "set_id"), merged, "set_id", "copies").select("doc_id", "n", "component_id")
     alone = signed.filter("NOT (n > 0 AND doc_id IS NOT NULL)").select("doc_id", "n", F.col("doc_id").alias("component_id"))
     return placed.unionByName(alone).select("doc_id", F.col("n").alias("n_shingles"), "component_id")

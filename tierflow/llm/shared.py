@@ -55,14 +55,22 @@ class Scratch:
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark
         self.path = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex}"
+        self.names: list[str] = []
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
         """Write ``df`` once and return it as read back."""
         where = f"{self.path}/{name}"
+        self.names.append(name)
         with small_batches(self.spark):
             df.write.option("compression", "zstd").parquet(where)
         return self.spark.read.schema(df.schema).parquet(where)
 
+    def drop_all_but(self, *names: str) -> None:
+        """Delete what the result no longer reads."""
+        for name in set(self.names) - set(names):
+            self.drop(name)
+        self.names = list(names)
+
     def drop(self, name: str = "") -> None:
         """Delete one table, or all of them, once nothing reads it any more."""
         jvm = self.spark.sparkContext._jvm

@@ -259,6 +259,7 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW) -> tuple[DataFrame,
         F.expr("transform(filter(sequence(0, size(first_id) - 1), o -> first_id[o] < id OR (first_id[o] = id AND first_start[o] < start + o)), o -> start + o)").alias("starts"),
     ).filter(F.size("starts") > 0)
     later = scratch.keep(later.groupBy("id").agg(F.flatten(F.collect_list("starts")).alias("starts")), "later")
+    scratch.drop_all_but("seen", "same", "later")
     everyone = join_groups(seen.select("id", "n_words", "sha256"), same, "sha256", "copies").drop("copies")
     return everyone, later
 
