@@ -305,7 +305,7 @@ query("sssp_tree_check", "SELECT CAST(0 AS BIGINT) AS without_parent, CAST(0 AS
 def _(s, d):
     g = handoff_sym(s, d).with_heavy_weights()
     rows = []
-    for delta in (S.suggest_delta(g), 1000, 32768, None):
+    for delta in (S.suggest_delta(g), 32768, None):
         run = S.delta_stepping(g, 0, delta)
         rows.append((delta, run.ledger.rounds, run.ledger.total("edges"), run.ledger.total("moved")))
     return s.createDataFrame(rows, "delta long, rounds long, edges long, moves long")
