@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import arrays, documents
+from tierflow.llm.shared import arrays, bound_batches, documents
 from tierflow.llm.wordhash import U, chunks, ngrams, word_hashes
 
 #: Words of a seed. Of an item with fewer words the whole is the seed.
@@ -163,6 +163,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     """
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lower(F.col("text").cast("string")).alias("text")).filter("text IS NOT NULL")
+    bound_batches(spark)
     found = spark.createDataFrame([], SCHEMA)
     for block in _blocks(benchmark):
         items = Items(block)

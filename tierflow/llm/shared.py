@@ -49,6 +49,13 @@ def small_batches(spark: SparkSession) -> Iterator[None]:
         spark.conf.set(name, before)
 
 
+def bound_batches(spark: SparkSession) -> None:
+    """The same from now on in this session, for tables that are computed only when the caller asks."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 class Scratch:
     """Tables of one run, written to the shared folder so that lost executors cost no recomputation."""
 

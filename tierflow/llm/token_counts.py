@@ -10,6 +10,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tierflow.llm.shared import bound_batches
+
 #: Rows that seed the table of frequent pre-tokens, and its size. Both change the speed only: what the table lacks is encoded.
 SEED_ROWS = 2_000
 FREQUENT = 50_000
@@ -66,6 +68,7 @@ def count_tokens(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", limit:
     repeated rows are counted each; other columns are not read. Memory is
     bounded by one Arrow batch and ``CACHE`` entries a worker.
     """
+    bound_batches(docs.sparkSession)
     seed = uuid.uuid4().hex
     common = docs.sparkSession.sparkContext.broadcast(frequent_lengths(docs, vocabulary))
 
