@@ -128,6 +128,17 @@ def test_decontamination(spark):
     assert decontaminate.contaminated(empty(spark), bench).count() == 0
 
 
+def test_decontamination_finds_any_number_of_equal_copies(spark):
+    r, v = random.Random(7), vocabulary(7, 3000)
+    whole = [r.choice(v) for _ in range(36)]
+    edited = [*whole[:9], "x1", *whole[10:18], "x2", *whole[19:27], "x3", *whole[28:]]
+    for many, other in ((edited, edited), (whole[:25], whole[:25]), (edited, whole)):
+        docs = [(k, " ".join([*(r.choice(v) for _ in range(20)), *(many if k >= 5 else other), *(r.choice(v) for _ in range(20))])) for k in range(1000)]
+        docs += [(k, " ".join([*(r.choice(v) for _ in range(20)), *whole[:5], *(r.choice(v) for _ in range(20))])) for k in range(1000, 1100)]
+        out = decontaminate.contaminated(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(1, " ".join(whole))], "item_id long, text string"))
+        assert {x.doc_id for x in out.collect()} == set(range(1000))
+
+
 def test_alignment_is_the_textbook_one():
     r = random.Random(2)
     for _ in range(50):

@@ -1,4 +1,4 @@
-"""Benchmark decontamination: rare n-gram seeds, then Smith-Waterman alignment of passages to test items."""
+"""Benchmark decontamination: n-gram seeds, then Smith-Waterman alignment of passages to test items."""
 
 from __future__ import annotations
 
@@ -9,13 +9,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import arrays, bound_batches, documents
+from tierflow.llm.shared import bound_batches, documents
 from tierflow.llm.wordhash import U, chunks, ngrams, word_hashes
 
 #: Words of a seed. Of an item with fewer words the whole is the seed.
 SEED = 4
-#: A seed is rare if it is in at most RARE_TEXTS documents, or in at most RARE_TIMES as many as the lower quartile of its item's seeds.
-RARE_TEXTS, RARE_TIMES = 20, 8
 #: Alignment: a match adds 1; another word, a missing and an added one take 1 off. A passage is a copy from this share of the item's words on.
 THRESHOLD = 0.5
 #: Items are worked on in blocks of so many words, one pass over the documents each, so what is broadcast has a bound.
@@ -58,14 +56,6 @@ class Items:
         keep = np.unique(np.stack([seeds, owner.astype(U)]), axis=1) if len(seeds) else np.zeros((2, 0), U)
         self.seeds, self.owner = keep[0], keep[1].astype(np.int64)
 
-    def keep_rare(self, texts_with: np.ndarray) -> None:
-        """Drop the seeds that are common in documents; every item keeps its rarest."""
-        limit = np.full(len(self.ids), RARE_TEXTS, float)
-        for k in np.unique(self.owner):
-            limit[k] = max(RARE_TEXTS, RARE_TIMES * np.quantile(texts_with[self.owner == k], 0.25))
-        rare = texts_with <= limit[self.owner]
-        self.seeds, self.owner = self.seeds[rare], self.owner[rare]
-
     def hits(self, hashes: np.ndarray, first: np.ndarray) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
         """For each text with seeds of items: its number, places of words and the seeds there."""
         distinct = np.unique(self.seeds)
@@ -85,48 +75,33 @@ class Items:
                 yield int(text[lo]), place[lo:hi] - first[text[lo]], distinct[at[place[lo:hi]]]
 
 
-def _count_texts(docs: DataFrame, items: Items) -> np.ndarray:
-    """For each seed the number of documents that have it."""
-    shared = docs.sparkSession.sparkContext.broadcast(items)
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = shared.value
-        distinct = np.unique(held.seeds)
-        sums = np.zeros(len(distinct), np.int64)
-        for b in batches:
-            for _, texts in chunks([], b.column(0).cast(pa.binary()).to_pylist()):
-                hashes, _, _, first, _ = word_hashes(texts, lower=True, bare=True)
-                for _, _, seeds in held.hits(hashes, first):
-                    sums[np.searchsorted(distinct, np.unique(seeds))] += 1
-        some = np.flatnonzero(sums)
-        yield pa.RecordBatch.from_pydict({"seed": distinct[some].view(np.int64), "n": sums[some]})
-
-    counted = docs.filter("text IS NOT NULL").select("text").mapInArrow(count, "seed long, n long").groupBy("seed").agg(F.sum("n").alias("n"))
-    found = arrays(counted)  # no more rows than the block of items has seeds
-    texts_with = np.zeros(len(items.seeds), np.int64)
-    if len(found["seed"]):
-        seeds = found["seed"].view(U)
-        order = np.argsort(seeds)
-        at = np.minimum(np.searchsorted(seeds[order], items.seeds), len(seeds) - 1)
-        same = seeds[order][at] == items.seeds
-        texts_with[same] = found["n"][order][at[same]]
-    return texts_with
+def _in_reach(owners: np.ndarray, words: np.ndarray, items: Items, threshold: float) -> Iterator[int]:
+    """Items of which so many words are in the text that its alignment can reach the threshold: each match takes a word of its own."""
+    if not len(owners):
+        return
+    sizes = np.array([len(items.words[k]) for k in owners.tolist()])
+    there = np.isin(np.concatenate([items.words[k] for k in owners.tolist()]), words)
+    most = np.add.reduceat(there.astype(np.int64), np.r_[0, np.cumsum(sizes)[:-1]])
+    yield from np.flatnonzero(most >= threshold * sizes).tolist()
 
 
 def matches_of(words: np.ndarray, places: np.ndarray, seeds: np.ndarray, items: Items, threshold: float) -> Iterator[tuple[int, float, int, int]]:
     """Items that the text copies: item number, share, first and last word of its best passage."""
     lo, hi = np.searchsorted(items.seeds, seeds, "left"), np.searchsorted(items.seeds, seeds, "right")
-    by_item: dict[int, list[int]] = {}
-    for place, a, b in zip(places.tolist(), lo.tolist(), hi.tolist(), strict=True):
-        for k in items.owner[a:b].tolist():
-            by_item.setdefault(k, []).append(place)
-    for k, own in by_item.items():
+    each = hi - lo
+    owner = items.owner[np.repeat(lo - np.cumsum(each) + each, each) + np.arange(each.sum())]
+    pairs = np.unique(np.stack([owner, np.repeat(places, each)]), axis=1)
+    owners, edge = np.unique(pairs[0], return_index=True)
+    edge = np.r_[edge, pairs.shape[1]]
+    for n in _in_reach(owners, words, items, threshold):
+        k, at = int(owners[n]), pairs[1, edge[n] : edge[n + 1]]
         item = items.words[k]
         reach = 2 * len(item)
         best = (0, 0, 0)
-        at = np.array(sorted(set(own)))
         for part in np.split(at, np.flatnonzero(np.diff(at) > reach) + 1):
             begin, end = max(0, int(part[0]) - reach), int(part[-1]) + reach + SEED
+            if np.isin(item, words[begin:end]).sum() < max(threshold * len(item), best[0] + 1):
+                continue
             score, a, b = aligned_span(item, words[begin:end])
             if score > best[0]:
                 best = (score, begin + a, begin + b)
@@ -158,17 +133,16 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     nothing; repeated rows of either give a row each; other columns are not read. An empty table on
     either side gives no rows.
 
-    The documents are read twice for each block of items and never moved: once to count the documents of every seed,
-    once to find the rare ones and to align around them.
+    The documents are read once for each block of items and never moved. Every seed of an item counts, however many
+    documents have it; what saves alignments is an exact bound on their score.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lower(F.col("text").cast("string")).alias("text")).filter("text IS NOT NULL")
     bound_batches(spark)
     found = spark.createDataFrame([], SCHEMA)
     for block in _blocks(benchmark):
-        items = Items(block)
-        items.keep_rare(_count_texts(rows, items))
-        found = found.unionByName(rows.mapInArrow(_finder(spark.sparkContext.broadcast(items), threshold), SCHEMA))
+        shared = spark.sparkContext.broadcast(Items(block))
+        found = found.unionByName(rows.mapInArrow(_finder(shared, threshold), SCHEMA))
     return found
 
 
