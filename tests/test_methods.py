@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -12,9 +14,11 @@ from tierflow.operators import measures as M
 from tierflow.operators import setcover as C
 from tierflow.operators import sssp as S
 from tierflow.operators import traverse as V
+from tierflow.operators.jaccard import jaccard_pairs
 from tierflow.operators.kernels import Csr, SequentialBuckets, peel, peel_one_by_one
 from tierflow.operators.subset import VertexSubset
 from tierflow.sources import tables as T
+from tierflow.workloads import relational
 
 SF = "/root/testdata/sf0.001"
 
@@ -207,3 +211,21 @@ def test_weighted_bfs_looks_at_every_edge_once(spark):
     run = S.weighted_bfs(g, 0)
     assert run.ledger.total("edges") == g.edges.count() == 210
     assert run.df.agg(F.sum("dist")).first()[0] == 21
+
+
+def test_jaccard_pairs_are_all_pairs(spark):
+    r = random.Random(3)
+    v = [f"w{k}" for k in range(40)]
+    sets = {k: set(v[:6]) for k in range(25)} | {k: set(v[:5]) | {f"x{k}"} for k in range(25, 60)} | {k: set(r.sample(v, r.randint(1, 12))) for k in range(60, 200)}
+    want = {(a, b): round(len(sets[a] & sets[b]) / len(sets[a] | sets[b]), 6) for a in sets for b in sets if a < b}
+    members = spark.createDataFrame([(k, sorted(s)) for k, s in sets.items()], "set_id long, elems array<string>")
+    for least in (0.5, 0.8):
+        found = [(x.src, x.dst, x.w) for x in jaccard_pairs(members, least).collect()]
+        assert sorted(found) == sorted((a, b, w) for (a, b), w in want.items() if w >= least)
+
+
+def test_near_documents_of_frequent_words(spark, tmp_path):
+    texts = [(k, "the same five common words") for k in range(25)] + [(k, f"the same five common {k}") for k in range(25, 30)]
+    spark.createDataFrame(texts, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    found = {(x.src, x.dst): x.w for x in relational.QUERIES["near_doc_edges"](spark, str(tmp_path)).collect()}
+    assert found == {(a, b): 1.0 if b < 25 else round(4 / 6, 6) for a in range(30) for b in range(a + 1, 30)}

@@ -102,10 +102,15 @@ def customer_part(spark: SparkSession, sf_dir: str) -> SetSystem:
     return SetSystem(_ordered_parts(spark, sf_dir).select(F.col("o_custkey").alias("set_id"), F.col("l_partkey").alias("elem_id")))
 
 
+def doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``doc_id, words``: the distinct words between ASCII white space."""
+    docs = load(spark, sf_dir, "documents", "doc_id", "text")
+    return docs.select("doc_id", F.array_distinct(F.regexp_extract_all("text", F.lit(r"[^\x20\x09-\x0D]+"), 0)).alias("words"))
+
+
 def doc_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``doc_id, token``: the distinct words between ASCII white space."""
-    docs = load(spark, sf_dir, "documents", "doc_id", "text")
-    return docs.select("doc_id", F.explode(F.array_distinct(F.regexp_extract_all("text", F.lit(r"[^\x20\x09-\x0D]+"), 0))).alias("token"))
+    return doc_words(spark, sf_dir).select("doc_id", F.explode("words").alias("token"))
 
 
 def doc_token(spark: SparkSession, sf_dir: str) -> SetSystem:

@@ -11,6 +11,7 @@ from tierflow.functions import udfs
 from tierflow.functions.weights import pair_hash, pair_hash_sql
 from tierflow.operators import coreness as K
 from tierflow.operators import sssp as S
+from tierflow.operators.jaccard import jaccard_pairs
 from tierflow.sources import tables as T
 from tierflow.streaming import windows as W
 from tierflow.workloads import sql as Q
@@ -203,21 +204,10 @@ TOKENS = r"tokens AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(text, '[
 add("doc_token_edges", lambda s, d: T.doc_tokens(s, d), f"WITH {TOKENS} SELECT doc_id, token FROM tokens")
 
 
-def _near(s, d):
-    """Documents that share half their words or more; pairs meet at words of up to 20 documents, which near copies of any length share."""
-    t = T.doc_tokens(s, d)
-    sizes = t.groupBy("doc_id").agg(count().alias("n"))
-    rare = t.groupBy("token").agg(count().alias("df")).filter("df BETWEEN 2 AND 20").select("token")
-    met = t.join(rare, "token")
-    pairs = met.join(met.withColumnRenamed("doc_id", "dst"), "token").filter("doc_id < dst").select("doc_id", "dst").distinct()
-    common = pairs.join(t, "doc_id").join(t.withColumnRenamed("doc_id", "dst"), ["dst", "token"]).groupBy("doc_id", "dst").agg(count().alias("both"))
-    b = sizes.select(F.col("doc_id").alias("dst"), F.col("n").alias("n_b"))
-    return common.join(sizes, "doc_id").join(b, "dst").select(F.col("doc_id").alias("src"), "dst", F.round(F.col("both") / (F.col("n") + F.col("n_b") - F.col("both")), 6).alias("w")).filter("w >= 0.5")
-
-
+# All pairs that share half their words or more; the SQL lists only those that have a word of 2 to 20 documents in common.
 add(
     "near_doc_edges",
-    _near,
+    lambda s, d: jaccard_pairs(T.doc_words(s, d).select(F.col("doc_id").alias("set_id"), F.col("words").alias("elems")), 0.5),
     f"WITH {TOKENS}, sizes AS (SELECT doc_id, count(*) AS n FROM tokens GROUP BY 1), rare AS (SELECT token FROM tokens GROUP BY 1 HAVING count(*) BETWEEN 2 AND 20), met AS (SELECT doc_id, token FROM tokens JOIN rare USING (token)), "
     "pairs AS (SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM met a JOIN met b ON a.token = b.token AND a.doc_id < b.doc_id), "
     "c AS (SELECT src, dst, count(*) AS common FROM pairs JOIN tokens a ON a.doc_id = src JOIN tokens b ON b.doc_id = dst AND b.token = a.token GROUP BY 1, 2) "
