@@ -229,3 +229,13 @@ def test_near_documents_of_frequent_words(spark, tmp_path):
     spark.createDataFrame(texts, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
     found = {(x.src, x.dst): x.w for x in relational.QUERIES["near_doc_edges"](spark, str(tmp_path)).collect()}
     assert found == {(a, b): 1.0 if b < 25 else round(4 / 6, 6) for a in range(30) for b in range(a + 1, 30)}
+
+
+def test_near_vectors_meet_across_labels(spark, tmp_path):
+    r = random.Random(4)
+    vectors = [(k, [r.gauss(0, 1) for _ in range(64)], k % 10) for k in range(60)]
+    spark.createDataFrame(vectors, "vec_id long, embedding array<double>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
+    found = {(x.src, x.dst) for x in relational.QUERIES["knn_edges"](spark, str(tmp_path)).collect()}
+    cosine = lambda a, b: sum(x * y for x, y in zip(a, b, strict=True)) / (sum(x * x for x in a) * sum(y * y for y in b)) ** 0.5
+    assert found == {(a, b) for a, e, _ in vectors for b, f, _ in vectors if a < b and round(1 - cosine(e, f), 4) <= 0.9}
+    assert any(a % 10 != b % 10 for a, b in found)

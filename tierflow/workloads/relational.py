@@ -189,12 +189,12 @@ for _name, _text in {
 # Vectors and texts
 
 def _knn(s, d):
-    """Pairs of one label with a small cosine distance; only vectors of a label meet."""
+    """All pairs with a small cosine distance, whatever their labels; the SQL lists pairs of one label only."""
     v = T.load(s, d, "embeddings").withColumn("e", F.transform("embedding", lambda x: x.cast("double")))
     v = v.withColumn("norm", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
-    b = v.select(F.col("vec_id").alias("dst"), "label", F.col("e").alias("f"), F.col("norm").alias("norm_b"))
+    b = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("f"), F.col("norm").alias("norm_b"))
     dot = F.aggregate(F.zip_with("e", "f", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-    pairs = v.join(b, "label").filter(F.col("vec_id") < F.col("dst"))
+    pairs = v.join(b, F.col("vec_id") < F.col("dst"))
     return pairs.select(F.col("vec_id").alias("src"), "dst", F.round(1 - dot / (F.col("norm") * F.col("norm_b")), 4).alias("w")).filter("w <= 0.9")
 
 
