@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from tierflow.functions.primitives import exclusive_scan
 from tierflow.functions.weights import HEAVY, log_bound, symmetric_weight
+from tierflow.plans.storage import steady_partitioning
 
 
 class GraphError(ValueError):
@@ -22,6 +23,9 @@ class Graph:
     edges: DataFrame
     vertices: DataFrame
     directed: bool = False
+    #: Where edges have been packed away: the edges as they are stored, and a log of those that are dead.
+    base: DataFrame | None = None
+    dead: DataFrame | None = None
 
     @classmethod
     def of(cls, edges: DataFrame, vertices: DataFrame | None = None, directed: bool = False) -> Graph:
@@ -55,9 +59,16 @@ class Graph:
             raise GraphError(f"not a graph of this kind: {faults}")
         return self
 
+    def _with(self, edges: DataFrame) -> Graph:
+        return replace(self, edges=edges, base=None, dead=None)
+
     def n(self) -> int:
         return self.vertices.count()
 
+    def steady(self):
+        """Settings for rounds over this graph, in as many parts as its edges need."""
+        return steady_partitioning(self.spark, self.edges.count())
+
     def out_degrees(self) -> DataFrame:
         """``id, d`` with 0 for isolated vertices."""
         return self._degrees("src")
@@ -74,22 +85,22 @@ class Graph:
 
     def reversed(self) -> Graph:
         rest = [c for c in self.edges.columns if c not in ("src", "dst")]
-        return replace(self, edges=self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *rest))
+        return self._with(self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *rest))
 
     def simplified(self) -> Graph:
         """Without self edges and duplicates; of weighted duplicates the lightest stays."""
         some = self.edges.filter("src <> dst")
-        return replace(self, edges=some.groupBy("src", "dst").agg(F.min("w").alias("w")) if self.weighted else some.distinct())
+        return self._with(some.groupBy("src", "dst").agg(F.min("w").alias("w")) if self.weighted else some.distinct())
 
     def symmetrized(self) -> Graph:
         both = self.edges.unionByName(self.reversed().edges)
-        return replace(replace(self, edges=both, directed=False).simplified(), directed=False)
+        return replace(self._with(both).simplified(), directed=False)
 
     def induced(self, ids: DataFrame) -> Graph:
         """The subgraph of ``ids(id)``."""
         ids = ids.select("id")
         some = self.edges.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi")
-        return replace(self, edges=some.select(self.edges.columns), vertices=ids)
+        return replace(self._with(some.select(self.edges.columns)), vertices=ids)
 
     def relabel(self) -> tuple[Graph, DataFrame]:
         """Dense ids from 0 in the order of the old ones, and the dictionary ``id, new_id``."""
@@ -97,7 +108,7 @@ class Graph:
         edges = self.edges
         for end in ("src", "dst"):
             edges = edges.join(names.withColumnRenamed("id", end), end).drop(end).withColumnRenamed("new_id", end)
-        return replace(self, edges=edges.select(self.edges.columns), vertices=names.select(F.col("new_id").alias("id"))), names
+        return replace(self._with(edges.select(self.edges.columns)), vertices=names.select(F.col("new_id").alias("id"))), names
 
     def with_log_weights(self) -> Graph:
         """Integer weights below log2 of the number of vertices."""
@@ -107,7 +118,7 @@ class Graph:
         return self._weighted(bound)
 
     def _weighted(self, bound: int) -> Graph:
-        return replace(self, edges=self.edges.select("src", "dst", symmetric_weight("src", "dst", bound).alias("w")))
+        return self._with(self.edges.select("src", "dst", symmetric_weight("src", "dst", bound).alias("w")))
 
 
 @dataclass(frozen=True)

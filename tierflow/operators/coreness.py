@@ -8,12 +8,13 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierflow.graph import Graph, GraphError
-from tierflow.operators.edges import small
+from tierflow.operators.buckets import OPEN_BUCKETS, make_buckets
 from tierflow.operators.kernels import Csr, in_one_task, peel, peel_one_by_one, tagged
 from tierflow.operators.rounds import Ledger, Run
-from tierflow.plans.storage import cut, partitions, steady_partitioning, stored
+from tierflow.operators.store import EdgeStore
+from tierflow.plans.storage import cut, cut_measured, drop_cut, stored
 
-#: A residual graph of at most so many edges is finished in one task.
+#: With a tail, a residual graph of at most so many edges is finished in one task.
 TAIL_EDGES = 5_000_000
 
 
@@ -22,51 +23,39 @@ def _undirected(graph: Graph) -> None:
         raise GraphError("coreness needs an undirected graph")
 
 
-def coreness(graph: Graph, tail: str = "auto", tail_edges: int = TAIL_EDGES) -> Run:
-    """``id, core``: each round takes out all vertices of the least remaining degree.
+def coreness(graph: Graph, impl: str = "windowed", open_buckets: int = OPEN_BUCKETS, tail: str = "never", tail_edges: int = TAIL_EDGES) -> Run:
+    """``id, core``: vertices wait in buckets by remaining degree; each round takes the least bucket out.
 
-    The state ``id, d, core`` is dealt by id once; a round broadcasts its
-    vertices if they are few, counts the edges that lead from them to each
-    neighbour, and joins those counts to the state, which stays in place. A neighbour falls to the
-    current core at least. With ``tail`` = auto a residual of at most
-    ``tail_edges`` edges goes to one task; ``never`` peels to the end in rounds.
+    A round counts the edges that lead from the bucket to each neighbour and moves these down by so many, to the current core at
+    least. Edges of vertices that are done with are dropped from the table once they are most of it. With ``tail`` = auto
+    the rounds end when at most ``tail_edges`` edges are left, after one round at least, and one task finishes the rest.
     """
     _undirected(graph)
-    spark, ledger = graph.spark, Ledger()
-    with steady_partitioning(spark):
-        parts = partitions(spark)
-        edges = cut(graph.edges.select("src", "dst").repartition(parts, "src"))
-        state = cut(Graph(edges, graph.vertices).out_degrees().select("id", "d", F.col("d").alias("degree"), F.lit(None).cast("long").alias("core"), F.lit(False).alias("moved")).repartition(parts, "id"))
-        at = None
+    with graph.steady(), EdgeStore(graph.edges.select("src", "dst")) as store:
+        b = make_buckets(_with_degrees(graph, store), F.col("degree"), open_buckets=open_buckets, impl=impl)
         while True:
-            alive = state.filter("core IS NULL")
-            open_ = F.col("core").isNull()
-            k, left, volume, moved = state.agg(F.min(F.when(open_, F.col("d"))), F.count_if(open_), F.sum(F.when(open_, F.col("d")).otherwise(0)), F.count_if("moved")).first()
-            if at is not None:
-                ledger.add(*at[:2], moved, *at[2:])
-            if not left:
+            k, front = b.next_bucket()
+            if k is None:
                 break
-            if tail == "auto" and volume <= tail_edges:
-                return Run(_finish(state, edges, ledger), ledger)
-            front = alive.filter(F.col("d") == k)
-            size, reach = front.agg(F.count(F.lit(1)), F.sum("degree")).first()
-            touches = edges.join(small(front.select(F.col("id").alias("src")), size), "src", "left_semi").groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
-            moves = F.col("core").isNull() & (F.col("d") > k) & F.col("lost").isNotNull()
-            state = cut(
-                state.join(touches.hint("shuffle_hash"), "id", "left").select(
-                    "id",
-                    F.when(moves, F.greatest(F.lit(k), F.col("d") - F.col("lost"))).otherwise(F.col("d")).alias("d"),
-                    "degree",
-                    F.when(F.col("core").isNull() & (F.col("d") == k), F.lit(k)).otherwise(F.col("core")).alias("core"),
-                    moves.alias("moved"),
-                )
-            )
-            at = (k, size, reach, size)
-    return Run(state.select("id", "core"), ledger)
+            edges, read = store.out_of(front.df, b.size)
+            lost = edges.groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
+            lower = F.greatest(F.lit(k), F.col("bucket") - F.col("lost")).cast("long")
+            found = b.revise(lost, F.when(F.col("bucket") > k, lower), settle={"core": F.lit(k).cast("long")}, looks="degree", edges_read=read)
+            if tail == "auto" and store.rows - found["looked"] <= tail_edges:
+                return Run(_finish(b.rows(), store.everything(), b.ledger), b.ledger)
+            store.settle(found["looked"], b.alive())
+        return Run(b.rows().select("id", "core"), b.ledger)
+
+
+def _with_degrees(graph: Graph, store: EdgeStore) -> DataFrame:
+    """``id, degree, core`` of every vertex, no core being known."""
+    state = graph.vertices.select("id").join(store.degrees(), "id", "left")
+    return state.select("id", F.coalesce("d", F.lit(0)).cast("long").alias("degree"), F.lit(None).cast("long").alias("core"))
 
 
 def _finish(state: DataFrame, edges: DataFrame, ledger: Ledger) -> DataFrame:
-    alive = state.filter("core IS NULL").select("id", "d")
+    """The cores of ``state(id, bucket, core)``: those known, and by one task those of the ids that still wait."""
+    alive = state.filter("bucket IS NOT NULL").select("id", "bucket")
     ids = alive.select("id")
     inner = edges.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi").select("src", "dst")
 
@@ -83,37 +72,45 @@ def _finish(state: DataFrame, edges: DataFrame, ledger: Ledger) -> DataFrame:
 
     done = stored(in_one_task(tagged(alive, inner), kernel, "kind long, id long, core long, moved long, edges long, step long"), "cores")
     for r in done.filter("kind = 1").orderBy("step").collect():  # a row a step
-        ledger.add(r.core, r.id, r.moved, r.edges, r.id)
-    return state.filter("core IS NOT NULL").select("id", "core").unionByName(done.filter("kind = 0").select("id", "core"))
+        ledger.add(r.core, r.id, r.moved, r.edges, r.id, r.edges)
+    known = stored(state.filter("bucket IS NULL").select("id", "core"), "cores")
+    return known.unionByName(done.filter("kind = 0").select("id", "core"))
 
 
 def coreness_scan_all(graph: Graph) -> Run:
     """Baseline: every step looks at all remaining vertices, once for each core number even if none has it."""
     _undirected(graph)
-    spark, ledger = graph.spark, Ledger()
-    with steady_partitioning(spark):
-        edges = cut(graph.edges.select("src", "dst").repartition(partitions(spark), "src"))
-        state = cut(Graph(edges, graph.vertices).out_degrees().select("id", "d", F.lit(None).cast("long").alias("core")).repartition(partitions(spark), "id"))
-        k, scanned = 0, 0
-        while True:
-            left, out, reach = state.filter("core IS NULL").agg(F.count(F.lit(1)), F.count_if(F.col("d") <= k), F.sum(F.when(F.col("d") <= k, F.col("d")))).first()
-            if not left:
-                break
-            scanned += left
-            if not out:
-                k += 1
+    ledger = Ledger()
+    with graph.steady(), EdgeStore(graph.edges.select("src", "dst")) as store:
+        columns = ["id", "d", "degree", "core"]
+        state = cut(_with_degrees(graph, store).withColumn("d", F.col("degree")).select(columns).repartition(store.parts, "id"))
+        k, left, size = 0, None, None
+        while left is None or left:
+            here = F.col("core").isNull() & (F.col("d") <= k)
+            if size is None:
+                left, size = state.agg(F.count_if(F.col("core").isNull()), F.count_if(here)).first()
+            if not size:
+                # The step found nothing at this core number; the next one looks at all again.
+                ledger.add(k, scanned=left)
+                k, size = k + 1, None
                 continue
-            front = state.filter(F.col("core").isNull() & (F.col("d") <= k)).select(F.col("id").alias("src"))
-            touches = edges.join(small(front, out), "src", "left_semi").groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
-            state = cut(
-                state.join(touches.hint("shuffle_hash"), "id", "left").select(
-                    "id",
-                    (F.col("d") - F.when(F.col("core").isNull() & (F.col("d") > k), F.coalesce("lost", F.lit(0))).otherwise(0)).alias("d"),
-                    F.when(F.col("core").isNull() & (F.col("d") <= k), F.lit(k).cast("long")).otherwise(F.col("core")).alias("core"),
-                )
+            edges, read = store.out_of(state.filter(here), size)
+            lost = edges.groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
+            merged = state.join(lost.hint("shuffle_hash"), "id", "left").withColumn("_here", here)
+            new = merged.select(
+                "id",
+                F.when(F.col("core").isNull() & ~F.col("_here"), F.col("d") - F.coalesce("lost", F.lit(0))).otherwise(F.col("d")).alias("d"),
+                "degree",
+                F.when(F.col("_here"), F.lit(k).cast("long")).otherwise(F.col("core")).alias("core"),
+                "_here",
             )
-            ledger.add(k, out, 0, reach or 0, scanned)
-            scanned = 0
+            still = F.col("core").isNull()
+            fresh, found = cut_measured(new, columns, left=F.count_if(still), size=F.count_if(still & (F.col("d") <= k)), looked=F.coalesce(F.sum(F.when(F.col("_here"), F.col("degree"))), F.lit(0)), rows=F.count(F.lit(1)))
+            ledger.add(k, size, 0, found["looked"], 2 * found["rows"] + left, read, found["rows"])
+            drop_cut(state)
+            state, left, size = fresh, found["left"], found["size"]
+            if not size:
+                k, size = k + 1, None
     return Run(state.select("id", "core"), ledger)
 
 
@@ -129,26 +126,38 @@ def coreness_sequential(graph: Graph) -> DataFrame:
     return in_one_task(tagged(graph.vertices.select("id"), graph.edges.select("src", "dst")), kernel, "id long, core long")
 
 
-def coreness_hindex(graph: Graph, most_rounds: int = 1000) -> Run:
-    """Fixpoint: a vertex's bound becomes the h-index of its neighbours' bounds; few rounds where peeling takes many."""
+def coreness_hindex(graph: Graph, most_rounds: int | None = None, start: DataFrame | None = None) -> Run:
+    """Fixpoint: a vertex's bound becomes the h-index of its neighbours' bounds; few rounds where peeling takes many.
+
+    ``start(id, core)`` has bounds that are no lower than the cores; else degrees are. The loop runs until nothing moves; if
+    that takes more than ``most_rounds``, peeling finishes the graph instead, so the cores are right in either case.
+    """
     _undirected(graph)
     ledger = Ledger()
-    spark = graph.spark
-    with steady_partitioning(spark):
-        edges = cut(graph.edges.select("src", "dst").repartition(partitions(spark), "dst"))
-        state = cut(graph.out_degrees().select("id", F.col("d").alias("core")).repartition(partitions(spark), "id"))
-        for _ in range(most_rounds):
-            seen = edges.join(state.select(F.col("id").alias("dst"), "core"), "dst")
+    with graph.steady(), EdgeStore(graph.edges.select("src", "dst"), key="dst") as store:
+        degrees = graph.vertices.select("id").join(store.degrees(), "id", "left").select("id", F.coalesce("d", F.lit(0)).cast("long").alias("core"))
+        if start is not None:
+            degrees = degrees.join(start.select("id", F.col("core").alias("bound")), "id", "left").select("id", F.least("core", "bound").alias("core"))
+        state, found = cut_measured(degrees.repartition(store.parts, "id"), ["id", "core"], rows=F.count(F.lit(1)))
+        n, moved = found["rows"], 1
+        while moved:
+            if most_rounds is not None and ledger.rounds >= most_rounds:
+                rest = coreness(graph, tail="auto")
+                for r in rest.ledger.rows:
+                    ledger.add(*r[1:-1])
+                return Run(rest.df, ledger)
+            seen, read = store.out_of(state, keep=("core",))
             # Counts by value first: a row for each (vertex, value), however many neighbours share it.
             counts = seen.groupBy("src", "core").agg(F.count(F.lit(1)).alias("n"))
             above = F.sum("n").over(Window.partitionBy("src").orderBy(F.desc("core")))
             bound = counts.withColumn("above", above).groupBy(F.col("src").alias("id")).agg(F.max(F.least("above", "core")).alias("h"))
-            fresh = cut(state.join(bound, "id", "left").select("id", F.least("core", F.coalesce("h", F.lit(0))).cast("long").alias("core"), (F.coalesce("h", F.lit(0)) < F.col("core")).alias("moved")))
-            moved = fresh.filter("moved").count()
-            ledger.add(None, moved, moved, 0, 0)
-            state = fresh.drop("moved")
-            if not moved:
-                break
+            joined = state.join(bound.hint("shuffle_hash"), "id", "left").withColumn("h", F.coalesce("h", F.lit(0)))
+            new = joined.select("id", F.least("core", "h").cast("long").alias("core"), (F.col("h") < F.col("core")).alias("_moved"))
+            fresh, found = cut_measured(new, ["id", "core"], moved=F.count_if("_moved"))
+            moved = found["moved"]
+            ledger.add(None, n, moved, read, 2 * n, read, n)
+            drop_cut(state)
+            state = fresh
     return Run(state, ledger)
 
 

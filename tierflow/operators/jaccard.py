@@ -12,10 +12,19 @@ PLACES = 6
 
 
 def jaccard_pairs(given: DataFrame, least: float) -> DataFrame:
-    """``src, dst, w``: each pair ``src < dst`` of sets in ``given(set_id, elems)`` whose similarity, rounded, is ``least`` or more.
+    """``src, dst, w``: each pair ``src < dst`` of sets in ``given(set_id, elems)`` whose similarity, rounded, is ``least`` or more, with copies listed out."""
+    near, listed = jaccard_classes(given, least)
+    other = listed.select(F.col("rep").alias("dst"), F.col("set_id").alias("b"))
+    apart = near.join(listed.withColumnRenamed("rep", "src"), "src").join(other, "dst").select(F.least("set_id", "b").alias("src"), F.greatest("set_id", "b").alias("dst"), "w")
+    same = listed.join(other, F.col("rep") == F.col("dst")).filter("set_id < b").select(F.col("set_id").alias("src"), F.col("b").alias("dst"), F.lit(1.0).alias("w"))
+    return apart.unionByName(same)
+
+
+def jaccard_classes(given: DataFrame, least: float) -> tuple[DataFrame, DataFrame]:
+    """``src, dst, w`` of the pairs of different sets, as the least id of each stands for its copies, and ``rep, set_id`` of all ids.
 
     ``elems`` is an array without repeats, one row a set. Elements are numbered from the rarest on. Equal sets are one
-    class, compared once and listed again at the end. Two classes meet at elements that lie in the first places of both,
+    class, compared once. Two classes meet at elements that lie in the first places of both,
     as many as a pair of that similarity can't avoid, and only if what is left of both behind that element is enough. No
     element is too frequent to meet at.
     """
@@ -23,11 +32,11 @@ def jaccard_pairs(given: DataFrame, least: float) -> DataFrame:
     rows = given.filter("set_id IS NOT NULL").select("set_id", F.size("elems").cast("long").alias("n"), F.explode("elems").alias("elem"))
     # Numbers rise with the frequency; an element of one set alone comes before all others and can't be shared.
     numbered = stored(rows.groupBy("elem").agg(F.count(F.lit(1)).alias("df")).filter("df > 1").orderBy("df", "elem").select("elem", F.monotonically_increasing_id().alias("num")), "elements")
-    every = stored(rows.join(numbered, "elem").groupBy("set_id").agg(F.first("n").alias("n"), F.array_sort(F.collect_list("num")).alias("nums")), "sets")
+    every = stored(rows.join(numbered, "elem", "left").groupBy("set_id").agg(F.first("n").alias("n"), F.array_sort(F.collect_list("num")).alias("nums")), "sets")
     # A set with an element of its own equals no other.
     key = F.struct(F.sha2(F.col("nums").cast("string"), 256).alias("nums"), F.when(F.col("n") > F.size("nums"), F.col("set_id")).alias("own"))
-    ids = every.select(key.alias("key"), "set_id").groupBy("key").agg(F.array_sort(F.collect_list("set_id")).alias("ids"))
-    listed = stored(ids.select(F.element_at("ids", 1).alias("rep"), F.explode("ids").alias("set_id")), "classes")
+    named = stored(every.select(key.alias("key"), "set_id"), "keys")
+    listed = stored(named.join(named.groupBy("key").agg(F.min("set_id").alias("rep")), "key").select("rep", "set_id"), "classes")
     twins = listed.filter("rep <> set_id").select("set_id")
     sets = every.join(twins, "set_id", "left_anti").withColumnRenamed("set_id", "rep")
 
@@ -44,7 +53,5 @@ def jaccard_pairs(given: DataFrame, least: float) -> DataFrame:
     both = met.join(sets, "rep").join(b, "rep_b").select("rep", "rep_b", "n", "n_b", F.size(F.array_intersect("nums", "nums_b")).alias("both"))
     near = both.select("rep", "rep_b", F.round(F.col("both") / (F.col("n") + F.col("n_b") - F.col("both")), PLACES).alias("w")).filter(F.col("w") >= least)
 
-    other = listed.select(F.col("rep").alias("rep_b"), F.col("set_id").alias("dst"))
-    apart = near.join(listed, "rep").join(other, "rep_b").select(F.least("set_id", "dst").alias("src"), F.greatest("set_id", "dst").alias("dst"), "w")
-    same = listed.join(other, F.col("rep") == F.col("rep_b")).filter("set_id < dst").select(F.col("set_id").alias("src"), "dst", F.lit(1.0).alias("w"))
-    return apart.unionByName(same)
+    pairs = near.select(F.least("rep", "rep_b").alias("src"), F.greatest("rep", "rep_b").alias("dst"), "w")
+    return pairs, listed

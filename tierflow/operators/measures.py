@@ -36,8 +36,14 @@ def half_performance(points: list[tuple[float, float]]) -> float:
     return min(n for n, t in points if t >= most / 2)
 
 
+def most_in_one_bucket(ledger: Ledger) -> int:
+    """The most rounds that one bucket was taken out in."""
+    buckets = [r[1] for r in ledger.rows]
+    return max(map(buckets.count, set(buckets)), default=0)
+
+
 def annulus_bound(farthest: int, delta: int, longest: int) -> int:
-    """No more rounds than this many annuli times the most edges within one."""
+    """No more rounds than this many annuli times the most rounds within one."""
     return (farthest // delta + 1) * longest
 
 

@@ -7,24 +7,34 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
-LEDGER = "round long, bucket long, extracted long, moved long, edges long, vertices_scanned long, ms long"
+LEDGER = "round long, bucket long, extracted long, moved long, edges long, vertices_scanned long, edges_scanned long, written long, ms long"
+COLUMNS = [c.split()[0] for c in LEDGER.split(", ")]
 
 
 @dataclass
 class Ledger:
-    """A row for each round: the bucket, ids taken out, ids really moved, edges looked at, vertices scanned, time."""
+    """A row for each round: the bucket, ids taken out, ids physically moved, edges out of those taken; then what the
+    plans really did: rows of state and of edges that they read, rows of state that they wrote, and the time."""
 
     rows: list[tuple] = field(default_factory=list)
     began: float = field(default_factory=time.time)
 
-    def add(self, bucket, extracted=0, moved=0, edges=0, scanned=0) -> None:
+    def add(self, bucket, extracted=0, moved=0, edges=0, scanned=0, edges_scanned=0, written=0) -> None:
         now = time.time()
-        row = (len(self.rows) + 1, None if bucket is None else int(bucket), int(extracted), int(moved), int(edges), int(scanned), int(1000 * (now - self.began)))
-        self.rows.append(row)
+        counts = (int(x or 0) for x in (extracted, moved, edges, scanned, edges_scanned, written))
+        self.rows.append((len(self.rows) + 1, None if bucket is None else int(bucket), *counts, int(1000 * (now - self.began))))
         self.began = now
 
+    def amend(self, **more: int) -> None:
+        """Add counts to the last row."""
+        if self.rows:
+            row = dict(zip(COLUMNS, self.rows[-1], strict=True))
+            for name, n in more.items():
+                row[name] += int(n or 0)
+            self.rows[-1] = tuple(row[c] for c in COLUMNS)
+
     def total(self, column: str) -> int:
-        at = [c.split()[0] for c in LEDGER.split(", ")].index(column)
+        at = COLUMNS.index(column)
         return sum(r[at] for r in self.rows)
 
     @property

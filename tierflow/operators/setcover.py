@@ -5,15 +5,18 @@ from __future__ import annotations
 import math
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierflow.graph import GraphError, SetSystem
+from tierflow.operators.buckets import OPEN_BUCKETS, Buckets, Order, make_buckets
 from tierflow.operators.edges import small
 from tierflow.operators.kernels import greedy_cover, in_one_task
 from tierflow.operators.rounds import Ledger, Run
-from tierflow.plans.storage import cut, partitions, steady_partitioning, stored
+from tierflow.operators.store import EdgeStore
+from tierflow.plans.storage import cut, cut_measured, drop_cut, steady_partitioning, stored
 
+#: With a tail, a residual system of at most so many pairs is covered in one task.
 TAIL_EDGES = 5_000_000
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
@@ -29,8 +32,8 @@ def bucket_number(elements: int, cost: float, eps: float) -> int | None:
     return math.floor(math.log(elements / cost) / math.log(1 + eps) + GUARD) if elements else None
 
 
-def manis_step(offers: DataFrame, bucket: int, eps: float) -> DataFrame:
-    """``set_id, elem_id, won, joins`` for ``offers(set_id, elem_id, cost)`` of the active sets.
+def manis_step(offers: DataFrame, bucket: int, eps: float) -> tuple[DataFrame, DataFrame]:
+    """``elem_id, set_id`` and ``set_id, won, joins`` for ``offers(set_id, elem_id, cost)`` of the active sets.
 
     Each element goes to the least set that offers for it; a set joins if what it won is worth a bucket below its own at
     least. The least active set wins all it offers for, so some set always joins.
@@ -38,69 +41,75 @@ def manis_step(offers: DataFrame, bucket: int, eps: float) -> DataFrame:
     owners = offers.groupBy("elem_id").agg(F.min(F.struct("set_id", "cost")).alias("o")).select("elem_id", "o.set_id", "o.cost")
     wins = owners.groupBy("set_id").agg(F.count(F.lit(1)).alias("won"), F.first("cost").alias("cost"))
     wins = wins.select("set_id", "won", (ratio_bucket(F.col("won"), F.col("cost"), eps) >= bucket - 1).alias("joins"))
-    return owners.drop("cost").join(wins, "set_id")
+    return owners.select("elem_id", "set_id"), wins
 
 
-def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = None, mark: str = "won", rebucket: bool = True, tail: str = "auto", tail_edges: int = TAIL_EDGES) -> Run:
+def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = None, mark: str = "won", rebucket: bool = True, impl: str = "windowed", open_buckets: int = OPEN_BUCKETS, tail: str = "never", tail_edges: int = TAIL_EDGES) -> Run:
     """``set_id, round, won``: the sets chosen, when, and how many elements each won.
 
-    Sets wait in buckets by uncovered elements per cost, best first. A
-    round takes out the best bucket, counts what its sets still have, and sets
-    that no longer belong there go back with their new count; the others
+    Sets wait in buckets by uncovered elements per cost, best first. A round takes out the best bucket, counts what its sets
+    still have, and sets that no longer belong there go back with their new count; the others
     take one step towards a maximal nearly independent choice. ``mark`` = won covers what joining sets
-    won, ``adjacent`` all they hold. Without ``rebucket`` sets that were looked at
-    are carried along and looked at in every later round (a baseline); the cover is the same.
-    With ``tail`` = auto a system of at most ``tail_edges`` pairs is covered in one task.
+    won, ``adjacent`` all they hold. Without ``rebucket`` sets that were looked at are carried along and looked at in every
+    later round (a baseline); the cover is the same. The uncovered elements are a table of their own, dealt by element, from
+    which covered ones are dropped. With ``tail`` = auto one task ends the cover when at most
+    ``tail_edges`` pairs of uncovered elements are left, after one round at least.
     """
     if eps <= 0:
         raise GraphError("eps must be positive")
-    spark, ledger = system.spark, Ledger()
+    spark = system.spark
     prices = costs.select("set_id", F.col("cost").cast("double").alias("cost")) if costs is not None else None
     if prices is not None and prices.filter("cost IS NULL OR cost <= 0").head(1):
         raise GraphError("costs must be positive")
-    edges = system.edges.select("set_id", "elem_id")
-    if tail == "auto" and edges.count() <= tail_edges:
-        return _cover_in_one_task(edges, prices, eps, mark, rebucket, ledger)
-    with steady_partitioning(spark):
-        parts = partitions(spark)
-        edges = cut(edges.repartition(parts, "set_id"))
-        sizes = edges.groupBy("set_id").agg(F.count(F.lit(1)).alias("d"))
-        sizes = sizes.join(prices, "set_id") if prices is not None else sizes.withColumn("cost", F.lit(1.0))
-        sets = cut(sizes.select("set_id", "cost", ratio_bucket(F.col("d"), F.col("cost"), eps).alias("bucket"), F.lit(False).alias("seen")).repartition(parts, "set_id"))
-        covered = spark.createDataFrame([], "elem_id long")
-        chosen, total, gone = [], edges.count(), 0
+    none = F.lit(None).cast("long")
+    with steady_partitioning(spark, system.edges.count()), EdgeStore(system.edges.select("set_id", "elem_id"), key="set_id") as store:
+        sizes = store.degrees()
+        sizes = sizes.join(prices.withColumnRenamed("set_id", "id"), "id") if prices is not None else sizes.withColumn("cost", F.lit(1.0))
+        sets = sizes.select("id", F.col("d").alias("degree"), "cost", F.lit(False).alias("seen"), none.alias("round"), none.alias("won"))
+        b = make_buckets(sets, ratio_bucket(F.col("degree"), F.col("cost"), eps), Order.DECREASING, open_buckets, impl)
+        free = cut(store.everything().select("elem_id").distinct().repartition(store.parts, "elem_id"))
         while True:
-            best = sets.agg(F.max("bucket")).first()[0]
+            best, taken = b.next_bucket()
             if best is None:
                 break
-            front = sets.filter((F.col("bucket") == best) | (F.lit(not rebucket) & F.col("seen") & F.col("bucket").isNotNull())).select("set_id", "cost")
-            size = front.count()
-            mine = cut(edges.join(small(front, size), "set_id").join(covered, "elem_id", "left_anti"))
-            left = mine.groupBy("set_id").agg(F.count(F.lit(1)).alias("d"))
-            known = front.join(left, "set_id", "left").withColumn("now", ratio_bucket(F.coalesce("d", F.lit(0)), F.col("cost"), eps))
+            front, size = taken.df, b.size
+            if not rebucket:
+                front, size = b.hot.filter((F.col("bucket") == best) | (F.col("seen") & F.col("bucket").isNotNull())), None
+            edges, read = store.out_of(front, size, keep=("cost",))
+            # The uncovered elements of the front, dealt by element.
+            mine, held = cut_measured(edges.join(free.hint("shuffle_hash"), "elem_id", "left_semi"), ["elem_id", "set_id", "cost"], pairs=F.count(F.lit(1)))
+            known = mine.groupBy("set_id").agg(F.count(F.lit(1)).alias("d"), F.first("cost").alias("cost")).withColumn("now", ratio_bucket(F.col("d"), F.col("cost"), eps))
             active = known.filter(F.col("now") == best).select("set_id")
-            step = cut(manis_step(mine.join(active, "set_id", "left_semi"), best, eps))
-            joined = step.filter("joins")
-            ledger.add(best, size, 0, mine.count(), size)
-            chosen.append(joined.select("set_id", F.lit(ledger.rounds).cast("long").alias("round"), "won").distinct())
-            marks = joined.select("elem_id") if mark == "won" else mine.join(joined.select("set_id").distinct(), "set_id", "left_semi").select("elem_id").distinct()
-            covered = cut(covered.unionByName(marks).repartition(parts, "elem_id"))
-            took = joined.select("set_id", F.lit(True).alias("took")).distinct()
-            after = sets.join(known.select("set_id", "now", F.lit(True).alias("here")), "set_id", "left").join(took, "set_id", "left")
-            sets = cut(after.select("set_id", "cost", F.when(F.col("took"), None).when(F.col("here"), F.col("now")).otherwise(F.col("bucket")).alias("bucket"), (F.col("seen") | F.col("here").isNotNull()).alias("seen")))
-            gone = total - edges.join(covered, "elem_id", "left_anti").count() if ledger.rounds % 16 == 0 else gone
-            if gone > total / 2:
-                # Most pairs are dead: a new version of the edges without them.
-                edges = cut(edges.join(covered, "elem_id", "left_anti").repartition(parts, "set_id"))
-                total, gone = edges.count(), 0
-        out = chosen[0] if chosen else spark.createDataFrame([], COVER)
-        for part in chosen[1:]:
-            out = out.unionByName(part)
-    return Run(out, ledger)
-
-
-def _cover_in_one_task(edges: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> Run:
+            owners, wins = manis_step(mine.join(active.hint("shuffle_hash") if size is None else small(active, size), "set_id", "left_semi"), best, eps)
+            step = known.select(F.col("set_id").alias("id"), "now").join(wins.withColumnRenamed("set_id", "id"), "id", "left")
+            looked_at = front.select("id").join(step.hint("shuffle_hash"), "id", "left").withColumn("joins", F.coalesce("joins", F.lit(False)))
+            looked_at = looked_at.select("id", "now", "joins", F.col("won").alias("wins"))
+            sets = {
+                "seen": F.lit(True),
+                "round": F.when(F.col("joins"), F.lit(b.ledger.rounds + 1).cast("long")),
+                "won": F.when(F.col("joins"), F.col("wins")),
+            }
+            b.revise(looked_at, F.when(~F.col("joins"), F.col("now")), sets, edges_read=read)
+            b.ledger.amend(edges=held["pairs"])
+            joined = b.hot.filter(F.col("round") == b.ledger.rounds).select(F.col("id").alias("set_id"))
+            gone = owners.join(joined.hint("shuffle_hash"), "set_id", "left_semi") if mark == "won" else mine.join(joined.hint("shuffle_hash"), "set_id", "left_semi")
+            fresh, left = cut_measured(free.join(gone.select("elem_id").hint("shuffle_hash"), "elem_id", "left_anti"), ["elem_id"], n=F.count(F.lit(1)))
+            drop_cut(free)
+            drop_cut(mine)
+            free = fresh
+            if tail == "auto" and left["n"] and (rest := store.everything().join(free, "elem_id", "left_semi")).count() <= tail_edges:
+                ending = _cover_in_one_task(rest, prices, eps, mark, rebucket, b.ledger)
+                return Run(_chosen(b).unionByName(ending), b.ledger)
+        return Run(_chosen(b), b.ledger)
+
+
+def _chosen(b: Buckets) -> DataFrame:
+    return b.rows().filter("round IS NOT NULL").select(F.col("id").alias("set_id"), "round", "won")
+
+
+def _cover_in_one_task(edges: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> DataFrame:
     rows = edges.join(prices, "set_id") if prices is not None else edges.withColumn("cost", F.lit(1.0))
+    before = ledger.rounds
 
     def kernel(pairs: pd.DataFrame) -> pd.DataFrame:
         chosen, steps = cover_rounds(pairs, eps, mark, rebucket)
@@ -108,10 +117,10 @@ def _cover_in_one_task(edges: DataFrame, prices: DataFrame | None, eps: float, m
         b = pd.DataFrame(steps, columns=["x", "y", "z", "e"]).assign(kind=1)
         return pd.concat([a, b])[["kind", "x", "y", "z", "e"]].astype("int64")
 
-    done = stored(in_one_task(rows, kernel, "kind long, x long, y long, z long, e long"), "cover")
+    done = stored(in_one_task(rows.select("set_id", "elem_id", "cost"), kernel, "kind long, x long, y long, z long, e long"), "cover")
     for r in done.filter("kind = 1").orderBy("x").collect():  # a row a round
-        ledger.add(r.y, r.z, 0, r.e, r.z)
-    return Run(done.filter("kind = 0").select(F.col("x").alias("set_id"), F.col("y").alias("round"), F.col("z").alias("won")), ledger)
+        ledger.add(r.y, r.z, 0, r.e, r.z, r.e)
+    return done.filter("kind = 0").select(F.col("x").alias("set_id"), (F.col("y") + before).alias("round"), F.col("z").alias("won"))
 
 
 def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) -> tuple[list[tuple], list[tuple]]:
@@ -151,7 +160,7 @@ def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) ->
     return chosen, steps
 
 
-def set_cover_weighted(system: SetSystem, costs: DataFrame, eps: float = 0.01) -> Run:
+def set_cover_weighted(system: SetSystem, costs: DataFrame, eps: float = 0.01, tail: str = "never") -> Run:
     """Least cost. The dearest of the elements' cheapest sets bounds the cost of a best cover within a factor of the number of
     pairs; sets dearer than that many times the bound are left out, and those cheaper than eps times it over that number are taken at once."""
     priced = system.edges.join(costs.select("set_id", F.col("cost").cast("double").alias("cost")), "set_id")
@@ -163,7 +172,7 @@ def set_cover_weighted(system: SetSystem, costs: DataFrame, eps: float = 0.01) -
     cheap = priced.filter(F.col("cost") < eps * bound / pairs)
     taken = cheap.groupBy("set_id").agg(F.count(F.lit(1)).alias("won")).select("set_id", F.lit(0).cast("long").alias("round"), "won")
     rest = priced.filter(F.col("cost") <= pairs * bound).join(cheap.select("elem_id").distinct(), "elem_id", "left_anti")
-    run = set_cover(SetSystem(stored(rest.select("set_id", "elem_id"), "weighted")), eps, costs)
+    run = set_cover(SetSystem(stored(rest.select("set_id", "elem_id"), "weighted")), eps, costs, tail=tail)
     return Run(taken.unionByName(run.df), run.ledger)
 
 
@@ -198,13 +207,32 @@ def cover_cost(cover: DataFrame, costs: DataFrame | None = None) -> DataFrame:
 
 
 def lower_bound(system: SetSystem) -> int:
-    """No cover has fewer sets: elements over the largest set, or elements of which no set holds two."""
+    """No cover has fewer sets: elements over the largest set, or elements of which no set holds two.
+
+    The second are picked greedily: an element is taken if it is the least of all elements of each of its sets.
+    """
     largest = system.edges.groupBy("set_id").count().agg(F.max("count")).first()[0] or 1
     universe = system.edges.select("elem_id").distinct().count()
-    return math.ceil(universe / largest)
+    heads = system.edges.withColumn("head", F.min("elem_id").over(Window.partitionBy("set_id")))
+    apart = heads.groupBy("elem_id").agg(F.bool_and(F.col("head") == F.col("elem_id")).alias("first")).filter("first").count()
+    return max(math.ceil(universe / largest), apart)
+
+
+def greedy_dual_bound(system: SetSystem, costs: DataFrame) -> float:
+    """No cover costs less: the prices at which greedy covers the elements, over the harmonic number of the largest set, are a feasible dual."""
+    largest = system.edges.groupBy("set_id").count().agg(F.max("count")).first()[0] or 1
+    paid = cover_cost(greedy(system, costs), costs).first().cost or 0.0
+    return paid / sum(1 / k for k in range(1, largest + 1))
 
 
 def approximation(system: SetSystem, cover: DataFrame, base: DataFrame) -> DataFrame:
     """Sets chosen over those of ``base``, and over a lower bound."""
     mine, other, bound = cover.count(), base.count(), lower_bound(system)
     return system.spark.createDataFrame([(mine, other, bound, mine / max(other, 1), mine / max(bound, 1))], "sets long, base_sets long, bound long, to_base double, to_bound double")
+
+
+def weighted_approximation(system: SetSystem, cover: DataFrame, costs: DataFrame) -> DataFrame:
+    """The cost of a cover over that of the greedy one, and over a lower bound."""
+    mine = cover_cost(cover, costs).first().cost or 0.0
+    other, bound = cover_cost(greedy(system, costs), costs).first().cost or 0.0, greedy_dual_bound(system, costs)
+    return system.spark.createDataFrame([(float(mine), float(other), float(bound), mine / max(other, 1e-12), mine / max(bound, 1e-12))], "cost double, base_cost double, bound double, to_base double, to_bound double")

@@ -6,8 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tierflow.graph import Graph, GraphError
-from tierflow.operators.edges import small
-from tierflow.plans.storage import cut, partitions, steady_partitioning
+from tierflow.operators.buckets import make_buckets
+from tierflow.operators.store import EdgeStore
 
 
 def require_vertex(graph: Graph, source: int) -> None:
@@ -16,27 +16,19 @@ def require_vertex(graph: Graph, source: int) -> None:
 
 
 def bfs(graph: Graph, source: int) -> DataFrame:
-    """``id, level, parent``: null level where there is no path; the parent is the least of the level before."""
+    """``id, level, parent``: null level where there is no path; the parent is the least of the level before. Levels are buckets."""
     require_vertex(graph, source)
-    spark = graph.spark
-    with steady_partitioning(spark):
-        parts = partitions(spark)
-        edges = cut(graph.edges.select("src", "dst").repartition(parts, "src"))
+    with graph.steady(), EdgeStore(graph.edges.select("src", "dst")) as store:
         at_source = F.when(F.col("id") == source, F.lit(0)).cast("long")
-        state = cut(graph.vertices.select("id", at_source.alias("level"), F.lit(None).cast("long").alias("parent")).repartition(parts, "id"))
-        level, size = 0, 1
-        while size:
-            front = state.filter(F.col("level") == level).select(F.col("id").alias("src"))
-            touches = edges.join(small(front, size), "src", "left_semi").groupBy(F.col("dst").alias("id")).agg(F.min("src").alias("by"))
-            new = F.col("level").isNull() & F.col("by").isNotNull()
-            level += 1
-            state = cut(
-                state.join(touches.hint("shuffle_hash"), "id", "left").select(
-                    "id", F.when(new, F.lit(level).cast("long")).otherwise(F.col("level")).alias("level"), F.when(new, F.col("by")).otherwise(F.col("parent")).alias("parent")
-                )
-            )
-            size = state.filter(F.col("level") == level).count()
-    return state
+        b = make_buckets(graph.vertices.select("id", at_source.alias("level"), F.lit(None).cast("long").alias("parent")), F.col("level"), impl="exact")
+        while True:
+            level, front = b.next_bucket()
+            if level is None:
+                return b.rows().select("id", "level", "parent")
+            edges, read = store.out_of(front.df, b.size)
+            touches = edges.groupBy(F.col("dst").alias("id")).agg(F.min("src").alias("by"))
+            new, below = F.col("level").isNull(), F.lit(level + 1).cast("long")
+            b.revise(touches, F.when(new, below), {"level": F.when(new, below).otherwise(F.col("level")), "parent": F.when(new, F.col("by")).otherwise(F.col("parent"))}, edges_read=read)
 
 
 def reach_sql(graph: Graph, source: int, hops: int) -> DataFrame:
@@ -52,17 +44,14 @@ def reach_sql(graph: Graph, source: int, hops: int) -> DataFrame:
 
 
 def connected_components(graph: Graph) -> DataFrame:
-    """``id, component``, the least id of each; only vertices whose label changed pass it on."""
-    spark = graph.spark
-    with steady_partitioning(spark):
-        parts = partitions(spark)
-        edges = cut(graph.edges.select("src", "dst").repartition(parts, "src"))
-        state = cut(graph.vertices.select("id", F.col("id").alias("component"), F.lit(True).alias("changed")).repartition(parts, "id"))
-        changed = state.count()
-        while changed:
-            front = state.filter("changed").select(F.col("id").alias("src"), "component")
-            touches = edges.join(small(front, changed), "src").groupBy(F.col("dst").alias("id")).agg(F.min("component").alias("lower"))
-            lower = F.coalesce(F.col("lower") < F.col("component"), F.lit(False))
-            state = cut(state.join(touches.hint("shuffle_hash"), "id", "left").select("id", F.when(lower, F.col("lower")).otherwise(F.col("component")).alias("component"), lower.alias("changed")))
-            changed = state.filter("changed").count()
-    return state.select("id", "component")
+    """``id, component``, the least id of each; vertices whose label changed are one bucket and pass it on."""
+    with graph.steady(), EdgeStore(graph.edges.select("src", "dst")) as store:
+        b = make_buckets(graph.vertices.select("id", F.col("id").alias("component")), F.lit(0), impl="exact")
+        while True:
+            cur, front = b.next_bucket()
+            if cur is None:
+                return b.rows().select("id", "component")
+            edges, read = store.out_of(front.df, b.size, keep=("component",))
+            touches = edges.groupBy(F.col("dst").alias("id")).agg(F.min("component").alias("lower"))
+            lower = F.col("lower") < F.col("component")
+            b.revise(touches, F.when(lower, F.lit(0).cast("long")), {"component": F.least("lower", "component")}, edges_read=read)

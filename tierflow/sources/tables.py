@@ -15,8 +15,9 @@ def load(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFram
 
 
 def _both_ways(pairs: DataFrame) -> Graph:
-    """An undirected graph of distinct pairs ``src, dst``."""
-    return Graph.of(pairs.unionByName(pairs.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).filter("src <> dst").distinct())
+    """An undirected graph of pairs ``src, dst``, made once: methods count, bucket and traverse it several times."""
+    both = pairs.unionByName(pairs.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).filter("src <> dst").distinct()
+    return Graph.of(stored(both, "graph"))
 
 
 def supply(spark: SparkSession, sf_dir: str) -> Graph:
@@ -52,7 +53,7 @@ def handoff(spark: SparkSession, sf_dir: str) -> Graph:
     heads = heads.select((F.lag("part").over(Window.orderBy("part"))).alias("part"), "head")
     nexts = rows.withColumn("next", F.lead("user_id").over(order)).join(F.broadcast(heads), "part", "left")
     pairs = nexts.select(F.col("user_id").alias("src"), F.coalesce("next", "head").alias("dst"))
-    return Graph.of(pairs.filter("dst IS NOT NULL AND src <> dst").distinct(), directed=True)
+    return Graph.of(stored(pairs.filter("dst IS NOT NULL AND src <> dst").distinct(), "graph"), directed=True)
 
 
 def orderpart(spark: SparkSession, sf_dir: str) -> Graph:
@@ -76,7 +77,7 @@ def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _named(pairs: DataFrame) -> Graph:
     """Strings as dense numbers in their order."""
     graph, _ = _both_ways(pairs).relabel()
-    return graph
+    return Graph.of(stored(graph.edges, "graph"))
 
 
 def page_link(spark: SparkSession, sf_dir: str) -> Graph:
@@ -95,11 +96,11 @@ def geo(spark: SparkSession, sf_dir: str) -> Graph:
 
 
 def supplier_part(spark: SparkSession, sf_dir: str) -> SetSystem:
-    return SetSystem(load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("set_id"), F.col("l_partkey").alias("elem_id")).distinct())
+    return SetSystem(stored(load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("set_id"), F.col("l_partkey").alias("elem_id")).distinct(), "sets"))
 
 
 def customer_part(spark: SparkSession, sf_dir: str) -> SetSystem:
-    return SetSystem(_ordered_parts(spark, sf_dir).select(F.col("o_custkey").alias("set_id"), F.col("l_partkey").alias("elem_id")))
+    return SetSystem(stored(_ordered_parts(spark, sf_dir).select(F.col("o_custkey").alias("set_id"), F.col("l_partkey").alias("elem_id")), "sets"))
 
 
 def doc_words(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -181,6 +181,7 @@ for _name, _how in {
     "bkt_seq_trace": {"impl": "sequential"},
     "bkt_exact_trace": {"impl": "exact"},
     "bkt_lazy_equals_eager": {"impl": "logged"},
+    "bkt_semisorted_trace": {"impl": "semisorted"},
     "bkt_window_trace": {"impl": "windowed", "open_buckets": 2},
     "bkt_window_one": {"impl": "windowed", "open_buckets": 1},
     "bkt_internal_map": {"impl": "mapped"},
@@ -200,16 +201,24 @@ def _(s, d):
 
 @query("ablation_peel")
 def _(s, d):
-    """Vertices that the scan-all peel looks at against those that bulk peeling takes out, and rounds of the fixpoint."""
+    """What bulk peeling, the scan-all peel and the fixpoint read, by the same count in each: rows of state and of edges that their plans scan."""
     g = handoff_sym(s, d)
-    fast, scan, fix = K.coreness(g), K.coreness_scan_all(g), K.coreness_hindex(g)
-    rows = [("bulk", fast.ledger.rounds, fast.ledger.total("extracted")), ("scan_all", scan.ledger.rounds, scan.ledger.total("vertices_scanned")), ("fixpoint", fix.ledger.rounds, g.n() * fix.ledger.rounds)]
-    return s.createDataFrame(rows, "method string, rounds long, vertices long")
+    runs = {"bulk": K.coreness(g), "scan_all": K.coreness_scan_all(g), "fixpoint": K.coreness_hindex(g)}
+    rows = [(name, run.ledger.rounds, *(run.ledger.total(c) for c in ("edges", "vertices_scanned", "edges_scanned", "written"))) for name, run in runs.items()]
+    return s.createDataFrame(rows, "method string, rounds long, edges long, vertices_scanned long, edges_scanned long, written long")
+
+
+@query("ablation_internal_map")
+def _(s, d):
+    """Time and rows of state read, with the previous bucket given by the caller and with a table of the structure's own."""
+    n = T.load(s, d, "supplier").count()
+    rows = [(impl, (run := B.microbenchmark(s, n, 8, impl=impl)).ledger.total("ms"), run.ledger.total("vertices_scanned")) for impl in ("exact", "mapped")]
+    return s.createDataFrame(rows, "impl string, ms long, vertices_scanned long")
 
 
 def _degree_buckets(s, d):
     state = T.supply(s, d).out_degrees()
-    return B.make_buckets(state, F.col("d"), impl="exact")
+    return B.make_buckets(state.select("id", "d"), F.col("d"), impl="exact")
 
 
 @query("bkt_first_bucket", f"WITH {Q.edges('supply')}, {DEG} SELECT id, d AS bucket FROM deg WHERE d = (SELECT min(d) FROM deg)")
@@ -224,7 +233,7 @@ query("bkt_random_access", f"WITH {Q.edges('supply')}, {DEG} SELECT id FROM deg
 @query("bkt_edge_ids", f"WITH {Q.weighted('handoff', 'log')}, n AS (SELECT w, row_number() OVER (ORDER BY src, dst) - 1 AS id FROM wedges) SELECT id FROM n WHERE w = (SELECT min(w) FROM n)")
 def _(s, d):
     edges = P.exclusive_scan(handoff_sym(s, d).with_log_weights().edges.withColumn("one", F.lit(1).cast("long")), "one", ["src", "dst"], out="id")
-    return B.make_buckets(edges, F.col("w"), open_buckets=2).next_bucket()[1].ids()
+    return B.make_buckets(edges.select("id", "w"), F.col("w"), open_buckets=2).next_bucket()[1].ids()
 
 
 def _moves(s, d):
@@ -240,21 +249,27 @@ for _name, _place in (("place_semisort", B.place_semisort), ("place_histogram",
 ALL = "SELECT id, core FROM cores"
 for _name in ("supply", "purchase", "copart", "userkey", "page_link"):
     query(f"coreness_{_name}", Q.core_query(_name, ALL))(lambda s, d, g=getattr(T, _name): K.coreness(g(s, d)).df)
-query("coreness_handoff", Q.core_query("handoff", ALL))(lambda s, d: K.coreness(handoff_sym(s, d), tail="never").df)
+query("coreness_handoff", Q.core_query("handoff", ALL))(lambda s, d: K.coreness(handoff_sym(s, d)).df)
+query("coreness_exact", Q.core_query("handoff", ALL))(lambda s, d: K.coreness(handoff_sym(s, d), "exact").df)
+query("coreness_logged", Q.core_query("handoff", ALL))(lambda s, d: K.coreness(handoff_sym(s, d), "logged").df)
+query("coreness_narrow_window", Q.core_query("handoff", ALL))(lambda s, d: K.coreness(handoff_sym(s, d), open_buckets=4).df)
+query("coreness_tail", Q.core_query("purchase", ALL))(lambda s, d: K.coreness(T.purchase(s, d), tail="auto").df)
 query("coreness_scan_all", Q.core_query("handoff", ALL))(lambda s, d: K.coreness_scan_all(handoff_sym(s, d)).df)
 query("coreness_seq", Q.core_query("purchase", ALL))(lambda s, d: K.coreness_sequential(T.purchase(s, d)))
 query("coreness_hindex", Q.core_query("purchase", ALL))(lambda s, d: K.coreness_hindex(T.purchase(s, d)).df)
 query("peel_rounds", Q.core_query("purchase", "SELECT max(r) AS rounds FROM peel"))(lambda s, d: s.createDataFrame([(K.peeling_complexity(K.coreness(T.purchase(s, d))),)], "rounds long"))
-query("core_hist", Q.core_query("supply", "SELECT core, count(*) AS n FROM cores GROUP BY 1"))(lambda s, d: K.core_histogram(K.coreness(T.supply(s, d)).df))
-query("core_summary", Q.core_query("supply", "SELECT max(core) AS k_max, CAST(sum(core) AS BIGINT) AS total, count(*) AS n FROM cores"))(lambda s, d: K.core_summary(K.coreness(T.supply(s, d)).df))
-query("kcore_edges_k", Q.core_query("copart", "SELECT src, dst FROM edges JOIN cores a ON a.id = src JOIN cores b ON b.id = dst WHERE a.core >= 70 AND b.core >= 70"))(lambda s, d: K.kcore_edges(g := T.copart(s, d), K.coreness(g).df, 70))
+query("core_hist", Q.core_query("supply", "SELECT core, count(*) AS n FROM cores GROUP BY 1"))(lambda s, d: K.core_histogram(K.coreness(T.supply(s, d), tail="auto").df))
+query("core_summary", Q.core_query("supply", "SELECT max(core) AS k_max, CAST(sum(core) AS BIGINT) AS total, count(*) AS n FROM cores"))(lambda s, d: K.core_summary(K.coreness(T.supply(s, d), tail="auto").df))
+query("kcore_edges_k", Q.core_query("copart", "SELECT src, dst FROM edges JOIN cores a ON a.id = src JOIN cores b ON b.id = dst WHERE a.core >= 70 AND b.core >= 70"))(lambda s, d: K.kcore_edges(g := T.copart(s, d), K.coreness(g, tail="auto").df, 70))
 query(
     "kcore_components",
-    Q.components_query(
-        Q.edges("page_link").replace("edges AS (", "all_edges AS (") + ", deg1 AS (SELECT src AS id, count(*) AS d FROM all_edges GROUP BY 1 HAVING count(*) >= 1), edges AS (SELECT * FROM all_edges), vertices AS (SELECT id FROM deg1)",
-        "SELECT v AS id, c AS component FROM walk",
-    ),
-)(lambda s, d: K.kcore_components(g := T.page_link(s, d), K.coreness(g).df, 1))
+    f"""WITH RECURSIVE {Q.peel('page_link')}, kept AS (SELECT e.src, e.dst FROM edges e JOIN cores a ON a.id = e.src JOIN cores b ON b.id = e.dst WHERE a.core >= 3 AND b.core >= 3),
+    vertices AS (SELECT id FROM cores WHERE core >= 3), walk(v, c) USING KEY (v) AS (
+      SELECT id, id FROM vertices
+      UNION
+      SELECT e.dst, min(t.c) FROM walk t JOIN kept e ON e.src = t.v JOIN recurring.walk o ON o.v = e.dst WHERE t.c < o.c GROUP BY e.dst
+    ) SELECT v AS id, c AS component FROM walk""",
+)(lambda s, d: K.kcore_components(g := T.page_link(s, d), K.coreness(g).df, 3))
 query("components_page_link", Q.components_query(f"{Q.edges('page_link')}, {Q.VERTICES}", "SELECT v AS id, c AS component FROM walk"))(lambda s, d: V.connected_components(T.page_link(s, d)))
 query("has_kcore", Q.core_query("supply", "SELECT k, max(core) >= k AS found FROM cores, (VALUES (CAST(2 AS BIGINT)), (33), (34)) AS t(k) GROUP BY k"))(
     lambda s, d: (g := T.supply(s, d)).spark.createDataFrame([(k, K.has_kcore(g, k)) for k in (2, 33, 34)], "k long, found boolean")
@@ -264,6 +279,28 @@ query("coreness_ledger", Q.core_query("purchase", "SELECT CAST(r AS BIGINT) AS r
 )
 
 
+query("coreness_moves", Q.core_query("purchase", "SELECT CAST(r AS BIGINT) AS round, CAST(count(*) FILTER (WHERE went) AS BIGINT) AS moved FROM (SELECT n.r, n.core IS NULL AND n.d <> o.d AS went FROM peel n JOIN peel o ON o.id = n.id AND o.r = n.r - 1) GROUP BY 1"))(
+    lambda s, d: K.coreness(T.purchase(s, d), "exact").ledger.df(s).select("round", "moved")
+)
+
+
+@query(
+    "coreness_bound",
+    Q.core_query(
+        "purchase",
+        """SELECT n, buckets, CAST(calls AS BIGINT) AS next_calls, updates, n + buckets + updates AS bound, m, updates <= 2 * m AS holds FROM
+           (SELECT count(*) AS n FROM cores), (SELECT count(*) AS m FROM edges), (SELECT max(core) + 1 AS buckets FROM cores), (SELECT max(r) AS calls FROM peel),
+           (SELECT count(*) AS updates FROM peel n JOIN peel o ON o.id = n.id AND o.r = n.r - 1 WHERE n.core IS NULL AND n.d <> o.d)""",
+    ),
+)
+def _(s, d):
+    """Ids, buckets and updates of a run, whose sum bounds the work of the structure, and that there are no more updates than ends of edges."""
+    g = T.purchase(s, d)
+    found = M.bucket_bound(K.coreness(g, "exact").ledger, g.n())
+    m = g.edges.count()
+    return s.createDataFrame([(*(found[c] for c in ("n", "buckets", "next_calls", "updates", "bound")), m, found["updates"] <= 2 * m)], "n long, buckets long, next_calls long, updates long, bound long, m long, holds boolean")
+
+
 # Shortest paths
 def _sp(name, family, run, oracle_family=None):
     query(name, Q.distance_query("supply" if "supply" in name else "purchase", family))(
@@ -280,6 +317,13 @@ _sp("sssp_bf_frontier", "heavy", lambda g: S.bellman_ford(g, 0).df)
 _sp("sssp_dijkstra", "heavy", lambda g: S.dijkstra_sequential(g, 0))
 _sp("sssp_local_bins_supply", "heavy", lambda g: S.delta_stepping_local_bins(g, 0, 32768).df)
 _sp("sssp_priority_bf_supply", "heavy", lambda g: S.priority_bellman_ford(g, 0, 16384).df)
+# Every baseline on the graph and weights of the method.
+for _family, _names in {"log": ("wbfs", 1), "heavy": ("sssp", 32768)}.items():
+    _prefix, _width = _names
+    _sp(f"{_prefix}_bf_frontier_supply", _family, lambda g: S.bellman_ford(g, 0).df)
+    _sp(f"{_prefix}_dijkstra_supply", _family, lambda g: S.dijkstra_sequential(g, 0))
+_sp("wbfs_local_bins_supply", "log", lambda g: S.delta_stepping_local_bins(g, 0, 1).df)
+_sp("wbfs_priority_bf_supply", "log", lambda g: S.priority_bellman_ford(g, 0, 1).df)
 HEAVY_HANDOFF = Q.distance_query("handoff", "heavy")
 for _name, _run in {
     "sssp_light_heavy": lambda g: S.delta_stepping(g, 0, 1000, light_heavy=True).df,
@@ -288,6 +332,8 @@ for _name, _run in {
     "sssp_local_bins": lambda g: S.delta_stepping_local_bins(g, 0, 4096).df,
     "sssp_priority_bf": lambda g: S.priority_bellman_ford(g, 0, 1000).df,
     "sssp_delta_handoff": lambda g: S.delta_stepping(g, 0, 1000).df,
+    "sssp_delta_logged": lambda g: S.delta_stepping(g, 0, 20000, impl="logged").df,
+    "sssp_delta_narrow_window": lambda g: S.delta_stepping(g, 0, 4000, open_buckets=2).df,
 }.items():
     query(_name, HEAVY_HANDOFF)(lambda s, d, f=_run: f(handoff_sym(s, d).with_heavy_weights()).select("id", "dist"))
 query("wbfs_handoff_directed", Q.distance_query("handoff", "log", directed=True))(lambda s, d: S.weighted_bfs(T.handoff(s, d).with_log_weights(), 0).df.select("id", "dist"))
@@ -296,21 +342,37 @@ query("reach_hops", Q.levels_query("supply", "SELECT v AS id, CAST(level AS INTE
 query("sssp_unreachable", Q.distance_query("page_link", "log", "SELECT count(*) AS n, count(dist) AS reached FROM found"))(
     lambda s, d: S.weighted_bfs(T.page_link(s, d).with_log_weights(), 0).df.agg(F.count(F.lit(1)).alias("n"), F.count("dist").alias("reached"))
 )
-query("sssp_tree_check", "SELECT CAST(0 AS BIGINT) AS without_parent, CAST(0 AS BIGINT) AS improvable")(
-    lambda s, d: S.tree_faults(g := handoff_sym(s, d).with_heavy_weights(), S.delta_stepping(g, 0, 32768).df, 0)
-)
+query(
+    "sssp_tree_check",
+    f"""WITH RECURSIVE {Q.distances('handoff', 'heavy')}, tight AS (SELECT DISTINCT e.dst FROM wedges e JOIN found a ON a.id = e.src JOIN found b ON b.id = e.dst WHERE a.dist + e.w = b.dist)
+    SELECT (SELECT count(*) FROM found WHERE id <> 0 AND dist IS NOT NULL AND id NOT IN (SELECT dst FROM tight)) AS without_parent,
+           (SELECT count(*) FROM wedges e JOIN found a ON a.id = e.src JOIN found b ON b.id = e.dst WHERE a.dist IS NOT NULL AND (b.dist IS NULL OR a.dist + e.w < b.dist)) AS improvable""",
+)(lambda s, d: S.tree_faults(g := handoff_sym(s, d).with_heavy_weights(), S.delta_stepping(g, 0, 32768).df, 0))
 
 
 @query("delta_sweep")
 def _(s, d):
     g = handoff_sym(s, d).with_heavy_weights()
     rows = []
-    for delta in (S.suggest_delta(g), 32768, None):
+    for delta in (S.suggest_delta(g), 1000, 32768, None):
         run = S.delta_stepping(g, 0, delta)
         rows.append((delta, run.ledger.rounds, run.ledger.total("edges"), run.ledger.total("moved")))
     return s.createDataFrame(rows, "delta long, rounds long, edges long, moves long")
 
 
+@query("delta_work")
+def _(s, d):
+    """For each width the edges relaxed and the rounds of a run, and the bound on rounds: annuli times the most rounds in one."""
+    g = handoff_sym(s, d).with_heavy_weights()
+    rows = []
+    for delta in (4096, 32768):
+        run = S.delta_stepping(g, 0, delta, impl="exact")
+        farthest = S.eccentricity(run.df).first().eccentricity
+        within = M.most_in_one_bucket(run.ledger)
+        rows.append((delta, run.ledger.total("edges"), run.ledger.rounds, M.annulus_bound(farthest, delta, within), run.ledger.rounds <= M.annulus_bound(farthest, delta, within)))
+    return s.createDataFrame(rows, "delta long, edges long, rounds long, bound long, holds boolean")
+
+
 @query("wbfs_relaxations", f"WITH {Q.edges('handoff')} SELECT count(*) AS edges FROM edges")
 def _(s, d):
     return s.createDataFrame([(S.weighted_bfs(handoff_sym(s, d).with_log_weights(), 0).ledger.total("edges"),)], "edges long")
@@ -320,13 +382,15 @@ def _(s, d):
 CHOSEN = ("set_id", "won")
 query("cover_supplier_part", Q.cover_query("supplier_part", 0.01))(lambda s, d: C.set_cover(T.supplier_part(s, d), 0.01).df.select(*CHOSEN))
 query("cover_customer_part", Q.cover_query("customer_part", 0.1))(lambda s, d: C.set_cover(T.customer_part(s, d), 0.1).df.select(*CHOSEN))
-query("cover_supply_self", Q.cover_query("supply", 0.1))(lambda s, d: C.set_cover(SetSystem.from_graph(T.supply(s, d)), 0.1).df.select(*CHOSEN))
-query("cover_handoff_self", Q.cover_query("handoff", 1.0))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 1.0, tail="never").df.select(*CHOSEN))
-query("cover_carry_equals", Q.cover_query("customer_part", 0.1))(lambda s, d: C.set_cover(T.customer_part(s, d), 0.1, rebucket=False).df.select(*CHOSEN))
+query("cover_supply_self", Q.cover_query("supply", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(T.supply(s, d)), 0.01, tail="auto").df.select(*CHOSEN))
+query("cover_handoff_self", Q.cover_query("handoff", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 0.01).df.select(*CHOSEN))
+query("cover_carry_equals", Q.cover_query("handoff", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 0.01, rebucket=False).df.select(*CHOSEN))
+query("cover_tail", Q.cover_query("customer_part", 0.01))(lambda s, d: C.set_cover(T.customer_part(s, d), 0.01, tail="auto").df.select(*CHOSEN))
 query("cover_greedy_size")(lambda s, d: C.cover_cost(C.greedy(T.customer_part(s, d))))
-query("cover_uncovered_zero", "SELECT CAST(0 AS BIGINT) AS uncovered")(lambda s, d: C.uncovered(y := T.customer_part(s, d), C.set_cover(y, 0.5, mark="adjacent").df).agg(F.count(F.lit(1)).alias("uncovered")))
-query("cover_cost", Q.cover_query("supplier_part", 0.1, "SELECT count(DISTINCT a) AS sets, CAST(count(DISTINCT a) AS DOUBLE) AS cost FROM cover WHERE kind = 1"))(lambda s, d: C.cover_cost(C.set_cover(T.supplier_part(s, d), 0.1).df))
-query("cover_redundant")(lambda s, d: C.redundant(y := T.customer_part(s, d), C.set_cover(y, 0.1).df))
+HELD = f"""WITH RECURSIVE {Q.system('customer_part')} SELECT count(DISTINCT elem_id) AS elements, count(DISTINCT elem_id) FILTER (WHERE set_id IS NULL) AS uncovered FROM holds"""
+query("cover_uncovered_zero", HELD)(lambda s, d: _left(y := T.customer_part(s, d), C.set_cover(y, 0.5, mark="adjacent", tail="auto").df))
+query("cover_cost", Q.cover_query("supplier_part", 0.1, "SELECT count(DISTINCT a) AS sets, CAST(count(DISTINCT a) AS DOUBLE) AS cost FROM cover WHERE kind = 1"))(lambda s, d: C.cover_cost(C.set_cover(T.supplier_part(s, d), 0.1, tail="auto").df))
+query("cover_redundant")(lambda s, d: C.redundant(y := T.customer_part(s, d), C.set_cover(y, 0.1, tail="auto").df))
 query(
     "manis_first_round",
     f"""WITH {Q.system('customer_part')}, n AS (SELECT set_id, count(*) AS d FROM holds GROUP BY 1), b AS (SELECT *, CAST(floor(ln(d) / ln(CAST(1.1 AS DOUBLE)) + 1e-9) AS BIGINT) AS bucket FROM n),
@@ -340,18 +404,31 @@ def _first_step(system: SetSystem, eps: float) -> DataFrame:
     sizes = system.edges.groupBy("set_id").agg(F.count(F.lit(1)).alias("d")).withColumn("bucket", C.ratio_bucket(F.col("d"), one, eps))
     best = sizes.agg(F.max("bucket")).first()[0]
     offers = system.edges.join(sizes.filter(F.col("bucket") == best), "set_id", "left_semi").withColumn("cost", one)
-    return C.manis_step(offers, best, eps).groupBy("set_id").agg(F.count(F.lit(1)).alias("won"))
+    return C.manis_step(offers, best, eps)[1].select("set_id", "won")
+
+
+def _left(system: SetSystem, cover: DataFrame) -> DataFrame:
+    """How many elements there are, and how many of them are in no chosen set."""
+    return system.edges.agg(F.countDistinct("elem_id").alias("elements")).crossJoin(C.uncovered(system, cover).agg(F.count(F.lit(1)).alias("uncovered")))  # one row each
+
 
+def _balances(s, d) -> DataFrame:
+    """A price for every supplier: its balance above the least one, and 1."""
+    u = T.load(s, d, "supplier", "s_suppkey", "s_acctbal")
+    return u.crossJoin(F.broadcast(u.agg(F.min("s_acctbal").alias("least")))).select(F.col("s_suppkey").alias("set_id"), (F.col("s_acctbal") - F.col("least") + 1).alias("cost"))
 
-def _valid(system: SetSystem, costs: DataFrame) -> DataFrame:
-    run = C.set_cover_weighted(system, costs)
-    return C.uncovered(system, run.df).agg(F.count(F.lit(1)).alias("uncovered"))
 
+def _lengths(s, d) -> DataFrame:
+    return T.load(s, d, "documents").select(F.col("doc_id").alias("set_id"), F.col("n_chars").alias("cost"))
 
-query("cover_weighted_supplier", "SELECT CAST(0 AS BIGINT) AS uncovered")(
-    lambda s, d: _valid(T.supplier_part(s, d), (u := T.load(s, d, "supplier")).crossJoin(u.agg(F.min("s_acctbal").alias("least"))).select(F.col("s_suppkey").alias("set_id"), (F.col("s_acctbal") - F.col("least") + 1).alias("cost")))
+
+query("cover_weighted_supplier", Q.cover_query("supplier_part", 0.1, prices="SELECT s_suppkey AS set_id, s_acctbal - (SELECT min(s_acctbal) FROM supplier) + 1 AS cost FROM supplier"))(
+    lambda s, d: C.set_cover_weighted(T.supplier_part(s, d), _balances(s, d), 0.1, tail="auto").df.select(*CHOSEN)
+)
+query("cover_weighted_docs", r"WITH t AS (SELECT unnest(regexp_extract_all(text, '[^\x20\x09-\x0D]+')) AS token FROM documents) SELECT count(DISTINCT token) AS elements, CAST(count(*) FILTER (WHERE token IS NULL) AS BIGINT) AS uncovered FROM t")(
+    lambda s, d: _left(y := T.doc_token(s, d), C.set_cover_weighted(y, _lengths(s, d), 0.1, tail="auto").df)
 )
-query("cover_weighted_docs", "SELECT CAST(0 AS BIGINT) AS uncovered")(lambda s, d: _valid(T.doc_token(s, d), T.load(s, d, "documents").select(F.col("doc_id").alias("set_id"), F.col("n_chars").alias("cost"))))
+query("cover_weighted_ratio")(lambda s, d: C.weighted_approximation(y := T.supplier_part(s, d), C.set_cover_weighted(y, c := _balances(s, d), 0.01, tail="auto").df, c))
 
 
 @query("cover_eps_sweep")
@@ -360,32 +437,36 @@ def _(s, d):
     base = C.greedy(y)
     rows = []
     for eps in (0.01, 0.1, 0.5, 1.0):
-        run = C.set_cover(y, eps)
+        run = C.set_cover(y, eps, tail="auto")
         size = run.df.count()
         rows.append((eps, size, run.ledger.rounds, run.ledger.total("edges"), size / base.count()))
     return s.createDataFrame(rows, "eps double, sets long, rounds long, pairs long, to_greedy double")
 
 
-query("cover_ratio")(lambda s, d: C.approximation(y := T.customer_part(s, d), C.set_cover(y, 0.01).df, C.greedy(y)))
+query("cover_ratio")(lambda s, d: C.approximation(y := T.customer_part(s, d), C.set_cover(y, 0.01, tail="auto").df, C.greedy(y)))
 
 
 # Measures
 @query("measure_coreness")
 def _(s, d):
     g = T.purchase(s, d)
-    fast, scan = K.coreness(g), g.out_degrees().count()
-    found = M.work_and_depth(fast.ledger) | M.bucket_bound(fast.ledger, scan)
-    return M.as_table(s, found | {"ids_per_round": M.ids_per_round(fast.ledger)})
+    fast = K.coreness(g)
+    found = M.work_and_depth(fast.ledger) | M.bucket_bound(fast.ledger, g.n())
+    return M.as_table(s, found | {"ids_per_round": M.ids_per_round(fast.ledger), "state_read": fast.ledger.total("vertices_scanned"), "edges_read": fast.ledger.total("edges_scanned")})
+
+
+query("measure_cover_size", f"WITH {Q.system('customer_part')} SELECT count(*) AS pairs, count(DISTINCT set_id) AS sets, count(DISTINCT elem_id) AS elements FROM holds")(
+    lambda s, d: T.customer_part(s, d).edges.agg(F.count(F.lit(1)).alias("pairs"), F.countDistinct("set_id").alias("sets"), F.countDistinct("elem_id").alias("elements"))
+)
 
 
 @query("measure_throughput")
 def _(s, d):
-    n = T.load(s, d, "supplier").count()
+    """Ids a round, ids a second and the half-performance length over a sweep of ids and buckets."""
+    few, many = T.load(s, d, "supplier").count(), T.load(s, d, "customer").count()
     points = []
-    for b in (2, 8):
+    for n, b in ((few, 2), (few, 16), (many, 2), (many, 16)):
         run = B.microbenchmark(s, n, b, impl="exact")
-        points.append((M.ids_per_round(run.ledger), M.throughput(run.ledger)))
-    rows = [(float(x), float(y), float(M.half_performance(points))) for x, y in points]
-    return s.createDataFrame(rows, "ids_per_round double, throughput double, half_length double")
-
-
+        points.append((n, b, M.ids_per_round(run.ledger), M.throughput(run.ledger)))
+    half = float(M.half_performance([p[2:] for p in points]))
+    return s.createDataFrame([(n, b, float(x), float(y), half) for n, b, x, y in points], "n long, buckets long, ids_per_round double, throughput double, half_length double")

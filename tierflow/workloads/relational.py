@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -11,7 +13,7 @@ from tierflow.functions import udfs
 from tierflow.functions.weights import pair_hash, pair_hash_sql
 from tierflow.operators import coreness as K
 from tierflow.operators import sssp as S
-from tierflow.operators.jaccard import jaccard_pairs
+from tierflow.operators.jaccard import jaccard_classes
 from tierflow.sources import tables as T
 from tierflow.streaming import windows as W
 from tierflow.workloads import sql as Q
@@ -31,7 +33,7 @@ count = lambda: F.count(F.lit(1))
 SUPPLY = Q.edges("supply")
 DEG = "deg AS (SELECT src AS id, count(*) AS d FROM edges GROUP BY 1)"
 degrees = lambda s, d: T.supply(s, d).out_degrees()
-cores = lambda s, d: K.coreness(T.supply(s, d)).df
+cores = lambda s, d: K.coreness(T.supply(s, d), tail="auto").df
 
 # Projections, filters
 add("edge_project", lambda s, d: T.supply(s, d).with_heavy_weights().edges.select("src", (F.col("dst") * 2).alias("dst2"), "w"), f"WITH {Q.weighted('supply', 'heavy')} SELECT src, dst * 2 AS dst2, w FROM wedges")
@@ -61,7 +63,7 @@ add(
     lambda s, d: T.load(s, d, "customer", "c_custkey").join(T.load(s, d, "orders", "o_custkey").groupBy("o_custkey").agg(count().alias("n")), F.col("c_custkey") == F.col("o_custkey"), "left").select("c_custkey", F.coalesce("n", F.lit(0)).alias("n")),
     "SELECT c_custkey, count(o_custkey) AS n FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY 1",
 )
-BANDS = [(0, 0, 30), (1, 30, 50), (2, 50, 200), (3, 200, 1_000_000)]
+BANDS = [(0, 0, 30), (1, 30, 50), (2, 50, 200), (3, 200, 2**63 - 1)]
 add(
     "join_range_bucket",
     lambda s, d: degrees(s, d).join(F.broadcast(s.createDataFrame(BANDS, "band int, low long, high long")), (F.col("d") >= F.col("low")) & (F.col("d") < F.col("high"))).groupBy("band").agg(count().alias("n")),
@@ -111,7 +113,7 @@ add(
 )
 add(
     "agg_cube_core_segment",
-    lambda s, d: K.coreness(T.purchase(s, d)).df.join(T.load(s, d, "customer").crossJoin(F.broadcast(T.load(s, d, "part").agg(count().alias("np")))).select((F.col("c_custkey") + F.col("np")).alias("id"), "c_mktsegment"), "id").cube("core", "c_mktsegment").agg(count().alias("n")),
+    lambda s, d: K.coreness(T.purchase(s, d), tail="auto").df.join(T.load(s, d, "customer").crossJoin(F.broadcast(T.load(s, d, "part").agg(count().alias("np")))).select((F.col("c_custkey") + F.col("np")).alias("id"), "c_mktsegment"), "id").cube("core", "c_mktsegment").agg(count().alias("n")),
     f"WITH RECURSIVE {Q.peel('purchase')} SELECT core, c_mktsegment, count(*) AS n FROM cores JOIN customer ON id = c_custkey + {Q.PARTS} GROUP BY CUBE (core, c_mktsegment)",
 )
 add(
@@ -187,32 +189,63 @@ for _name, _text in {
     add(_name, _sql(_text.format(**{n: f"tf_{n}" for n in _names})), _text.format(**_names))
 
 # Vectors and texts
+#: Vectors of one block of queries.
+QUERY_BLOCK = 4096
+
 
 def _knn(s, d):
-    """All pairs with a small cosine distance, whatever their labels; the SQL lists pairs of one label only."""
-    v = T.load(s, d, "embeddings").withColumn("e", F.transform("embedding", lambda x: x.cast("double")))
-    v = v.withColumn("norm", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
-    b = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("f"), F.col("norm").alias("norm_b"))
-    dot = F.aggregate(F.zip_with("e", "f", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x)
-    pairs = v.join(b, F.col("vec_id") < F.col("dst"))
-    return pairs.select(F.col("vec_id").alias("src"), "dst", F.round(1 - dot / (F.col("norm") * F.col("norm_b")), 4).alias("w")).filter("w <= 0.9")
+    """For every vector whose id is divisible by 100, all others within a cosine distance of 0.9; exact.
+
+    Queries go in blocks of a bounded size to where the vectors lie, one pass a block; no vector is moved.
+    """
+    vectors = T.load(s, d, "embeddings", "vec_id", "embedding").filter("embedding IS NOT NULL").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
+    out = s.createDataFrame([], "src long, dst long, w double")
+
+    def search(batches, block):
+        ids, q = block.value
+        for b in batches:
+            if not b.num_rows:
+                continue
+            mine = b.column(0).to_numpy()
+            v = np.stack(b.column(1).to_numpy(zero_copy_only=False))
+            v /= np.linalg.norm(v, axis=1, keepdims=True)
+            far = np.round(1 - q @ v.T, 4)
+            at, to = np.nonzero((far <= 0.9) & (ids[:, None] != mine[None, :]))
+            yield pa.RecordBatch.from_pydict({"src": ids[at], "dst": mine[to], "w": far[at, to]})
+
+    def blocks():
+        held = []
+        for r in vectors.filter("vec_id % 100 = 0").orderBy("vec_id").toLocalIterator():
+            held.append((r.vec_id, r.e))
+            if len(held) == QUERY_BLOCK:
+                yield held
+                held = []
+        if held:
+            yield held
+
+    for held in blocks():
+        q = np.array([e for _, e in held], float)
+        shared = s.sparkContext.broadcast((np.array([i for i, _ in held], np.int64), q / np.linalg.norm(q, axis=1, keepdims=True)))
+        out = out.unionByName(vectors.mapInArrow(lambda batches, block=shared: search(batches, block), "src long, dst long, w double"))
+    return out
 
 
 _DOT = "list_sum(list_transform(range(1, 65), lambda i: CAST({}[i] AS DOUBLE) * CAST({}[i] AS DOUBLE)))"
-add("knn_edges", _knn, f"SELECT src, dst, w FROM (SELECT a.vec_id AS src, b.vec_id AS dst, round(1 - {_DOT.format('a.embedding', 'b.embedding')} / (sqrt({_DOT.format('a.embedding', 'a.embedding')}) * sqrt({_DOT.format('b.embedding', 'b.embedding')})), 4) AS w FROM embeddings a JOIN embeddings b ON a.label = b.label AND a.vec_id < b.vec_id) WHERE w <= 0.9")
+add("knn_edges", _knn, f"SELECT src, dst, w FROM (SELECT a.vec_id AS src, b.vec_id AS dst, round(1 - {_DOT.format('a.embedding', 'b.embedding')} / (sqrt({_DOT.format('a.embedding', 'a.embedding')}) * sqrt({_DOT.format('b.embedding', 'b.embedding')})), 4) AS w FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id AND a.vec_id % 100 = 0) WHERE w <= 0.9")
 TOKENS = r"tokens AS (SELECT DISTINCT doc_id, unnest(regexp_extract_all(text, '[^\x20\x09-\x0D]+')) AS token FROM documents)"
 add("doc_token_edges", lambda s, d: T.doc_tokens(s, d), f"WITH {TOKENS} SELECT doc_id, token FROM tokens")
 
 
-# All pairs that share half their words or more; the SQL lists only those that have a word of 2 to 20 documents in common.
+# Pairs of word sets that share half their words or more; equal sets are one class, which its least document stands for.
+CLASSES = f"WITH {TOKENS}, keys AS (SELECT doc_id, string_agg(token, ' ' ORDER BY token) AS k, count(*) AS n FROM tokens GROUP BY 1), classes AS (SELECT k, n, min(doc_id) AS rep, count(*) AS size FROM keys GROUP BY 1, 2)"
+_sets = lambda s, d: T.doc_words(s, d).filter(F.size("words") > 0).select(F.col("doc_id").alias("set_id"), F.col("words").alias("elems"))
 add(
     "near_doc_edges",
-    lambda s, d: jaccard_pairs(T.doc_words(s, d).select(F.col("doc_id").alias("set_id"), F.col("words").alias("elems")), 0.5),
-    f"WITH {TOKENS}, sizes AS (SELECT doc_id, count(*) AS n FROM tokens GROUP BY 1), rare AS (SELECT token FROM tokens GROUP BY 1 HAVING count(*) BETWEEN 2 AND 20), met AS (SELECT doc_id, token FROM tokens JOIN rare USING (token)), "
-    "pairs AS (SELECT DISTINCT a.doc_id AS src, b.doc_id AS dst FROM met a JOIN met b ON a.token = b.token AND a.doc_id < b.doc_id), "
-    "c AS (SELECT src, dst, count(*) AS common FROM pairs JOIN tokens a ON a.doc_id = src JOIN tokens b ON b.doc_id = dst AND b.token = a.token GROUP BY 1, 2) "
-    "SELECT src, dst, w FROM (SELECT src, dst, round(common / (x.n + y.n - common), 6) AS w FROM c JOIN sizes x ON x.doc_id = src JOIN sizes y ON y.doc_id = dst) WHERE w >= 0.5",
+    lambda s, d: jaccard_classes(_sets(s, d), 0.5)[0],
+    f"{CLASSES}, held AS (SELECT rep, n, token FROM classes JOIN tokens ON doc_id = rep), c AS (SELECT a.rep AS src, b.rep AS dst, a.n AS x, b.n AS y, count(*) AS common FROM held a JOIN held b ON a.token = b.token AND a.rep < b.rep GROUP BY 1, 2, 3, 4) "
+    "SELECT src, dst, w FROM (SELECT src, dst, round(common / (x + y - common), 6) AS w FROM c) WHERE w >= 0.5",
 )
+add("near_doc_classes", lambda s, d: jaccard_classes(_sets(s, d), 0.5)[1].select(F.col("set_id").alias("doc_id"), "rep"), f"{CLASSES} SELECT doc_id, rep FROM keys JOIN classes USING (k, n)")
 add("sample_edges", lambda s, d: T.supply(s, d).edges.filter(pair_hash("src", "dst") % 10 == 0), f"WITH {SUPPLY} SELECT src, dst FROM edges WHERE {pair_hash_sql('src', 'dst')} % 10 = 0")
 
 

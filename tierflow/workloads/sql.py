@@ -100,10 +100,11 @@ def system(name: str) -> str:
     return f"{edges(name)}, holds AS (SELECT src AS set_id, dst AS elem_id FROM edges)"
 
 
-def cover_query(name: str, eps: float, select: str = "SELECT DISTINCT a AS set_id, b AS won FROM cover WHERE kind = 1") -> str:
-    """The cover by rounds over the pairs that are left, with counts taken afresh each round."""
-    number = f"CAST(floor(ln({{}}) / ln(1 + CAST({eps} AS DOUBLE)) + 1e-9) AS BIGINT)"
-    return f"""WITH RECURSIVE {system(name)}, cover AS (
+def cover_query(name: str, eps: float, select: str = "SELECT DISTINCT a AS set_id, b AS won FROM cover WHERE kind = 1", prices: str | None = None) -> str:
+    """The cover by rounds over the pairs that are left, with counts taken afresh each round; ``prices``: SQL of ``set_id, cost``."""
+    number = f"CAST(floor(ln({{}} / price) / ln(1 + CAST({eps} AS DOUBLE)) + 1e-9) AS BIGINT)"
+    prices = prices or "SELECT DISTINCT set_id, 1 AS cost FROM holds"
+    return f"""WITH RECURSIVE {system(name)}, prices AS MATERIALIZED (SELECT CAST(set_id AS BIGINT) AS p, CAST(cost AS DOUBLE) AS price FROM ({prices})), cover AS (
       SELECT 0 AS kind, CAST(set_id AS BIGINT) AS a, CAST(elem_id AS BIGINT) AS b FROM holds
       UNION ALL
       SELECT CASE WHEN joins THEN 1 ELSE 0 END, a, CASE WHEN joins THEN won ELSE b END
@@ -117,7 +118,7 @@ def cover_query(name: str, eps: float, select: str = "SELECT DISTINCT a AS set_i
               SELECT *, min(CASE WHEN bucket = best THEN a END) OVER (PARTITION BY b) AS own
               FROM (
                 SELECT *, max(bucket) OVER () AS best
-                FROM (SELECT a, b, {number.format('count(*) OVER (PARTITION BY a)')} AS bucket FROM cover WHERE kind = 0)
+                FROM (SELECT a, b, price, {number.format('count(*) OVER (PARTITION BY a)')} AS bucket FROM cover JOIN prices ON p = a WHERE kind = 0)
               )
             )
           )
