@@ -29,6 +29,13 @@ NOT_ARTICLE_NAMES = frozenset(
     "gdpr notice popup modal overlay newsletter subscribe subscription signup login share sharing social related recommended widget search "
     "toolbar pagination pager alert skip".split()
 )
+# Of these names, those that also stand in the classes of what holds an article (a page with a sidebar, a story to be shared),
+# and words beside a name that say what a page has or may do, not what the element is.
+MILD_NAMES = frozenset(
+    "ad ads advert adverts advertisement advertising promo promotion banner sidebar aside menu nav navbar navigation header masthead "
+    "share sharing social related recommended widget search toolbar pagination pager skip sponsor sponsored".split()
+)
+STATES = frozenset("has no with without is not enabled disabled active open closed show hide hidden count ready loaded able free".split())
 NOT_ARTICLE_ROLES = frozenset("navigation banner contentinfo complementary search dialog alertdialog form alert menu menubar toolbar".split())
 CONTAINERS = frozenset(("article", "main"))
 ENDS_PARAGRAPH = BLOCKS - {"html", "body", "head", "title", "td", "th", "tr", "tbody", "thead", "tfoot", "caption"}
@@ -49,16 +56,25 @@ PARTS = re.compile(r"[a-z]+")
 CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
-def _marked(attributes: str) -> bool:
-    """True if the class, id or role says that the element is not part of an article."""
+#: A mildly named element that holds at least this share of a page's text is not left out.
+MOST = 0.6
+
+
+def _marked(attributes: str) -> int:
+    """2 if the class, id or role says that the element is not part of an article, 1 if it says so by a mild name among other words, 0 if not."""
+    names, others = set(), False
     for name, *values in NAMES.findall(attributes):
         value = next(filter(None, values), "")
         if name.lower() == "role":
             if value.strip().lower() in NOT_ARTICLE_ROLES:
-                return True
-        elif not NOT_ARTICLE_NAMES.isdisjoint(PARTS.findall(CAMEL.sub(" ", value).lower())):
-            return True
-    return False
+                return 2
+            continue
+        for token in value.split():
+            parts = PARTS.findall(CAMEL.sub(" ", token).lower())
+            if STATES.isdisjoint(parts):
+                names |= NOT_ARTICLE_NAMES.intersection(parts)
+            others |= not NOT_ARTICLE_NAMES.issuperset(parts)
+    return (1 if others and names <= MILD_NAMES else 2) if names else 0
 
 
 class Page:
@@ -68,23 +84,27 @@ class Page:
     """
 
     def __init__(self, html: str):
-        self.tag, self.parent, self.marked, self.last = ["#root"], [-1], [False], [0]
+        self.tag, self.parent, self.marked, self.last = ["#root"], [-1], [0], [0]
         self.events: list[tuple[int, str | None]] = []
         self._read(html)
 
     def _read(self, html: str) -> None:
         tag, parent, marked, last, events = self.tag, self.parent, self.marked, self.last, self.events
         stack = [0]
+        standing: dict[str, int] = {}  # how many elements of a name are open
 
         def close(depth: int) -> None:
             for node in stack[depth:]:
                 last[node] = len(tag) - 1
+                standing[tag[node]] -= 1
             block = any(tag[n] in BLOCKS for n in stack[depth:])
             del stack[depth:]
             if block:
                 events.append((stack[-1], None))
 
         def open_within(wanted, border) -> int | None:
+            if not any(standing.get(w) for w in wanted):
+                return None
             for depth in range(len(stack) - 1, 0, -1):
                 if tag[stack[depth]] in wanted:
                     return depth
@@ -120,7 +140,7 @@ class Page:
             node = len(tag)
             tag.append(name)
             parent.append(stack[-1])
-            marked.append(bool(m[3]) and _marked(m[3]))
+            marked.append(_marked(m[3]) if m[3] else 0)
             last.append(node)
             if name in BLOCKS:
                 events.append((node, None))
@@ -140,26 +160,40 @@ class Page:
                 events.append((stack[-1], None) if name in BLOCKS else (stack[-1], ""))
                 continue
             stack.append(node)
+            standing[name] = standing.get(name, 0) + 1
         close(1)
         last[0] = len(tag) - 1
 
     def left_out(self) -> list[bool]:
-        """For each element: true if it, or one around it, is not part of an article."""
-        tag, parent = self.tag, self.parent
-        holds = [False] * len(tag)
-        for node in range(len(tag) - 1, 0, -1):
+        """For each element: true if it, or one around it, is not part of an article.
+
+        Names leave an element out, but not one that holds an article's heading or container, nor, if the name is a mild one, one
+        that holds most of the text that tags alone leave.
+        """
+        tag, parent, n = self.tag, self.parent, len(self.tag)
+        by_tag = [False] * n
+        for node in range(1, n):
+            by_tag[node] = by_tag[parent[node]] or tag[node] in NOT_ARTICLE
+        held = [0] * n
+        for node, text in self.events:
+            if text and not by_tag[node]:
+                held[node] += len("".join(text.split()))
+        holds = [False] * n
+        for node in range(n - 1, 0, -1):
+            held[parent[node]] += held[node]
             if (tag[node] in CONTAINERS and not self.marked[node]) or tag[node] == "h1" or holds[node]:
                 holds[parent[node]] = True
-        inside = [False] * len(tag)
-        out = [False] * len(tag)
-        for node in range(1, len(tag)):
+        inside = [False] * n
+        out = [False] * n
+        for node in range(1, n):
             name, above = tag[node], parent[node]
             inside[node] = inside[above] or name in CONTAINERS
+            wraps = holds[node] or (self.marked[node] == 1 and held[node] >= MOST * held[0])
             out[node] = (
                 out[above]
                 or name in NOT_ARTICLE
                 or (name == "header" and not (inside[above] and holds[node]))
-                or (self.marked[node] and name not in ("html", "body", "main") and not (holds[node] and name != "header"))
+                or (self.marked[node] > 0 and name not in ("html", "body", "main") and not (wraps and name != "header"))
             )
         return out
 
@@ -198,21 +232,24 @@ def main_text(html: str | None) -> str:
         return ""
     page_share = link_chars[0] / chars[0]
     density, total = [0.0] * n, [0.0] * n
+    # Inline elements are part of their block: only blocks lead, and only blocks count to the sum of the block around them.
+    is_block = [tag[node] in BLOCKS or node == 0 for node in range(n)]
+    around = [0] * n
+    for node in range(1, n):
+        around[node] = parent[node] if is_block[parent[node]] else around[parent[node]]
     for node in range(n - 1, -1, -1):
         if chars[node] and not out[node]:
             c, lc, t, lt = chars[node], max(link_chars[node], 1), tags[node], max(link_tags[node], 1)
             base = math.log(c / max(c - link_chars[node], 1) * link_chars[node] + page_share * c + math.e)
             density[node] = c / t * math.log(max(c / lc * t / lt, 1.0)) / max(math.log(base + 1e-9), 1.0)
-            if node:
-                total[parent[node]] += density[node]
-    best = max((node for node in range(n) if chars[node] and not out[node]), key=lambda node: (total[node], density[node], -node))
+            if node and is_block[node]:
+                total[around[node]] += density[node]
+    best = max((node for node in range(n) if chars[node] and not out[node] and is_block[node]), key=lambda node: (total[node], density[node], -node))
     holder, node = None, best
     while node >= 0:
         if tag[node] in CONTAINERS:
             holder = node
         node = parent[node]
-    if holder is None and (found := [x for x in range(n) if tag[x] in CONTAINERS and not out[x] and 2 * chars[x] >= chars[0]]):
-        holder = found[0]
     chosen = [False] * n
     if holder is not None:
         spans = [holder]
@@ -226,7 +263,7 @@ def main_text(html: str | None) -> str:
             node = parent[node]
         spans, node = [], 0
         while node < n:
-            if node != 0 and tag[node] not in ("html", "body") and not out[node] and (density[node] >= threshold or node == best) and not node < best <= last[node]:
+            if node != 0 and tag[node] not in ("html", "body") and not out[node] and (density[node] >= threshold or node == best or (tag[node] == "h1" and chars[node])) and not node < best <= last[node]:
                 spans.append(node)
                 node = last[node] + 1
             else:

@@ -135,11 +135,17 @@ def _cut(timed: DataFrame, share: float) -> tuple | None:
 
 
 def serve(docs: DataFrame, weights=WEIGHTS, share: float = SHARE) -> DataFrame:
-    """The mix itself: a row of ``docs`` for each copy taken, with ``copy`` and ``finish``, range-sorted by virtual time."""
-    plan = mix_schedule(docs, weights, share).filter("taken > 0")
-    copies = plan.select(F.col("doc_id").alias("_id"), F.explode(F.expr("slice(array(struct(1 AS copy, finish_1 AS finish), struct(2 AS copy, finish_2 AS finish)), 1, cast(taken div size AS int))")).alias("_c"))
-    rows = docs.join(copies, F.col("doc_id").eqNullSafe(F.col("_id"))).select(*docs.columns, "_c.copy", "_c.finish")
-    return rows.repartitionByRange(partitions(docs.sparkSession), "finish", "doc_id").sortWithinPartitions("finish", "doc_id")
+    """The mix itself: a row of ``docs`` for each copy taken, with ``mix_copy`` and ``mix_finish``, range-sorted by virtual time.
+
+    Rows equal in id, source and size are taken alike, each as often as the schedule says.
+    """
+    plan = mix_schedule(docs, weights, share).filter("taken > 0").dropDuplicates(["doc_id", "source", "size"])
+    times = F.expr("slice(array(struct(1 AS k, finish_1 AS f), struct(2 AS k, finish_2 AS f)), 1, cast(taken div size AS int))")
+    copies = plan.select(F.col("doc_id").alias("_id"), F.col("source").alias("_of"), F.col("size").alias("_size"), F.explode(times).alias("_c"))
+    own = docs.withColumn("_words", word_count(F.col("text")))
+    same = F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & F.col("source").eqNullSafe(F.col("_of")) & (F.col("_words") == F.col("_size"))
+    rows = own.join(copies, same).select(*docs.columns, F.col("_c.k").alias("mix_copy"), F.col("_c.f").alias("mix_finish"))
+    return rows.repartitionByRange(partitions(docs.sparkSession), "mix_finish", "doc_id").sortWithinPartitions("mix_finish", "doc_id")
 
 
 def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:

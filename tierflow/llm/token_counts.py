@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from tierflow.llm.shared import bound_batches
 
 #: Rows that seed the table of frequent pre-tokens, and its size. Both change the speed only: what the table lacks is encoded.
-SEED_ROWS = 2_000
+SEED_ROWS, SEED_CHARS = 2_000, 10_000
 FREQUENT = 50_000
 #: Entries of a worker's cache; beyond them it starts again from the frequent ones.
 CACHE = 1_500_000
@@ -45,18 +45,28 @@ def encoded_lengths(vocabulary: str, pieces: list[bytes]) -> list[int]:
 
 
 def frequent_lengths(docs: DataFrame, vocabulary: str) -> dict[bytes, int]:
-    """Lengths of the most frequent pieces of ``SEED_ROWS`` rows, at most ``FREQUENT`` of them."""
+    """Lengths of the most frequent pieces of the beginnings of ``SEED_ROWS`` rows, at most ``FREQUENT`` of them.
+
+    The rows are the first that a split or a few give, so the table costs the same at any size of input. It is a cache
+    to begin with: whatever it lacks is encoded.
+    """
+    seen: Counter = Counter()
+    for r in docs.filter("text IS NOT NULL").select(F.left("text", F.lit(SEED_CHARS)).alias("t")).limit(SEED_ROWS).collect():
+        seen.update(r.t.encode().split())
+    top = [w for w, _ in seen.most_common(FREQUENT) if len(w) <= LONGEST_KEPT]
+    return dict(zip(top, encoded_lengths(vocabulary, top), strict=True))
+
+
+# Texts that tell whether a vocabulary's pre-tokens end at white space and carry none of it.
+PROBES = ("the cat sat", "a  b", "x\n\ny", " lead", "trail ", "tab\tbed", "Été à l\u2019eau", "1 2 3")
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: Counter = Counter()
-        for b in batches:
-            for text in b.column(0).cast(pa.binary()).to_pylist():
-                seen.update(text.split())
-        top = [w for w, _ in seen.most_common(FREQUENT) if len(w) <= LONGEST_KEPT]
-        yield pa.RecordBatch.from_pydict({"piece": pa.array(top, pa.binary()), "n": pa.array(encoded_lengths(vocabulary, top), pa.int32())})
 
-    seed = docs.filter("text IS NOT NULL").select("text").limit(SEED_ROWS).repartition(1)
-    return {bytes(r.piece): r.n for r in seed.mapInArrow(count, "piece binary, n int").limit(FREQUENT).collect()}
+def require_pieces(vocabulary: str) -> None:
+    """Raises ValueError for a vocabulary under which a text's count is not the sum over its pieces between white space."""
+    for text in PROBES:
+        pieces = text.encode().split()
+        if encoded_lengths(vocabulary, [text.encode()])[0] != sum(encoded_lengths(vocabulary, pieces)):
+            raise ValueError(f"{vocabulary}: tokens carry white space, so pieces can't be counted apart")
 
 
 def count_tokens(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", limit: int = 2048) -> DataFrame:
@@ -66,8 +76,9 @@ def count_tokens(docs: DataFrame, vocabulary: str = "word_bpe_49k.json", limit:
     normaliser joins nothing across it, so the count of a text is the sum over
     its pieces between ASCII white space. Null and empty texts have 0 tokens;
     repeated rows are counted each; other columns are not read. Memory is
-    bounded by one Arrow batch and ``CACHE`` entries a worker.
+    bounded by one Arrow batch and ``CACHE`` entries a worker. A vocabulary whose tokens carry white space is refused.
     """
+    require_pieces(vocabulary)
     bound_batches(docs.sparkSession)
     seed = uuid.uuid4().hex
     common = docs.sparkSession.sparkContext.broadcast(frequent_lengths(docs, vocabulary))
