@@ -1,8 +1,7 @@
-"""Toxicity scores: voters, a generative label model over them, and a linear classifier on its posteriors."""
+"""Toxicity scores: voters, a generative label model over them, and a linear classifier of text features on its posteriors."""
 
 from __future__ import annotations
 
-import io
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -12,7 +11,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierflow.llm.shared import bound_batches, documents, fold
+from tierflow.llm.shared import arrays, bound_batches, documents, fold
+from tierflow.llm.wordhash import U, chunks, mix, word_hashes
 
 #: The fit sees at most this many labelled texts of each class, those with the smallest hashes of their ids.
 SAMPLE = 4_000
@@ -27,6 +27,9 @@ ROUNDS = 30
 #: Before any vote a voter counts as right in this share of so many rows.
 PRIOR, PRIOR_ROWS = 0.9, 10
 
+#: Features of a text: hashes of so many bits, of words and of beginnings of these lengths; steps of the fit; its penalty a row.
+FEATURE_BITS, HEADS, STEPS, PENALTY = 18, (4, 5, 7), 200, 3e-4
+
 WORDS = re.compile(r"[^\W\d_]+")
 # Forms that may mark abuse whatever the words are.
 PATTERNS = {
@@ -125,38 +128,59 @@ def label_model(fired: np.ndarray) -> np.ndarray:
     return post
 
 
-def fit_linear(fired: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """Weights of a logistic regression with a small ridge, the bias last; both classes weigh alike."""
-    x = np.hstack([fired, np.ones((len(fired), 1), np.float32)]).astype(np.float64)
-    mass = np.array([max((1 - target).sum(), 1e-9), max(target.sum(), 1e-9)])
-    w = np.zeros(x.shape[1])
-    ridge = np.r_[np.full(x.shape[1] - 1, 1e-2), 1e-6]
-    a, b = 0.5 * len(x) / mass
-    for _ in range(25):
-        p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        grad = x.T @ ((1 - target) * a * p - target * b * (1 - p)) + ridge * w * len(x) * 0.1
-        h = ((1 - target) * a + target * b) * p * (1 - p) + 1e-9
-        step = np.linalg.solve((x * h[:, None]).T @ x + np.diag(ridge * len(x) * 0.1 + 1e-9), grad)
-        w -= step
-        if np.abs(step).max() < 1e-6:
-            break
+def text_features(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers of the features of all texts, those of a text once each and together, and where each text begins.
+
+    A feature is a word or one of its beginnings, A-Z lower-cased, hashed to ``2 ** FEATURE_BITS`` numbers; one more, the bias, is in every text.
+    """
+    words, starts, ends, first, joined = word_hashes(texts, lower=True, bare=True)
+    raw = np.frombuffer(joined.lower() + bytes(max(HEADS)), np.uint8)
+    size, code, kinds = ends - starts, np.zeros(len(starts), U), [words]
+    for k in range(max(HEADS)):
+        code = code | (raw[starts + k].astype(U) << U(8 * k))
+        if k + 1 in HEADS:
+            kinds.append(np.where(size > k, mix(code ^ U(k + 1)), words))
+    numbers = np.stack(kinds, axis=1) >> U(64 - FEATURE_BITS)
+    own = [np.append(np.unique(numbers[lo:hi]), U(1 << FEATURE_BITS)) for lo, hi in zip(first[:-1], first[1:], strict=True)]
+    sizes = np.array([len(x) for x in own], np.int64)
+    return np.concatenate(own).astype(np.int64), np.cumsum(sizes) - sizes
+
+
+def fit_linear(numbers: np.ndarray, starts: np.ndarray, target: np.ndarray) -> np.ndarray:
+    """Weights of a logistic regression on soft targets, the bias last.
+
+    Proximal steps of adaptive size. A weight is never negative, so that no amount of other words hides an abusive one, and an absolute
+    penalty leaves only features that the targets call for. Features of fewer than LEAST_TEXTS texts have none.
+    """
+    bias = 1 << FEATURE_BITS
+    often = np.bincount(numbers, minlength=bias + 1) >= LEAST_TEXTS
+    sizes = np.diff(np.append(starts, len(numbers)))
+    rows = np.repeat(np.arange(len(sizes)), sizes)
+    keep = often[numbers] | (numbers == bias)
+    numbers, rows = numbers[keep], rows[keep]
+    starts = np.searchsorted(rows, np.arange(len(sizes)))
+    w, seen = np.zeros(bias + 1), np.full(bias + 1, 1e-8)
+    for _ in range(STEPS):
+        p = 1 / (1 + np.exp(-np.clip(np.add.reduceat(w[numbers], starts), -30, 30)))
+        grad = np.bincount(numbers, (p - target)[rows], bias + 1)
+        seen += grad * grad
+        step = 0.5 / np.sqrt(seen)
+        w -= step * grad
+        w[:bias] = np.maximum(w[:bias] - step[:bias] * (PENALTY * len(sizes)), 0)
     return w
 
 
-def fit(texts: list[str], toxic: np.ndarray) -> tuple[list[str], np.ndarray]:
-    """Lexicon and weights. Labels choose the lexicon; the label model's posteriors train the weights."""
+def fit(texts: list[str], toxic: np.ndarray) -> np.ndarray:
+    """Weights of the features of a text. Labels choose the lexicon of the voters; the label model's posteriors train the weights."""
     lexicon = choose_lexicon(texts, toxic)
-    voters = Voters(lexicon)
-    fired = np.array([voters.votes(t) for t in texts], np.float32).reshape(len(texts), len(lexicon) + len(EXTRA))
+    w = np.zeros((1 << FEATURE_BITS) + 1)
     if not lexicon or not toxic.any() or toxic.all():
-        w = np.zeros(len(lexicon) + len(EXTRA) + 1)
         w[-1] = 4.0 if len(toxic) and toxic.all() else -4.0
-        return lexicon, w
-    usable = fired[toxic == 1].mean(0) >= 2 * fired[toxic == 0].mean(0)  # a pattern that speaks for neither class casts no vote
-    fired *= usable
-    w = fit_linear(fired, label_model(fired))
-    w[:-1] *= usable
-    return lexicon, w
+        return w
+    voters = Voters(lexicon)
+    fired = np.array([voters.votes(t) for t in texts], np.float32)
+    fired *= fired[toxic == 1].mean(0) >= 2 * fired[toxic == 0].mean(0)  # a pattern that speaks for neither class casts no vote
+    return fit_linear(*text_features([t.encode() for t in texts]), label_model(fired))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
@@ -164,7 +188,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFr
 
     The model is fitted on at most ``sample`` rows of either class of
     ``labels(doc_id, toxic, ...)`` outside the held-out fold, then each whole
-    text is scored where it is read. Null and empty texts fire no voter and get
+    text is scored where it is read. Null and empty texts have no words and get
     the bias alone; repeated rows a row each. Without labels all scores are
     those of the bias of a clean text. Rows of ``labels`` with nulls are not used.
     """
@@ -183,20 +207,25 @@ def toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFr
             texts += b.column(0).to_pylist()
             toxic += b.column(1).to_pylist()
         order = sorted(range(len(texts)), key=lambda i: (texts[i], toxic[i]))
-        lexicon, weights = fit([texts[i] for i in order], np.array([toxic[i] for i in order], np.int8))
-        np.savez(out := io.BytesIO(), lexicon=np.array(lexicon, dtype=object).astype("U"), weights=weights)
-        yield pa.RecordBatch.from_pydict({"model": pa.array([out.getvalue()], pa.binary())})
-
-    found = train.repartition(1).mapInArrow(learn, "model binary").collect()
-    model = np.load(io.BytesIO(bytes(found[0].model))) if found else None
-    lexicon, weights = ([str(w) for w in model["lexicon"]], model["weights"]) if model else ([], np.r_[np.zeros(len(EXTRA)), -4.0])
-    voters = Voters(lexicon)
+        w = fit([texts[i] for i in order], np.array([toxic[i] for i in order], np.int8))
+        at = np.flatnonzero(w)
+        yield pa.RecordBatch.from_pydict({"at": pa.array(at), "w": pa.array(w[at])})
+
+    found = arrays(train.repartition(1).mapInArrow(learn, "at long, w double"))  # a weight for each feature at most
+    weights = np.zeros((1 << FEATURE_BITS) + 1)
+    weights[-1] = -4.0
+    if len(found["at"]):
+        weights[:] = 0
+        weights[found["at"]] = found["w"]
+    shared = spark.sparkContext.broadcast(weights)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        w = shared.value
         for b in batches:
-            z = np.array([voters.votes(t.as_py()) @ weights[:-1] + weights[-1] for t in b.column(1)], float)
-            p = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(p, pa.float64())], names=["doc_id", "score"])
+            for ids, texts in chunks(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist()):
+                numbers, starts = text_features(texts)
+                z = np.add.reduceat(w[numbers], starts)
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(1 / (1 + np.exp(-np.clip(z, -30, 30))))], names=["doc_id", "score"])
 
     bound_batches(spark)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
