@@ -144,8 +144,8 @@ def count_core_pairs(texts: DataFrame, core: Core) -> DataFrame:
 
 
 def count_neighbours(texts: DataFrame, core: Core, of: np.ndarray) -> DataFrame:
-    """``word, code, n`` for every word outside the core: how often a core word of each class follows it (code: the class) or
-    goes before it (code: the class and the number of classes). Counted in the tasks that read."""
+    """``word, codes, counts`` for every word outside the core: how often a core word of each class follows it (code: the class) or
+    goes before it (code: the class and the number of classes). Counted in the tasks that read, a row a word."""
     classes = int(of.max()) + 1
     shared = texts.sparkSession.sparkContext.broadcast((core, of))
 
@@ -182,8 +182,11 @@ def count_neighbours(texts: DataFrame, core: Core, of: np.ndarray) -> DataFrame:
                     words[n - c.size] = w
             seen.clear()
             seen.update(fresh)
-            out = pa.array(words, pa.binary()).take(pa.array(values // (2 * classes) - c.size))
-            return pa.RecordBatch.from_arrays([out, pa.array((values % (2 * classes)).astype(np.int32)), pa.array(counts)], names=["word", "code", "n"])
+            owner = values // (2 * classes) - c.size
+            edge = np.flatnonzero(np.diff(owner, prepend=-1))
+            spans = pa.array(np.append(edge, len(owner)).astype(np.int32))
+            lists = [pa.ListArray.from_arrays(spans, pa.array(x)) for x in ((values % (2 * classes)).astype(np.int16), counts)]
+            return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()).take(pa.array(owner[edge])), *lists], names=["word", "codes", "counts"])
 
         pending = 0
         for b in slices(batches):
@@ -203,7 +206,7 @@ def count_neighbours(texts: DataFrame, core: Core, of: np.ndarray) -> DataFrame:
                     pending = 0
         yield flush()
 
-    return texts.mapInArrow(count, "word binary, code int, n long")
+    return texts.mapInArrow(count, "word binary, codes array<smallint>, counts array<bigint>")
 
 
 def best_classes(word: np.ndarray, code: np.ndarray, n: np.ndarray, words: int, matrix: np.ndarray, total: np.ndarray) -> np.ndarray:
@@ -226,7 +229,7 @@ def best_classes(word: np.ndarray, code: np.ndarray, n: np.ndarray, words: int,
 
 
 def insert_words(neighbours: DataFrame, matrix: np.ndarray, total: np.ndarray) -> DataFrame:
-    """``word, class`` for every word of ``neighbours(word, code, n)``: words come sorted, so those of a batch are judged together."""
+    """``word, class`` for every word of ``neighbours(word, codes, counts)``: words come sorted, so those of a batch are judged together."""
     shared = neighbours.sparkSession.sparkContext.broadcast((matrix, total))
 
     def insert(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -235,13 +238,14 @@ def insert_words(neighbours: DataFrame, matrix: np.ndarray, total: np.ndarray) -
 
         def judge(rows: pa.Table):
             words = rows.column(0).combine_chunks().dictionary_encode()
-            words = words.combine_chunks() if isinstance(words, pa.ChunkedArray) else words
-            found = best_classes(words.indices.to_numpy().astype(np.int64), rows.column(1).to_numpy().astype(np.int64), rows.column(2).to_numpy(), len(words.dictionary), matrix, total)
+            codes, counts = (rows.column(k).combine_chunks() for k in (1, 2))
+            word = np.repeat(words.indices.to_numpy().astype(np.int64), codes.value_lengths().to_numpy())
+            found = best_classes(word, codes.flatten().to_numpy().astype(np.int64), counts.flatten().to_numpy(), len(words.dictionary), matrix, total)
             return pa.RecordBatch.from_arrays([words.dictionary, pa.array(found.astype(np.int32))], names=["word", "class"])
 
         for b in batches:
-            for at in range(0, b.num_rows, 20_000):
-                held.append(b.slice(at, 20_000))
+            for at in range(0, b.num_rows, 5_000):
+                held.append(b.slice(at, 5_000))
                 rows = pa.Table.from_batches(held)
                 words = rows.column(0)
                 if words[0].as_py() == words[-1].as_py():
