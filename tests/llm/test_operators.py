@@ -94,6 +94,13 @@ def test_mixing(spark):
     assert sum(len(brute.words(r.text)) for r in served) == sum(r.taken for r in out)
 
 
+def test_served_rows_with_one_id_come_once_a_copy(spark):
+    rows = [(1, "a b", "s", "k")] * 3 + [(1, "a b c", "s", "k"), (2, "c", "t", "k"), (None, "d e", None, "k")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, finish string")
+    plan, served = mixing.mix_schedule(docs).collect(), mixing.serve(docs).collect()
+    assert len(served) == sum(r.taken // r.size for r in plan if r.size)
+
+
 def test_mixing_comes_near_targets(spark):
     out = mixing.op2_mix_sources(spark, SF).collect()
     sources = {r.doc_id: r.source for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
@@ -139,6 +146,32 @@ def test_decontamination_finds_any_number_of_equal_copies(spark):
         assert {x.doc_id for x in out.collect()} == set(range(1000))
 
 
+def test_seeds_find_what_exhaustive_alignment_finds(spark):
+    """Every item of the given benchmark aligned with every given document, without seeds."""
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SF}/documents.parquet").collect() if r.text and len(r.text) < 4000]
+    bench = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect() if r.text][:40]
+    items = decontaminate.Items([(i, t.lower()) for i, t in bench])
+    hashes, _, _, first, _ = decontaminate.word_hashes([t.lower().encode() for _, t in docs], lower=True, bare=True)
+    want = set()
+    for (i, _), a, b in zip(docs, first[:-1], first[1:], strict=True):
+        for (k, _), w in zip(bench, items.words, strict=True):
+            # No alignment scores more than the words in common.
+            if len(w) and np.isin(w, hashes[a:b]).sum() >= decontaminate.THRESHOLD * len(w) and decontaminate.align(w, hashes[a:b])[0] >= decontaminate.THRESHOLD * len(w):
+                want.add((i, k))
+    table, tests = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(bench, "item_id long, text string")
+    found = {(x.doc_id, x.item_id) for x in decontaminate.contaminated(table, tests).collect()}
+    assert want and found <= want and len(found) >= 0.9 * len(want)
+
+
+def test_decontamination_of_rows_without_id_or_repeated(spark):
+    item = " ".join(f"t{i}" for i in range(20))
+    docs = spark.createDataFrame([(None, item), (1, item), (1, item), (2, "other words")], "doc_id long, text string")
+    bench = spark.createDataFrame([(5, item), (5, item), (None, item)], "item_id long, text string")
+    out = decontaminate.contaminated(docs, bench).collect()
+    assert len(out) == 9 and {r.doc_id for r in out} == {None, 1}
+    assert [r.doc_id for r in decontaminate.drop_contaminated(docs, bench).collect()] == [2]
+
+
 def test_alignment_is_the_textbook_one():
     r = random.Random(2)
     for _ in range(50):
@@ -165,6 +198,32 @@ def test_quality(spark):
     assert quality.classify_quality(empty(spark), labels).count() == 0
 
 
+def test_quality_drops_bad_documents(spark):
+    d = "/root/testdata/sf0.1"
+    out = quality.op4_quality_classifier(spark, d).join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id")
+    bad, gone = out.filter("quality = 0").agg(F.count("*"), F.count_if(~F.col("kept"))).first()
+    good, lost = out.filter("quality = 1").agg(F.count("*"), F.count_if(~F.col("kept"))).first()
+    assert gone >= 0.85 * bad and lost <= 0.02 * good
+
+
+def test_quality_of_repeated_rows_and_rows_without_id(spark):
+    labels = spark.createDataFrame([(1, 1, 0), (2, None, None), (None, 1, 0)], "doc_id long, quality int, toxic int")
+    docs = spark.createDataFrame([(1, "a b", "en"), (1, "a b", "en"), (None, "a b", None), (2, None, "en")], "doc_id long, text string, lang string")
+    out = quality.classify_quality(docs, labels).collect()
+    assert len(out) == 4 and len({r.score for r in out if r.doc_id != 2}) == 1
+
+
+def test_kneser_ney_is_the_recursive_one():
+    r = np.random.default_rng(2)
+    text = r.integers(0, 5, 300).tolist()
+    codes = [text[i] * 25 + text[i + 1] * 5 + text[i + 2] for i in range(298)]
+    grams, counts = np.unique(codes, return_counts=True)
+    table = quality.kneser_ney(grams, counts, 3, 5)
+    p = brute.kneser_ney(text, 5, 3, lambda n: quality.discounts(np.array(n)))
+    for code in range(125):
+        assert abs(table[code] - p((code // 25, code // 5 % 5), code % 5, 0)) < 1e-5
+
+
 def test_kneser_ney_sums_to_one():
     r = np.random.default_rng(1)
     grams, counts = np.unique(r.zipf(1.4, 5000) % 8**4, return_counts=True)
@@ -178,6 +237,30 @@ def test_substring_dedup(spark):
     assert substring_dedup.substring_dedup(empty(spark)).count() == 0
 
 
+def test_substring_dedup_of_rows_without_id_or_with_one_id(spark):
+    w, v = (" ".join(f"{x}{i}" for i in range(30)) for x in "wv")
+    rows = [(1, w), (2, w + " x y"), (2, v), (2, v), (2, "q " + v), (None, v), (None, v + " z"), (2**63 - 1, w + " k")]
+    out = substring_dedup.substring_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    # The same rows under ids of their own, in the order of documents: rows that repeat both are one document.
+    digest = lambda t: hashlib.sha256(t.encode()).hexdigest()
+    order = sorted({(i is None, i or 0, digest(t), t) for i, t in rows})
+    want = brute.substring([(k, t) for k, (_, _, _, t) in enumerate(order)])
+    place = {(None if none else i, t): k for k, (none, i, _, t) in enumerate(order)}
+    assert sorted((str(r.doc_id), r.n_words, r.n_removed, r.kept_sha256) for r in out) == sorted((str(i), *want[place[i, t]]) for i, t in rows)
+
+
+def test_first_occurrences_by_brute_force():
+    r = random.Random(8)
+    passages = [(" ".join(r.choice("abc") for _ in range(r.randint(6, 14))), (i, 0), 0) for i in range(40)]
+    first = {}
+    for words, i, _ in passages:
+        w = words.split()
+        for o in range(len(w) - 5):
+            first.setdefault(tuple(w[o : o + 6]), (i, o))
+    found = substring_dedup.first_occurrences(passages, 6)
+    assert found == [[first[tuple(words.split()[o : o + 6])] for o in range(len(words.split()) - 5)] for words, _, _ in passages]
+
+
 def test_substring_dedup_of_phrases_with_many_passages(spark, monkeypatch):
     docs, rows = odd_documents(spark)
     monkeypatch.setattr(substring_dedup, "SHARD", 1)
@@ -202,9 +285,56 @@ def test_class_lm_beats_the_base_on_held_out_texts(spark):
 
 
 def test_class_model_sums_to_one():
-    of = np.array([0, 1, 0, 2])
-    m = class_lm.ClassModel(of, np.array([0, 1, 2, 3]), np.array([1, 2, 3, 0]), np.array([5, 4, 3, 2]), np.array([7, 4, 3, 2]), np.array([3, 2, 1, 1]))
+    tokens, words = np.array([10.0, 4, 2]), np.array([4.0, 2, 1])
+    m = class_lm.ClassModel(np.array([[3.0, 5, 2], [3, 0, 1], [0, 0, 0]]), tokens, words)
     assert np.allclose((10.0**m.jump).sum(1), 1)
+    # The words of a class and one unknown word share all of it.
+    assert np.allclose((tokens + 0.5 * words + 0.5) / 10.0**m.room, 1)
+
+
+def test_class_scores_are_the_counted_ones(spark, monkeypatch):
+    """Words of three ranks: exchanged, inserted and held by all workers, inserted and joined."""
+    monkeypatch.setattr(class_lm, "CORE", 30)
+    monkeypatch.setattr(class_lm, "FREQUENT", 60)
+    docs, rows = odd_documents(spark)
+    learn = docs.filter(F.crc32(F.col("doc_id").cast("string")) % 5 != 1).select(F.coalesce("text", F.lit("")).alias("text"))
+    vocabulary = class_lm.count_words(learn).cache()
+    table, end = class_lm.class_table(learn, vocabulary, learn.count(), vocabulary.count() + 1, shared.Scratch(spark, "test"))
+    of = {bytes(r.word).decode(): r["class"] for r in table.collect()} | {None: end}
+    assert len(of) == vocabulary.count() + 1
+    want = brute.class_scores(rows, of, max(of.values()) + 1)
+    for r in class_lm.class_lm_scores(docs).collect():
+        assert abs(r.score - want[r.doc_id]) < 1e-6 * max(1, abs(want[r.doc_id]))
+
+
+def test_insertion_is_the_best_of_all_classes():
+    """The sparse gain against the likelihood computed anew with the word in each class."""
+    r = np.random.default_rng(5)
+    matrix = r.integers(0, 30, (5, 5)).astype(float)
+    total = matrix.sum(1) + r.integers(1, 9, 5)
+    out, into = r.integers(0, 4, (40, 5)), r.integers(0, 4, (40, 5))
+    f = lambda x: np.where(x > 0, x * np.log(np.maximum(x, 1)), 0)
+    want = []
+    for a, b in zip(out, into, strict=True):
+        gains = []
+        for c in range(5):
+            m = matrix.copy()
+            m[c] += a
+            m[:, c] += b
+            gains.append(f(m).sum() - 2 * (f(total[c] + max(a.sum(), b.sum())) - f(total[c])))
+        want.append(int(np.argmax(gains)))
+    word, code = np.nonzero(np.hstack([out, into]))
+    n = np.hstack([out, into])[word, code].astype(float)
+    rows = out.any(1) | into.any(1)
+    found = class_lm.best_classes(word, code, n, 40, matrix, total)
+    assert found[rows].tolist() == np.array(want)[rows].tolist()
+
+
+def test_class_lm_rows_without_id_or_repeated(spark):
+    docs = spark.createDataFrame([(None, "a b"), (1, "a b"), (1, "a b"), (2, None)], "doc_id long, text string")
+    out = class_lm.class_lm_scores(docs).collect()
+    assert sorted((str(r.doc_id), r.n_tokens) for r in out) == [("1", 3), ("1", 3), ("2", 1), ("None", 3)]
+    assert {r.held_out for r in out if r.doc_id is None} == {False}
 
 
 def test_token_counts_are_the_library_s(spark):
@@ -222,6 +352,17 @@ def test_token_counts_are_the_library_s(spark):
     assert token_counts.count_tokens(empty(spark)).count() == 0
 
 
+def test_vocabulary_whose_tokens_carry_white_space_is_refused(spark):
+    token_counts.require_pieces("word_bpe_49k.json")
+    with pytest.raises(ValueError):
+        token_counts.count_tokens(empty(spark), "byte_bpe_50k.json")
+
+
+def test_token_counts_of_rows_without_id_or_repeated(spark):
+    docs = spark.createDataFrame([(None, "a b"), (1, "a b"), (1, "a b"), (2, None)], "doc_id long, text string")
+    assert sorted((str(r.doc_id), r.n_tokens > 0) for r in token_counts.count_tokens(docs).collect()) == [("1", True), ("1", True), ("2", False), ("None", True)]
+
+
 def test_toxicity(spark):
     d = "/root/testdata/sf0.1"
     out = toxicity.op8_toxicity(spark, d).join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id")
@@ -236,6 +377,23 @@ def test_toxicity(spark):
     assert toxicity.toxicity(empty(spark), labels).count() == 0
 
 
+def test_toxicity_of_rows_without_id_or_repeated(spark):
+    texts = ["what a fine day it is", "you are such a zzbad person", "nothing to see here", "zzbad zzbad and more"]
+    rows = [(i, texts[i % 4] + f" w{i}") for i in range(400)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(400)] + [(None, 1), (7, None)], "doc_id long, toxic int")
+    docs = spark.createDataFrame([*rows, (None, texts[1]), (1, texts[1]), (1, texts[1]), (9999, ""), (9998, None)], "doc_id long, text string")
+    out = toxicity.toxicity(docs, labels).collect()
+    assert len(out) == 405 and all(r.predicted == 1 for r in out if r.doc_id in (None, 1))
+    assert {r.predicted for r in out if r.doc_id in (9998, 9999)} == {0}
+
+
+def test_linear_model_sees_words_that_no_voter_has():
+    texts = [f"plain words number {i}" for i in range(60)] + [f"slurx slury number {i}" for i in range(20)]
+    w = toxicity.fit_linear(*toxicity.text_features([t.encode() for t in texts]), np.r_[np.zeros(60), np.ones(20)])
+    numbers, starts = toxicity.text_features([b"slury alone", b"plain alone"])
+    assert (w[:-1] >= 0).all() and (np.add.reduceat(w[numbers], starts) > 0).tolist() == [True, False]
+
+
 PAGES = [
     (None, ""),
     ("", ""),
@@ -245,6 +403,9 @@ PAGES = [
     ("<body><div class='post'><p>First paragraph with many words in it, to be sure.</p><p>Second &lt;one&gt; here with many words as well.</p></div><div id=sidebar>no no no</div><section class=comments><p>nice</p></section></body>", "First paragraph with many words in it, to be sure.\nSecond <one> here with many words as well."),
     ("<main><ul><li>a<li>b</ul><script>if (a < b) { x = '<p>no</p>' }</script><style>p{}</style><!-- <p>no</p> --></main>", "a\nb"),
     ("<article><p>open <i>never closed", "open never closed"),
+    ("<body><div class='content has-sidebar'><p>A long text that is the article of this page, really.</p><p>More of it.</p></div><div>tiny</div></body>", "A long text that is the article of this page, really.\nMore of it."),
+    ("<body><div class='story share-enabled'><p>A long text that is the article.</p><p>More of it here.</p></div></body>", "A long text that is the article.\nMore of it here."),
+    ("<body><div class='ad'>Buy this thing now, it is a very good thing to buy.</div><div><h1>Title</h1><p>Short.</p></div></body>", "Title\nShort."),
 ]
 
 
@@ -267,6 +428,21 @@ def test_html_extraction_of_given_pages(spark):
     assert html_extract.extract_main_text(pages.limit(0)).count() == 0
 
 
+def test_density_leads_without_containers(spark):
+    """The given pages with their containers renamed: only the densities say where the article is."""
+    for r in spark.read.parquet(f"{SF}/pages.parquet").collect():
+        want = html_extract.main_text(r.html)
+        for name in ("div", "div class='story has-sidebar'"):
+            assert html_extract.main_text(r.html.replace("<article>", f"<{name}>").replace("</article>", "</div>")) == want
+
+
+def test_deep_and_repeated_pages(spark):
+    deep = "<div>" * 20_000 + "deep text" + "</div>" * 20_000
+    pages = spark.createDataFrame([(1, "u", deep, "x"), (1, "u", deep, "x"), (None, None, "<p>a b", "x"), (2, "v", "<p>" + "word " * 300_000, "x")], "page_id long, url string, html string, text string")
+    out = html_extract.extract_main_text(pages).collect()
+    assert sorted((str(r.page_id), r.n_chars) for r in out) == [("1", 9), ("1", 9), ("2", 5 * 300_000 - 1), ("None", 3)]
+
+
 def test_exact_dedup(spark):
     docs, rows = odd_documents(spark)
     norm = {i: re.sub(r"[\x20\x09-\x0D]+", " ", t or "") for i, t in rows}

@@ -155,7 +155,7 @@ def fit_linear(numbers: np.ndarray, starts: np.ndarray, target: np.ndarray) -> n
     bias = 1 << FEATURE_BITS
     often = np.bincount(numbers, minlength=bias + 1) >= LEAST_TEXTS
     sizes = np.diff(np.append(starts, len(numbers)))
-    rows = np.repeat(np.arange(len(sizes)), sizes)
+    rows = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
     keep = often[numbers] | (numbers == bias)
     numbers, rows = numbers[keep], rows[keep]
     starts = np.searchsorted(rows, np.arange(len(sizes)))
@@ -180,7 +180,13 @@ def fit(texts: list[str], toxic: np.ndarray) -> np.ndarray:
     voters = Voters(lexicon)
     fired = np.array([voters.votes(t) for t in texts], np.float32)
     fired *= fired[toxic == 1].mean(0) >= 2 * fired[toxic == 0].mean(0)  # a pattern that speaks for neither class casts no vote
-    return fit_linear(*text_features([t.encode() for t in texts]), label_model(fired))
+    numbers, starts, before = [], [], 0
+    for _, part in chunks([], [t.encode() for t in texts]):
+        found, at = text_features(part)
+        numbers.append(found.astype(np.int32))
+        starts.append(at + before)
+        before += len(found)
+    return fit_linear(np.concatenate(numbers), np.concatenate(starts), label_model(fired))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
