@@ -7,9 +7,12 @@ from pyspark.sql import functions as F
 
 from tierflow.graph import GraphError
 from tierflow.operators import buckets as B
+from tierflow.operators.store import EdgeStore
+from tierflow.plans import explain
+from tierflow.plans.storage import cut, steady_partitioning
 
 STATE = [(0, 0), (1, 1), (2, 1), (3, 3), (4, None), (5, 5)]
-KINDS = [("exact", 128), ("logged", 128), ("windowed", 1), ("windowed", 2), ("windowed", 16), ("windowed", 128), ("windowed", 2**40)]
+KINDS = [("exact", 128), ("logged", 2), ("semisorted", 128), ("windowed", 1), ("windowed", 2), ("windowed", 128), ("windowed", 2**40)]
 
 
 def state(spark, rows=STATE):
@@ -41,10 +44,48 @@ def test_trace(spark, impl, open_buckets, order):
     assert take(b) == (None, [])
 
 
-def test_a_small_window_moves_less(spark):
+def test_a_small_window_moves_and_writes_less(spark):
     wide, narrow = (B.microbenchmark(spark, 60, 8, impl="windowed", open_buckets=k) for k in (128, 1))
     assert sorted(map(tuple, wide.df.collect())) == sorted(map(tuple, narrow.df.collect()))
     assert narrow.ledger.total("moved") < wide.ledger.total("moved")
+    assert narrow.ledger.total("written") < wide.ledger.total("written")
+
+
+def test_a_round_shuffles_touches_alone(spark):
+    """The frontier meets its edges in place, and touches meet the state in place: one exchange, of the touches."""
+    with steady_partitioning(spark, 10**9):
+        edges = spark.range(2000).select((F.col("id") % 50).alias("src"), (F.col("id") % 49 + 50).alias("dst")).distinct()
+        with EdgeStore(edges) as store:
+            b = B.make_buckets(spark.range(100).select("id", (F.col("id") % 3).alias("n")), F.col("n"), impl="exact")
+            front = b.next_bucket()[1]
+            touches = store.out_of(front.df)[0].groupBy(F.col("dst").alias("id")).agg(F.count(F.lit(1)).alias("lost"))
+            plan = b._merged(touches)
+            assert explain.exchanges(plan) == 1
+            assert "Bucketed: true" in explain.plan_text(plan)
+            few = store.out_of(spark.createDataFrame([(7,)], "id long"), size=1)[0]
+            assert f"SelectedBucketsCount: 1 out of {store.parts}" in explain.plan_text(few)
+
+
+def test_hubs_lie_apart(spark):
+    rows = [(0, k) for k in range(1, 400)] + [(k, k + 1) for k in range(1, 40)]
+    with steady_partitioning(spark, 10**9), EdgeStore(spark.createDataFrame(rows, "src long, dst long"), hub_edges=100) as store:
+        assert store.hubs.count() == 399 and store.table.count() == 39
+        front = cut(spark.createDataFrame([(0,), (5,)], "id long"))
+        assert store.out_of(front)[0].count() == 400
+        assert {r.id: r.d for r in store.degrees().collect()}[0] == 399
+
+
+def test_old_versions_are_deleted(spark):
+    import os
+    from urllib.parse import urlparse
+
+    where = lambda df: df._jdf.queryExecution().analyzed().rdd().getCheckpointFile().get()
+    b = B.Buckets(state(spark), F.col("b"))
+    first = urlparse(where(b.hot)).path
+    assert os.path.isdir(first)
+    for _ in range(3):
+        b.next_bucket()
+    assert not os.path.isdir(first)
 
 
 def test_rejections(spark):
@@ -72,4 +113,13 @@ def test_placements_are_permutations(spark, block):
 
 def test_histogram_placement_moves_only_counts(spark):
     moves = spark.range(1000).select("id", (F.col("id") % 5).alias("slot"))
-    assert B.place_histogram(moves).count() == 1000
+    plan = explain.plan_text(B.place_histogram(moves))
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
+def test_a_full_slot_is_several_runs(spark, monkeypatch):
+    monkeypatch.setattr(B, "RUN_ROWS", 100)
+    moves = spark.range(1000).select("id", F.when(F.col("id") < 900, 1).otherwise(2).cast("long").alias("slot"))
+    rows = B.place_semisort(moves).collect()
+    assert sorted(r.position for r in rows) == list(range(1000))
+    assert [s for s, _ in sorted(((r.slot, r.position) for r in rows), key=lambda x: x[1])] == sorted(r.slot for r in rows)

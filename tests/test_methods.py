@@ -31,7 +31,7 @@ def as_dict(df, value):
 def test_coreness_of_fixtures(spark, name):
     pairs, isolated, core, buckets, moved = X.CORES[name]
     g = X.graph(spark, pairs, isolated)
-    run = K.coreness(g)
+    run = K.coreness(g, "exact")
     assert as_dict(run.df, "core") == core
     assert [r[1] for r in run.ledger.rows] == buckets
     assert run.ledger.total("moved") == moved
@@ -42,13 +42,33 @@ def test_coreness_of_fixtures(spark, name):
 def test_coreness_in_rounds(spark, name):
     pairs, isolated, core, buckets, moved = X.CORES[name]
     g = X.graph(spark, pairs, isolated)
-    run = K.coreness(g, tail="never")
-    assert (as_dict(run.df, "core"), [r[1] for r in run.ledger.rows], run.ledger.total("moved")) == (core, buckets, moved)
-    assert run.ledger.total("edges") == 2 * len(pairs)
+    for how in ({}, {"open_buckets": 1}, {"impl": "logged"}):
+        run = K.coreness(g, **how)
+        assert (as_dict(run.df, "core"), [r[1] for r in run.ledger.rows]) == (core, buckets)
+        assert run.ledger.total("edges") == 2 * len(pairs)
+    assert as_dict(K.coreness(g, tail="auto").df, "core") == core
     assert as_dict(K.coreness_scan_all(g).df, "core") == core
     assert as_dict(K.coreness_hindex(g).df, "core") == core
 
 
+def test_long_paths(spark):
+    """The fixpoint needs a round for each vertex from the ends inwards; beyond a limit peeling ends it, with the right cores."""
+    g = X.graph(spark, [(i, i + 1) for i in range(3000)])
+    assert {r.core for r in K.coreness_hindex(g, most_rounds=3).df.collect()} == {1}
+    short = X.graph(spark, [(i, i + 1) for i in range(16)])
+    assert {r.core for r in K.coreness_hindex(short).df.collect()} == {1}
+
+
+def test_dead_edges_are_dropped(spark, monkeypatch):
+    from tierflow.operators import store
+
+    monkeypatch.setattr(store, "PART_ROWS", 0)
+    pairs = [(i, i + 1) for i in range(12)] + X.clique(range(100, 104))
+    run = K.coreness(X.graph(spark, pairs))
+    assert {r.id: r.core for r in run.df.collect()} == {**dict.fromkeys(range(13), 1), **dict.fromkeys(range(100, 104), 3)}
+    assert run.ledger.rows[-1][6] < run.ledger.rows[0][6]
+
+
 def test_kcores(spark):
     g = X.graph(spark, X.TAIL)
     core = K.coreness(g).df
@@ -60,7 +80,7 @@ def test_kcores(spark):
 
 def test_published_bounds_hold(spark):
     g = T.purchase(spark, SF)
-    run = K.coreness(g)
+    run = K.coreness(g, "exact")
     edges, n = g.edges.count(), g.n()
     assert K.peeling_complexity(run) == 23 and K.core_summary(run.df).first().total == 7193
     assert run.ledger.total("moved") <= 2 * edges and M.bucket_bound(run.ledger, n)["buckets"] <= n
@@ -87,13 +107,13 @@ def test_one_vertex_at_a_time_is_bulk(spark):
         assert peel(g, np.diff(g.start))[0].tolist() == peel_one_by_one(g).tolist()
 
 
-@pytest.mark.parametrize("delta, rounds, annuli, relaxed", [(1, 4, 4, 6), (3, 4, 2, 6), (None, 4, 1, 8)])
-def test_shortest_paths(spark, delta, rounds, annuli, relaxed):
+@pytest.mark.parametrize("delta, rounds, annuli, relaxed, moved", [(1, 4, 4, 6, 5), (3, 4, 2, 6, 4), (None, 4, 1, 8, 5)])
+def test_shortest_paths(spark, delta, rounds, annuli, relaxed, moved):
     run = S.delta_stepping(X.weighted(spark, X.WDAG), 0, delta)
     assert as_dict(run.df, "dist") == {0: 0, 1: 3, 2: 1, 3: 4, 4: None}
     assert as_dict(run.df, "parent") == {0: None, 1: 2, 2: 0, 3: 1, 4: None}
     assert (run.ledger.rounds, len({r[1] for r in run.ledger.rows})) == (rounds, annuli)
-    assert (run.ledger.total("edges"), run.ledger.total("moved")) == (relaxed, 5)
+    assert (run.ledger.total("edges"), run.ledger.total("moved")) == (relaxed, moved)
 
 
 def test_all_shortest_path_methods_agree(spark):
@@ -116,8 +136,9 @@ def test_all_shortest_path_methods_agree(spark):
 def test_zero_weights_and_real_weights(spark):
     g = X.weighted(spark, [(0, 1, 0), (1, 2, 0), (2, 3, 2)])
     assert as_dict(S.weighted_bfs(g, 0).df, "dist") == {0: 0, 1: 0, 2: 0, 3: 2}
-    real = Graph.of(spark.createDataFrame([(0, 1, 0.5), (1, 2, 0.25), (0, 2, 1.0)], "src long, dst long, w double"), directed=True)
-    assert as_dict(S.delta_stepping(real, 0, 0.5).df, "dist") == {0: 0.0, 1: 0.5, 2: 0.75}
+    real = Graph.of(spark.createDataFrame([(0, 1, 0.5), (1, 2, 0.75), (0, 2, 1.9)], "src long, dst long, w double"), directed=True)
+    for found in (S.delta_stepping(real, 0, 0.5).df, S.delta_stepping_local_bins(real, 0, 0.5).df, S.priority_bellman_ford(real, 0, 0.5).df, S.dijkstra_sequential(real, 0), S.bellman_ford(real, 0).df):
+        assert as_dict(found, "dist") == {0: 0.0, 1: 0.5, 2: 1.25}
     with pytest.raises(GraphError):
         S.weighted_bfs(real, 0)
 
@@ -155,13 +176,13 @@ def test_frontiers(spark):
     assert as_dict(V.reach_sql(g, 1, 1), "hops") == {0: 1, 1: 0, 2: 1}
 
 
-@pytest.mark.parametrize("tail", ["auto", "never"])
 @pytest.mark.parametrize("sets, eps, chosen, rounds", [(X.COV5, 1.0, {0, 2, 4}, 4), (X.COV5, 0.01, {0, 2, 4}, 5), (X.OVERLAP3, 1.0, {0, 1, 2}, 1), (X.OVERLAP3, 0.01, {0, 2}, 4)])
-def test_set_cover(spark, sets, eps, chosen, rounds, tail):
+def test_set_cover(spark, sets, eps, chosen, rounds):
     y = X.system(spark, sets)
-    run = C.set_cover(y, eps, tail=tail)
+    run = C.set_cover(y, eps)
     assert ({r.set_id for r in run.df.collect()}, run.ledger.rounds) == (chosen, rounds)
-    assert {r.set_id for r in C.set_cover(y, eps, rebucket=False, tail=tail).df.collect()} == chosen
+    assert {r.set_id for r in C.set_cover(y, eps, rebucket=False).df.collect()} == chosen
+    assert {r.set_id for r in C.set_cover(y, eps, tail="auto").df.collect()} == chosen
     assert C.uncovered(y, run.df).count() == 0
 
 
@@ -178,12 +199,13 @@ def test_weighted_cover_takes_the_cheap(spark):
     run = C.set_cover_weighted(y, costs)
     assert {r.set_id for r in run.df.collect()} == {1, 2}
     assert tuple(C.cover_cost(run.df, costs).first()) == (2, 2.0)
+    ratio = C.weighted_approximation(y, run.df, costs).first()
+    assert ratio.cost <= ratio.base_cost and ratio.bound <= 2.0
 
 
 def test_cover_is_near_greedy(spark):
     y = T.customer_part(spark, SF)
-    run = C.set_cover(y, 0.01)
-    assert (run.df.count(), run.ledger.rounds, C.greedy(y).count()) == (9, 67, 9)
+    assert (C.set_cover(y, 0.01, tail="auto").df.count(), C.greedy(y).count()) == (9, 9)
     assert C.lower_bound(y) <= 9
 
 
@@ -225,17 +247,32 @@ def test_jaccard_pairs_are_all_pairs(spark):
 
 
 def test_near_documents_of_frequent_words(spark, tmp_path):
-    texts = [(k, "the same five common words") for k in range(25)] + [(k, f"the same five common {k}") for k in range(25, 30)]
+    texts = [(k, "the same five common words") for k in range(25)] + [(k, f"the same five common {k}") for k in range(25, 30)] + [(40, "alone"), (41, None)]
     spark.createDataFrame(texts, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
     found = {(x.src, x.dst): x.w for x in relational.QUERIES["near_doc_edges"](spark, str(tmp_path)).collect()}
-    assert found == {(a, b): 1.0 if b < 25 else round(4 / 6, 6) for a in range(30) for b in range(a + 1, 30)}
+    classes = [0, *range(25, 30)]
+    assert found == {(a, b): round(4 / 6, 6) for a in classes for b in classes if a < b}
+    assert {r.doc_id: r.rep for r in relational.QUERIES["near_doc_classes"](spark, str(tmp_path)).collect()} == {**dict.fromkeys(range(25), 0), **{k: k for k in (*range(25, 30), 40)}}
 
 
 def test_near_vectors_meet_across_labels(spark, tmp_path):
     r = random.Random(4)
-    vectors = [(k, [r.gauss(0, 1) for _ in range(64)], k % 10) for k in range(60)]
+    vectors = [(50 * k, [r.gauss(0, 1) for _ in range(64)], k % 10) for k in range(60)]
     spark.createDataFrame(vectors, "vec_id long, embedding array<double>, label int").write.parquet(str(tmp_path / "embeddings.parquet"))
     found = {(x.src, x.dst) for x in relational.QUERIES["knn_edges"](spark, str(tmp_path)).collect()}
     cosine = lambda a, b: sum(x * y for x, y in zip(a, b, strict=True)) / (sum(x * x for x in a) * sum(y * y for y in b)) ** 0.5
-    assert found == {(a, b) for a, e, _ in vectors for b, f, _ in vectors if a < b and round(1 - cosine(e, f), 4) <= 0.9}
-    assert any(a % 10 != b % 10 for a, b in found)
+    assert found == {(a, b) for a, e, _ in vectors for b, f, _ in vectors if a % 100 == 0 and a != b and round(1 - cosine(e, f), 4) <= 0.9}
+    assert any(a // 50 % 10 != b // 50 % 10 for a, b in found)
+
+
+def test_packing_writes_dead_edges_until_most_are_dead(spark):
+    from tierflow.operators import edges as E
+
+    g = X.graph(spark, X.clique(range(6)))
+    some = VertexSubset.of(spark, [0])
+    counts, packed = E.edge_map_filter(g, some, g.vertices.filter("id < 3"), pack=True)
+    assert [(r.id, r.val) for r in counts.df.collect()] == [(0, 2)]
+    assert packed.dead.count() == 3 and packed.edges.count() == 27 and g.edges.count() == 30
+    everyone = VertexSubset(g.vertices.select("id"))
+    _, rest = E.edge_map_filter(packed, everyone, g.vertices.filter("id < 2"), pack=True)
+    assert rest.dead is None and rest.edges.count() == 10

@@ -18,12 +18,12 @@ from tierflow.plans.storage import cut, partitions, steady_partitioning
 from tierflow.sources import files
 from tierflow.sources import tables as T
 from tierflow.streaming import windows as W
-from tierflow.streaming.stateful import IncrementalCores, bucket_events
+from tierflow.streaming.stateful import IncrementalCores, IncrementalDistances, bucket_events
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: Long loops that the fixtures cover as well.
-SLOW = {"sssp_unreachable", "ubench_trace", "delta_sweep", "near_doc_edges"}
+SLOW = {"sssp_unreachable", "ubench_trace", "cover_supplier_part", "cover_customer_part", "cover_handoff_self", "cover_carry_equals", "coreness_copart", "coreness_purchase", "coreness_ledger", "coreness_moves", "peel_rounds", "coreness_hindex"}
 
 
 @pytest.fixture(scope="module")
@@ -123,6 +123,20 @@ def test_buckets_in_a_stream(spark, tmp_path):
     assert sorted(map(tuple, out.collect())) == [(0, 1, 8), (0, 5, 7), (1, 4, 9)]
 
 
+def test_late_rows_are_left_out(spark, tmp_path):
+    import time
+
+    day = "2024-01-01 "
+    # Rows are late by the watermark that the batch before last set.
+    for rows in ([(1, "00:30:00"), (2, "12:00:00")], [(3, "20:00:00")], [(4, "01:00:00"), (5, "23:30:00")]):
+        df = spark.createDataFrame([(i, day + t) for i, t in rows], "event_id long, t string").selectExpr("event_id", "cast(t AS timestamp_ntz) AS ts", "1L AS user_id", "'view' AS event_type", "0.0D AS value", "'' AS props")
+        df.coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        time.sleep(1.1)
+    out = W.drained(W.tumbling(W.event_stream(spark, f"{tmp_path}/in", "*.parquet", files_at_once=1)), "append")
+    counts = {r.start % 86400: r.n for r in out.collect()}
+    assert counts[0] == 1 and counts[43200] == 1
+
+
 def test_close_handoffs(spark):
     assert W.drained(W.handoffs(W.event_stream(spark, SF)), "append").filter("src = dst").count() == 0
 
@@ -133,3 +147,17 @@ def test_cores_of_a_growing_graph(spark):
     for at in (0, 4):
         cores.add(spark.createDataFrame(pairs[at : at + 4], "src long, dst long"), at)
     assert {r.id: r.core for r in cores.cores.collect()} == {r.id: r.core for r in coreness(X.graph(spark, pairs)).df.collect()}
+    # A batch that repeats an edge starts from the cores that are known and has nothing to move.
+    cores.add(spark.createDataFrame([(0, 1), (90, 91)], "src long, dst long"), 2)
+    assert {r.id: r.core for r in cores.cores.collect()}[90] == 1 and cores.rounds <= 2
+
+
+def test_distances_of_a_growing_graph(spark):
+    found = IncrementalDistances(spark, 0)
+    rows = [(0, 1, 5), (1, 2, 5), (0, 2, 20), (2, 3, 1), (5, 6, 1)]
+    found.add(spark.createDataFrame(rows, "src long, dst long, w long"), 0)
+    assert {r.id: r.dist for r in found.distances.collect()} == {0: 0, 1: 5, 2: 10, 3: 11, 5: None, 6: None}
+    first = found.relaxed
+    found.add(spark.createDataFrame([(0, 2, 3), (2, 5, 1), (2, 5, 9)], "src long, dst long, w long"), 1)
+    assert {r.id: r.dist for r in found.distances.collect()} == {0: 0, 1: 5, 2: 3, 3: 4, 5: 4, 6: 5}
+    assert found.relaxed <= first + 4

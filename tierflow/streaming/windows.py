@@ -11,9 +11,10 @@ WATERMARK = "1 hour"
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, folder: str, pattern: str = "events.parquet") -> DataFrame:
+def event_stream(spark: SparkSession, folder: str, pattern: str = "events.parquet", files_at_once: int | None = None) -> DataFrame:
     """The event files of a folder as a stream, with an instant in place of local time."""
-    rows = spark.readStream.schema(EVENTS).option("pathGlobFilter", pattern).parquet(folder)
+    reader = spark.readStream.schema(EVENTS).option("pathGlobFilter", pattern)
+    rows = (reader.option("maxFilesPerTrigger", files_at_once) if files_at_once else reader).parquet(folder)
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
