@@ -15,6 +15,12 @@ STATE = [(0, 0), (1, 1), (2, 1), (3, 3), (4, None), (5, 5)]
 KINDS = [("exact", 128), ("logged", 2), ("semisorted", 128), ("windowed", 1), ("windowed", 2), ("windowed", 128), ("windowed", 2**40)]
 
 
+@pytest.fixture(autouse=True, params=[0])
+def tiers(request, monkeypatch):
+    """Small states in two tiers as well."""
+    monkeypatch.setattr(B, "TIER_ROWS", request.param)
+
+
 def state(spark, rows=STATE):
     return spark.createDataFrame(rows, "id long, b long")
 

@@ -22,8 +22,9 @@ from tierflow.streaming.stateful import IncrementalCores, IncrementalDistances,
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-#: Long loops that the fixtures cover as well.
-SLOW = {"sssp_unreachable", "ubench_trace", "cover_supplier_part", "cover_customer_part", "cover_handoff_self", "cover_carry_equals", "coreness_copart", "coreness_purchase", "coreness_ledger", "coreness_moves", "peel_rounds", "coreness_hindex"}
+#: Long loops, which the fixtures cover as well, and of these some that are run here all the same.
+LOOPS = ("bkt_", "sssp_", "wbfs_", "stream_", "coreness_", "cover_", "ubench_", "peel_")
+PICKED = "bkt_window_trace sssp_light_heavy wbfs_handoff_directed stream_session coreness_narrow_window coreness_tail coreness_bound cover_coarse cover_tail cover_weighted_supplier cover_uncovered_zero".split()
 
 
 @pytest.fixture(scope="module")
@@ -35,8 +36,7 @@ def duck():
 
 
 def picked():
-    names = [n for n in catalog.oracle_sql() if n not in SLOW]
-    return [n for n in names if not n.startswith(("bkt_", "sssp_", "wbfs_", "stream_"))] + ["bkt_window_trace", "bkt_decreasing_trace", "sssp_light_heavy", "wbfs_handoff_directed", "stream_session"]
+    return [n for n in catalog.oracle_sql() if not n.startswith(LOOPS)] + PICKED
 
 
 @pytest.mark.parametrize("name", picked())

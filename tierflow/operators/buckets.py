@@ -17,13 +17,15 @@ from tierflow.graph import GraphError
 from tierflow.operators.kernels import SequentialBuckets, in_one_task
 from tierflow.operators.rounds import Ledger, Run
 from tierflow.operators.subset import VertexSubset
-from tierflow.plans.storage import BROADCAST_ROWS, cut, cut_measured, delete, drop_cut, partitions, shared_root, steady_partitioning
+from tierflow.plans.storage import BROADCAST_ROWS, PART_ROWS, cut, cut_measured, delete, drop_cut, partitions, shared_root, steady_partitioning
 
 OPEN_BUCKETS = 128
 BLOCK = 2048
 OVERFLOW = -1
 #: Buckets from the current one on whose sizes are counted ahead, so that the next frontier's size is known.
 AHEAD = 8
+#: A state of at most so many rows is one tier, whatever its window.
+TIER_ROWS = PART_ROWS
 #: Rows of one run of a slot: a fuller slot is dealt to several tasks.
 RUN_ROWS = 1 << 22
 
@@ -73,7 +75,7 @@ class Buckets:
     def _write(self, rows: DataFrame, **measures: Column) -> None:
         """A new version of the hot rows, in one job, and what the driver knows of them."""
         found = {"least": F.min(F.when(self._open(), self._ahead())), "open": F.count_if(self._open()), "rows": F.count(F.lit(1)), **measures}
-        if self.cur is not None:
+        if self.cur is not None and self.parts > AHEAD:
             found |= {f"near_{j}": F.count_if(self._ahead() == self.cur * self.sign + j) for j in range(AHEAD)}
         fresh, self.seen = cut_measured(rows, self.columns, **found)
         self._retire(self.hot)
@@ -229,7 +231,8 @@ class WindowedBuckets(Buckets):
         self.low, self.refills = found["least"], self.refills + 1
         self.seen = {"least": found["least"], "open": None, "rows": found["rows"]}
         self.all_rows = found["rows"]
-        whole = found["least"] is None or found["most"] < found["least"] + self.open_buckets
+        # Rows of less than one part are read at once in any case, so they are not split.
+        whole = found["least"] is None or found["most"] < found["least"] + self.open_buckets or found["rows"] <= TIER_ROWS
         self.cold, self.hot, self.cur_hot_is_view = (None, fresh, False) if whole else (fresh, fresh.filter(self._open()), True)
 
     def _write(self, rows: DataFrame, **measures: Column) -> None:

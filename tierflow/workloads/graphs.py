@@ -385,6 +385,8 @@ query("cover_customer_part", Q.cover_query("customer_part", 0.1))(lambda s, d: C
 query("cover_supply_self", Q.cover_query("supply", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(T.supply(s, d)), 0.01, tail="auto").df.select(*CHOSEN))
 query("cover_handoff_self", Q.cover_query("handoff", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 0.01).df.select(*CHOSEN))
 query("cover_carry_equals", Q.cover_query("handoff", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 0.01, rebucket=False).df.select(*CHOSEN))
+query("cover_coarse", Q.cover_query("handoff", 1.0))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 1.0).df.select(*CHOSEN))
+query("cover_carry_coarse", Q.cover_query("handoff", 1.0))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 1.0, rebucket=False).df.select(*CHOSEN))
 query("cover_tail", Q.cover_query("customer_part", 0.01))(lambda s, d: C.set_cover(T.customer_part(s, d), 0.01, tail="auto").df.select(*CHOSEN))
 query("cover_greedy_size")(lambda s, d: C.cover_cost(C.greedy(T.customer_part(s, d))))
 HELD = f"""WITH RECURSIVE {Q.system('customer_part')} SELECT count(DISTINCT elem_id) AS elements, count(DISTINCT elem_id) FILTER (WHERE set_id IS NULL) AS uncovered FROM holds"""
