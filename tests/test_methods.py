@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from tests import fixtures as X
 from tierflow.graph import Graph, GraphError, SetSystem
-from tierflow.operators import buckets
+from tierflow.operators import buckets as B
 from tierflow.operators import coreness as K
 from tierflow.operators import measures as M
 from tierflow.operators import setcover as C
@@ -41,7 +41,7 @@ def test_coreness_of_fixtures(spark, name):
 
 @pytest.mark.parametrize("name", ["k4tail_isolated", "bridge"])
 def test_coreness_in_rounds(spark, name, monkeypatch):
-    monkeypatch.setattr(buckets, "TIER_ROWS", 0)
+    monkeypatch.setattr(B, "TIER_ROWS", 0)
     pairs, isolated, core, buckets, moved = X.CORES[name]
     g = X.graph(spark, pairs, isolated)
     for how in ({}, {"open_buckets": 1}, {"impl": "logged"}):
