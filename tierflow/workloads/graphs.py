@@ -380,7 +380,7 @@ def _(s, d):
 
 # Set cover
 CHOSEN = ("set_id", "won")
-query("cover_supplier_part", Q.cover_query("supplier_part", 0.01))(lambda s, d: C.set_cover(T.supplier_part(s, d), 0.01).df.select(*CHOSEN))
+query("cover_supplier_part", Q.cover_query("supplier_part", 0.01))(lambda s, d: C.set_cover(T.supplier_part(s, d), 0.01, tail="auto").df.select(*CHOSEN))
 query("cover_customer_part", Q.cover_query("customer_part", 0.1))(lambda s, d: C.set_cover(T.customer_part(s, d), 0.1).df.select(*CHOSEN))
 query("cover_supply_self", Q.cover_query("supply", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(T.supply(s, d)), 0.01, tail="auto").df.select(*CHOSEN))
 query("cover_handoff_self", Q.cover_query("handoff", 0.01))(lambda s, d: C.set_cover(SetSystem.from_graph(handoff_sym(s, d)), 0.01).df.select(*CHOSEN))
