@@ -17,6 +17,7 @@ from tierflow.plans import explain
 from tierflow.plans.storage import cut, partitions, steady_partitioning
 from tierflow.sources import files
 from tierflow.sources import tables as T
+from tierflow.sources.generated import random_neighbours
 from tierflow.streaming import windows as W
 from tierflow.streaming.stateful import IncrementalCores, IncrementalDistances, bucket_events
 
@@ -57,6 +58,14 @@ def test_edge_files(spark, tmp_path, fmt):
     assert sorted(map(tuple, files.read_edges(spark, f"{tmp_path}/e", fmt).select("src", "dst").collect())) == sorted(map(tuple, edges.collect()))
 
 
+def test_generated_neighbours(spark):
+    df = random_neighbours(spark, 1000, 3, 7)
+    assert df.rdd.getNumPartitions() == 7
+    assert sorted(map(tuple, df.collect())) == [(i, j, ((i * 48271 + j * 69621 + 12345) % 2147483647 * 16807) % 2147483647 % 1000) for i in range(1000) for j in range(3)]
+    assert random_neighbours(spark, 0).count() == random_neighbours(spark, 5, 0).count() == 0
+    assert random_neighbours(spark, 2, 1, 9).count() == 2
+
+
 def test_graph_store_prunes_parts(spark, tmp_path):
     g = X.graph(spark, [(i, i + 1) for i in range(200)], (999,))
     files.write_graph(g, str(tmp_path / "g"), 16)

@@ -187,12 +187,14 @@ def kcore_components(graph: Graph, cores: DataFrame, k: int) -> DataFrame:
 
 def has_kcore(graph: Graph, k: int) -> bool:
     """Whether anything is left when vertices of degree below ``k`` go, again and again, in any order."""
-    edges = stored(graph.edges.select("src", "dst"), "kcore")
-    size = edges.count()
-    while size:
-        good = edges.groupBy("src").count().filter(F.col("count") >= k).select("src")
-        edges = stored(edges.join(good, "src", "left_semi").join(good.withColumnRenamed("src", "dst"), "dst", "left_semi"), "kcore")
-        before, size = size, edges.count()
-        if before == size:
-            return True
-    return k <= 0
+    with graph.steady():
+        edges, found = cut_measured(graph.edges, ["src", "dst"], n=F.count(F.lit(1)))
+        size, before = found["n"], None
+        while size and size != before:
+            good = edges.groupBy("src").count().filter(F.col("count") >= k).select("src")
+            inner = edges.join(good, "src", "left_semi").join(good.withColumnRenamed("src", "dst"), "dst", "left_semi")
+            fresh, found = cut_measured(inner, ["src", "dst"], n=F.count(F.lit(1)))
+            drop_cut(edges)
+            edges, before, size = fresh, size, found["n"]
+        drop_cut(edges)
+    return size > 0 or k <= 0

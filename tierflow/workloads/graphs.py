@@ -19,6 +19,7 @@ from tierflow.operators import sssp as S
 from tierflow.operators import traverse as V
 from tierflow.operators.subset import VertexSubset, vertex_filter, vertex_map
 from tierflow.sources import tables as T
+from tierflow.sources.generated import random_neighbours
 from tierflow.workloads import sql as Q
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -216,6 +217,14 @@ def _(s, d):
     return s.createDataFrame(rows, "impl string, ms long, vertices_scanned long")
 
 
+@query("ablation_placement")
+def _(s, d):
+    """Time, and ids moved, of logged updates that are written from where they are and of those dealt by bucket first."""
+    n = T.load(s, d, "supplier").count()
+    runs = [(name, B.microbenchmark(s, n, 8, impl=impl).ledger) for name, impl in (("histogram", "logged"), ("semisort", "semisorted"))]
+    return s.createDataFrame([(name, ledger.rounds, ledger.total("moved"), ledger.total("ms")) for name, ledger in runs], "placement string, rounds long, moved long, ms long")
+
+
 def _degree_buckets(s, d):
     state = T.supply(s, d).out_degrees()
     return B.make_buckets(state.select("id", "d"), F.col("d"), impl="exact")
@@ -472,3 +481,22 @@ def _(s, d):
         points.append((n, b, M.ids_per_round(run.ledger), M.throughput(run.ledger)))
     half = float(M.half_performance([p[2:] for p in points]))
     return s.createDataFrame([(n, b, float(x), float(y), half) for n, b, x, y in points], "n long, buckets long, ids_per_round double, throughput double, half_length double")
+
+
+@query("measure_applications")
+def _(s, d):
+    """Where the methods stand beside the microbenchmark: ids a round and ids a second of each on one graph."""
+    g = handoff_sym(s, d)
+    runs = {
+        "coreness": K.coreness(g),
+        "weighted_bfs": S.weighted_bfs(g.with_log_weights(), 0),
+        "delta_stepping": S.delta_stepping(g.with_heavy_weights(), 0, 32768),
+        "set_cover": C.set_cover(SetSystem.from_graph(g), 1.0),
+    }
+    points = [(name, run.ledger.rounds, float(M.ids_per_round(run.ledger)), float(M.throughput(run.ledger))) for name, run in runs.items()]
+    return s.createDataFrame(points, "method string, rounds long, ids_per_round double, throughput double")
+
+
+@query("source_random_graph", f"SELECT src, slot, {pair_hash_sql('src', 'slot')} % (SELECT count(*) FROM customer) AS dst FROM (SELECT unnest(range((SELECT count(*) FROM customer))) AS src), (SELECT unnest(range(8)) AS slot)")
+def _(s, d):
+    return random_neighbours(s, T.load(s, d, "customer").count())
