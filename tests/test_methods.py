@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -16,7 +18,7 @@ from tierflow.operators import setcover as C
 from tierflow.operators import sssp as S
 from tierflow.operators import traverse as V
 from tierflow.operators.jaccard import jaccard_pairs
-from tierflow.operators.kernels import Csr, SequentialBuckets, peel, peel_one_by_one
+from tierflow.operators.kernels import Csr, DiskCsr, SequentialBuckets, peel, peel_one_by_one, shortest
 from tierflow.operators.subset import VertexSubset
 from tierflow.sources import tables as T
 from tierflow.workloads import relational
@@ -278,3 +280,19 @@ def test_packing_writes_dead_edges_until_most_are_dead(spark):
     everyone = VertexSubset(g.vertices.select("id"))
     _, rest = E.edge_map_filter(packed, everyone, g.vertices.filter("id < 2"), pack=True)
     assert rest.dead is None and rest.edges.count() == 10
+
+
+@pytest.mark.parametrize("w", [None, "long"])
+def test_sequential_baselines_hold_no_edges_in_memory(w):
+    """Edges in runs of any order, ids far apart: read from the file, they are those of the graph in memory."""
+    record = np.dtype([("to", np.int64)] + ([("w", np.int64)] if w else []))
+    rows = [(7, None, None), (10**12, 3, 5), (3, 7, 1), (3, 10**12, 5), (7, 3, 1), (3, 9, 2), (9, 3, 2), (11, None, None)]
+    held = pa.RecordBatch.from_pydict({c: pa.array([r[k] for r in rows], pa.int64()) for k, c in enumerate(("src", "dst", "w"))})
+    disk = DiskCsr(iter([held.slice(0, 3), held.slice(3)]), record, 3)
+    src, dst, weight = (np.array([r[k] for r in rows if r[1] is not None], np.int64) for k in range(3))
+    memory = Csr(np.array([7, 11]), src, dst, weight)
+    assert disk.ids.tolist() == memory.ids.tolist() == [3, 7, 9, 11, 10**12]
+    assert disk.degrees().tolist() == memory.degrees().tolist()
+    assert peel_one_by_one(disk).tolist() == peel_one_by_one(memory).tolist() == [1, 1, 1, 0, 1]
+    if w:
+        assert shortest(disk, 0).tolist() == shortest(memory, 0).tolist() == [0, 1, 2, -1, 5]
