@@ -170,3 +170,11 @@ def test_distances_of_a_growing_graph(spark):
     found.add(spark.createDataFrame([(0, 2, 3), (2, 5, 1), (2, 5, 9)], "src long, dst long, w long"), 1)
     assert {r.id: r.dist for r in found.distances.collect()} == {0: 0, 1: 5, 2: 3, 3: 4, 5: 4, 6: 5}
     assert found.relaxed <= first + 4
+
+
+def test_drained_rows_stay_off_the_driver(spark):
+    for stream, mode in ((W.sessions(W.event_stream(spark, SF)), "complete"), (W.deduplicated(W.event_stream(spark, SF)), "append")):
+        provider = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+        out = W.drained(stream, mode)
+        assert out.inputFiles() and all("drained-" in f for f in out.inputFiles())
+        assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == provider
