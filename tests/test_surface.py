@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import duckdb
+import pyarrow as pa
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 
@@ -178,3 +180,12 @@ def test_drained_rows_stay_off_the_driver(spark):
         out = W.drained(stream, mode)
         assert out.inputFiles() and all("drained-" in f for f in out.inputFiles())
         assert spark.conf.get("spark.sql.streaming.stateStore.providerClass") == provider
+
+
+def test_first_of_equal_touches_wins(spark, tmp_path):
+    """Equal touches in many row groups: the winner is the row that stands first, in both engines."""
+    rows = [(p, 3, p * 7 + k % 5, 1) for k in range(40) for p in range(50)]
+    table = pa.table({c: pa.array([r[i] for r in rows], t) for i, (c, t) in enumerate((("l_partkey", pa.int64()), ("l_orderkey", pa.int64()), ("l_suppkey", pa.int64()), ("l_linenumber", pa.int32())))})
+    pq.write_table(table, f"{tmp_path}/lineitem.parquet", row_group_size=100)
+    found = catalog.queries()["first_touch"](spark, str(tmp_path))
+    assert sorted(map(tuple, found.repartition(5).collect())) == [(p, 31, p * 7) for p in range(50)]
