@@ -12,6 +12,7 @@ from tests import fixtures as X
 from tierflow import catalog
 from tierflow.functions import primitives as P
 from tierflow.functions import udfs
+from tierflow.operators import buckets as B
 from tierflow.operators.coreness import coreness
 from tierflow.operators.edges import edge_map_sum, edges_from
 from tierflow.operators.subset import VertexSubset
@@ -189,3 +190,17 @@ def test_first_of_equal_touches_wins(spark, tmp_path):
     pq.write_table(table, f"{tmp_path}/lineitem.parquet", row_group_size=100)
     found = catalog.queries()["first_touch"](spark, str(tmp_path))
     assert sorted(map(tuple, found.repartition(5).collect())) == [(p, 31, p * 7) for p in range(50)]
+
+
+def test_source_of_equal_traces(spark):
+    """Each structure takes the ids of a given graph out in the same steps; those of the table are read."""
+    g = T.handoff(spark, SF)
+    want = sorted(map(tuple, B.microbenchmark_on(g, 8, impl="sequential").df.collect()))
+    assert {r[2] for r in want} == {r.id for r in g.vertices.collect()}
+    for impl in ("exact", "windowed"):
+        assert sorted(map(tuple, B.microbenchmark_on(g, 8, impl=impl, open_buckets=1).df.collect())) == want
+
+
+@pytest.mark.parametrize("name", ["udtf_random_neighbors", "source_random_graph"])
+def test_neighbours_are_those_of_a_table(spark, name):
+    assert any(f.endswith((".parquet")) for f in catalog.queries()[name](spark, SF).inputFiles())
