@@ -296,3 +296,18 @@ def test_sequential_baselines_hold_no_edges_in_memory(w):
     assert peel_one_by_one(disk).tolist() == peel_one_by_one(memory).tolist() == [1, 1, 1, 0, 1]
     if w:
         assert shortest(disk, 0).tolist() == shortest(memory, 0).tolist() == [0, 1, 2, -1, 5]
+
+
+def test_parts_of_a_rest_are_covered_apart(spark, monkeypatch):
+    """Three disjoint systems, more pairs together than one task takes: the cover that rounds give, and the rounds and ledger of one task."""
+    rng = random.Random(4)
+    pairs = sorted({(k * 100 + rng.randrange(9), k * 1000 + rng.randrange(30)) for k in range(3) for _ in range(70)})
+    system = SetSystem(spark.createDataFrame(pairs, "set_id long, elem_id long"))
+    by_rounds, want = C.set_cover(system, 0.1), C.set_cover(system, 0.1, tail="auto")
+    calls, split = [], C._parts
+    monkeypatch.setattr(C, "_parts", lambda *a: calls.append(split(*a)) or calls[-1])
+    found = C.set_cover(system, 0.1, tail="auto", tail_edges=80)
+    assert calls and calls[0] is not None
+    assert sorted(map(tuple, found.df.collect())) == sorted(map(tuple, want.df.collect()))
+    assert {(r.set_id, r.won) for r in found.df.collect()} == {(r.set_id, r.won) for r in by_rounds.df.collect()}
+    assert [r[:3] for r in found.ledger.rows] == [r[:3] for r in want.ledger.rows]

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 import math
 
 import pandas as pd
@@ -18,6 +19,8 @@ from tierflow.plans.storage import cut, cut_measured, drop_cut, steady_partition
 
 #: With a tail, a residual system of at most so many pairs is covered in one task.
 TAIL_EDGES = 5_000_000
+#: Passes over a residual system that is larger, once, to find whether it falls into parts of at most so many pairs.
+SPLIT_PASSES = 8
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
 COVER = "set_id long, round long, won long"
@@ -53,7 +56,8 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
     won, ``adjacent`` all they hold. Without ``rebucket`` sets that were looked at are carried along and looked at in every
     later round (a baseline); the cover is the same. The uncovered elements are a table of their own, dealt by element, from
     which covered ones are dropped. With ``tail`` = auto one task ends the cover when at most
-    ``tail_edges`` pairs of uncovered elements are left, after one round at least.
+    ``tail_edges`` pairs of uncovered elements are left, after one round at least; or, after the first round, a task
+    for each part if the rest falls into parts of at most so many pairs that share no set and no element.
     """
     if eps <= 0:
         raise GraphError("eps must be positive")
@@ -97,9 +101,14 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
             drop_cut(free)
             drop_cut(mine)
             free = fresh
-            if tail == "auto" and left["n"] and (rest := store.everything().join(free, "elem_id", "left_semi")).count() <= tail_edges:
-                ending = _cover_in_one_task(rest, prices, eps, mark, rebucket, b.ledger)
-                return Run(_chosen(b).unionByName(ending), b.ledger)
+            if tail == "auto" and left["n"]:
+                rest = store.everything().join(free, "elem_id", "left_semi")
+                if rest.count() <= tail_edges:
+                    parts = rest.withColumn("part", F.lit(0).cast("long"))
+                else:
+                    parts = _parts(rest, tail_edges) if b.ledger.rounds == 1 else None
+                if parts is not None:
+                    return Run(_chosen(b).unionByName(_cover_in_tasks(parts, prices, eps, mark, rebucket, b.ledger)), b.ledger)
         return Run(_chosen(b), b.ledger)
 
 
@@ -107,20 +116,44 @@ def _chosen(b: Buckets) -> DataFrame:
     return b.rows().filter("round IS NOT NULL").select(F.col("id").alias("set_id"), "round", "won")
 
 
-def _cover_in_one_task(edges: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> DataFrame:
-    rows = edges.join(prices, "set_id") if prices is not None else edges.withColumn("cost", F.lit(1.0))
+def _parts(pairs: DataFrame, most: int) -> DataFrame | None:
+    """``set_id, elem_id, part``, no element or set being in two parts, if each has at most ``most`` pairs; or None, also if that takes over SPLIT_PASSES."""
+    pairs = stored(pairs.select("set_id", "elem_id"), "rest")
+    measures = {"n": F.count(F.lit(1)), "total": F.sum(F.col("part").cast("decimal(38,0)"))}
+    sets, found = cut_measured(pairs.groupBy("set_id").agg(F.min("elem_id").alias("part")), ["set_id", "part"], **measures)
+    for _ in range(SPLIT_PASSES):
+        elems, seen = cut_measured(pairs.join(small(sets, found["n"]), "set_id").groupBy("elem_id").agg(F.min("part").alias("part")), ["elem_id", "part"], **measures)
+        fresh, now = cut_measured(pairs.join(small(elems, seen["n"]), "elem_id").groupBy("set_id").agg(F.min("part").alias("part")), ["set_id", "part"], **measures)
+        drop_cut(elems)
+        drop_cut(sets)
+        # Parts only fall, so equal sums are equal parts.
+        sets, found, before = fresh, now, found
+        if now["total"] == before["total"]:
+            named = pairs.join(small(sets, found["n"]), "set_id")
+            return named if named.groupBy("part").count().agg(F.max("count")).first()[0] <= most else None
+    return None
+
+
+def _cover_in_tasks(parts: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> DataFrame:
+    """The rest of a cover, a task a part. A round of one part doesn't touch another, so those of all parts with the same bucket and
+    the same number within it are one round of the whole."""
+    rows = parts.join(prices, "set_id") if prices is not None else parts.withColumn("cost", F.lit(1.0))
     before = ledger.rounds
 
     def kernel(pairs: pd.DataFrame) -> pd.DataFrame:
         chosen, steps = cover_rounds(pairs, eps, mark, rebucket)
-        a = pd.DataFrame(chosen, columns=["x", "y", "z"]).assign(kind=0, e=0)
-        b = pd.DataFrame(steps, columns=["x", "y", "z", "e"]).assign(kind=1)
-        return pd.concat([a, b])[["kind", "x", "y", "z", "e"]].astype("int64")
+        b = pd.DataFrame(steps, columns=["step", "bucket", "y", "z"]).assign(kind=1)
+        b["nth"] = b.groupby("bucket").cumcount()
+        a = pd.DataFrame(chosen, columns=["y", "step", "z"]).merge(b[["step", "bucket", "nth"]], on="step").assign(kind=0)
+        return pd.concat([a, b])[["kind", "bucket", "nth", "y", "z"]].astype("int64")
 
-    done = stored(in_one_task(rows.select("set_id", "elem_id", "cost"), kernel, "kind long, x long, y long, z long, e long"), "cover")
-    for r in done.filter("kind = 1").orderBy("x").collect():  # a row a round
-        ledger.add(r.y, r.z, 0, r.e, r.z, r.e)
-    return done.filter("kind = 0").select(F.col("x").alias("set_id"), (F.col("y") + before).alias("round"), F.col("z").alias("won"))
+    done = stored(rows.select("part", "set_id", "elem_id", "cost").groupBy("part").applyInPandas(kernel, "kind long, bucket long, nth long, y long, z long"), "cover")
+    numbers = []
+    for r in done.filter("kind = 1").groupBy("bucket", "nth").agg(F.sum("y").alias("y"), F.sum("z").alias("z")).orderBy(F.desc("bucket"), "nth").collect():  # a row a round
+        ledger.add(r.bucket, r.y, 0, r.z, r.y, r.z)
+        numbers.append((r.bucket, r.nth, before + len(numbers) + 1))
+    rounds = parts.sparkSession.createDataFrame(numbers, "bucket long, nth long, round long")
+    return done.filter("kind = 0").join(F.broadcast(rounds), ["bucket", "nth"]).select(F.col("y").alias("set_id"), "round", F.col("z").alias("won"))
 
 
 def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) -> tuple[list[tuple], list[tuple]]:
@@ -128,13 +161,22 @@ def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) ->
     members = {int(s): sorted(g) for s, g in pairs.groupby("set_id")["elem_id"]}
     cost = {int(s): float(c) for s, c in pairs.groupby("set_id")["cost"].first().items()}
     at = {s: bucket_number(len(m), cost[s], eps) for s, m in members.items()}
+    # A heap of the buckets that may have sets, so that a round costs what it looks at.
+    waiting: dict[int, set] = {}
+    for s, b in at.items():
+        waiting.setdefault(b, set()).add(s)
+    order = [-b for b in waiting]
+    heapq.heapify(order)
     covered: set = set()
     seen: set = set()
     chosen, steps = [], []
     while at:
-        best = max(at.values())
-        front = sorted(s for s, b in at.items() if b == best or (not rebucket and s in seen))
-        seen.update(front)
+        while not waiting[-order[0]]:
+            heapq.heappop(order)
+        best = -order[0]
+        front = sorted(waiting[best] if rebucket else waiting[best] | seen)
+        if not rebucket:
+            seen.update(front)
         looked, owner, now = 0, {}, {}
         for s in front:
             members[s] = [e for e in members[s] if e not in covered]
@@ -154,8 +196,13 @@ def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) ->
             covered.update(e for s in joins for e in members[s])
         for s in front:
             if s in joins or now[s] is None:
-                del at[s]
-            else:
+                waiting[at.pop(s)].discard(s)
+                seen.discard(s)
+            elif now[s] != at[s]:
+                waiting[at[s]].discard(s)
+                if not waiting.get(now[s]):
+                    heapq.heappush(order, -now[s])
+                waiting.setdefault(now[s], set()).add(s)
                 at[s] = now[s]
     return chosen, steps
 
