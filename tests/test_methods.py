@@ -5,6 +5,7 @@ from __future__ import annotations
 import random
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
@@ -311,3 +312,37 @@ def test_parts_of_a_rest_are_covered_apart(spark, monkeypatch):
     assert sorted(map(tuple, found.df.collect())) == sorted(map(tuple, want.df.collect()))
     assert {(r.set_id, r.won) for r in found.df.collect()} == {(r.set_id, r.won) for r in by_rounds.df.collect()}
     assert [r[:3] for r in found.ledger.rows] == [r[:3] for r in want.ledger.rows]
+
+
+@pytest.mark.parametrize("rebucket, open_buckets", [(True, 2), (False, 128)])
+def test_rounds_of_small_buckets_are_one_job(spark, monkeypatch, rebucket, open_buckets):
+    """Several rounds a job, in windows of few buckets or one of all: sets, rounds and ledger of rounds that are a job each."""
+    y = X.system(spark, [{0, 1, 2, 3}, {2, 3, 4}, {4, 5, 6}, {6, 7}, {0, 7, 8}, {8}])
+    alone = C.set_cover(y, 0.5, rebucket=rebucket, batch_pairs=0)
+    monkeypatch.setattr(B, "TIER_ROWS", 0)
+    jobs, one = [], B.Buckets._round
+    monkeypatch.setattr(B.Buckets, "_round", lambda b, *a, **k: jobs.append(1) or one(b, *a, **k))
+    run = C.set_cover(y, 0.5, rebucket=rebucket, open_buckets=open_buckets)
+    assert sorted(map(tuple, run.df.collect())) == sorted(map(tuple, alone.df.collect()))
+    if rebucket:  # a set that is carried along leaves at once when it has nothing left
+        assert [(r[:3], r[4]) for r in run.ledger.rows] == [(r[:3], r[4]) for r in alone.ledger.rows]
+    assert len(jobs) < alone.ledger.rounds
+
+
+def test_rounds_over_arrays():
+    """Stopped at any bucket and gone on with, they are the rounds over Python sets."""
+    r = random.Random(1)
+    for _ in range(60):
+        pairs = pd.DataFrame(sorted({(3 * r.randrange(20), 7 * r.randrange(40)) for _ in range(r.randint(1, 200))}), columns=["set_id", "elem_id"])
+        pairs["cost"] = pairs.set_id.map({3 * k: r.choice([1.0, 2.5, 0.3]) for k in range(20)})
+        ids, s = np.unique(pairs.set_id, return_inverse=True)
+        elems, e = np.unique(pairs.elem_id, return_inverse=True)
+        cost = pairs.groupby("set_id").cost.first().to_numpy()
+        at = np.array([C.bucket_number(int(n), c, 0.1) for n, c in zip(np.bincount(s), cost, strict=True)])
+        for rebucket, mark in ((True, "won"), (False, "won"), (True, "adjacent")):
+            chosen, steps = C.cover_rounds(pairs, 0.1, mark, rebucket)
+            work = C.CoverRounds(len(ids), len(elems), s, e, cost, at, np.zeros(len(ids), bool), 0.1)
+            found = work.run(r.choice(steps)[1], mark, rebucket)
+            found += work.run(-(10**6), mark, rebucket)
+            assert [(b, looked) for _, b, _, looked in found] == [(b, looked) for _, b, _, looked in steps]
+            assert work.covered.all() and {(i, w) for i, w in zip(ids, work.won, strict=True) if w} == {(i, w) for i, _, w in chosen}

@@ -4,8 +4,11 @@ from __future__ import annotations
 
 import heapq
 import math
+from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -21,6 +24,8 @@ from tierflow.plans.storage import cut, cut_measured, drop_cut, steady_partition
 TAIL_EDGES = 5_000_000
 #: Passes over a residual system that is larger, once, to find whether it falls into parts of at most so many pairs.
 SPLIT_PASSES = 8
+#: Successive buckets whose sets hold at most so many uncovered elements, as counted last, go through their rounds in one job.
+BATCH_PAIRS = 5_000_000
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
 COVER = "set_id long, round long, won long"
@@ -47,7 +52,7 @@ def manis_step(offers: DataFrame, bucket: int, eps: float) -> tuple[DataFrame, D
     return owners.select("elem_id", "set_id"), wins
 
 
-def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = None, mark: str = "won", rebucket: bool = True, impl: str = "windowed", open_buckets: int = OPEN_BUCKETS, tail: str = "never", tail_edges: int = TAIL_EDGES) -> Run:
+def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = None, mark: str = "won", rebucket: bool = True, impl: str = "windowed", open_buckets: int = OPEN_BUCKETS, tail: str = "never", tail_edges: int = TAIL_EDGES, batch_pairs: int = BATCH_PAIRS) -> Run:
     """``set_id, round, won``: the sets chosen, when, and how many elements each won.
 
     Sets wait in buckets by uncovered elements per cost, best first. A round takes out the best bucket, counts what its sets
@@ -58,6 +63,11 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
     which covered ones are dropped. With ``tail`` = auto one task ends the cover when at most
     ``tail_edges`` pairs of uncovered elements are left, after one round at least; or, after the first round, a task
     for each part if the rest falls into parts of at most so many pairs that share no set and no element.
+
+    Rounds of a bucket touch no set that waits in a later one. So after the first round, buckets from the best one on whose sets
+    hold at most ``batch_pairs`` uncovered elements in sum are taken out together and one task goes through all their
+    rounds; a bucket with more goes round by round, in parallel. Sets, rounds and what they won are the same, but that a set
+    which is carried along leaves at once when nothing is left of it. With 0 every round is a job of its own, as it is with buckets that aren't taken out by their numbers (logged, mapped).
     """
     if eps <= 0:
         raise GraphError("eps must be positive")
@@ -69,26 +79,43 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
     with steady_partitioning(spark, system.edges.count()), EdgeStore(system.edges.select("set_id", "elem_id"), key="set_id") as store:
         sizes = store.degrees()
         sizes = sizes.join(prices.withColumnRenamed("set_id", "id"), "id") if prices is not None else sizes.withColumn("cost", F.lit(1.0))
-        sets = sizes.select("id", F.col("d").alias("degree"), "cost", F.lit(False).alias("seen"), none.alias("round"), none.alias("won"))
+        sets = sizes.select("id", F.col("d").alias("degree"), "cost", F.col("d").alias("left"), F.lit(False).alias("seen"), none.alias("round"), none.alias("won"))
         b = make_buckets(sets, ratio_bucket(F.col("degree"), F.col("cost"), eps), Order.DECREASING, open_buckets, impl)
         free = cut(store.everything().select("elem_id").distinct().repartition(store.parts, "elem_id"))
         while True:
             best, taken = b.next_bucket()
             if best is None:
                 break
-            front, size = taken.df, b.size
+            last = _batch(b, best, batch_pairs, rebucket) if b.ledger.rounds and batch_pairs and impl in ("windowed", "exact") else None
+            front, size = (taken.df, b.size) if last is None else (b.take_up_to(last).df, None)
             if not rebucket:
-                front, size = b.hot.filter((F.col("bucket") == best) | (F.col("seen") & F.col("bucket").isNotNull())), None
+                front, size = b.hot.filter(F.col("bucket").between(best if last is None else last, best) | (F.col("seen") & F.col("bucket").isNotNull())), None
+            if last is not None:
+                edges, read = store.out_of(front)
+                done = cut(_rounds_of(front, edges.join(free.hint("shuffle_hash"), "elem_id", "left_semi"), last, eps, mark, rebucket))
+                before = b.ledger.rounds
+                touches = done.filter(f"kind = {SET}").select(F.col("a").alias("id"), F.col("b").alias("to"), F.col("c").alias("step"), F.col("d").alias("wins"), F.col("e").alias("now_left"))
+                sets = {"left": F.col("now_left"), "seen": F.lit(True), "round": F.col("step") + before, "won": F.col("wins")}
+                b.revise(touches, F.col("to"), sets, edges_read=read)
+                b.ledger.split([tuple(r) for r in done.filter(f"kind = {STEP}").orderBy("a").select("b", "c", "d").collect()])  # a row a round
+                fresh, left = cut_measured(free.join(done.filter(f"kind = {COVERED}").select(F.col("a").alias("elem_id")).hint("shuffle_hash"), "elem_id", "left_anti"), ["elem_id"], n=F.count(F.lit(1)))
+                drop_cut(free)
+                drop_cut(done)
+                free = fresh
+                if tail == "auto" and left["n"] and (ended := _ended(b, store, free, prices, eps, mark, rebucket, tail_edges)) is not None:
+                    return ended
+                continue
             edges, read = store.out_of(front, size, keep=("cost",))
             # The uncovered elements of the front, dealt by element.
             mine, held = cut_measured(edges.join(free.hint("shuffle_hash"), "elem_id", "left_semi"), ["elem_id", "set_id", "cost"], pairs=F.count(F.lit(1)))
             known = mine.groupBy("set_id").agg(F.count(F.lit(1)).alias("d"), F.first("cost").alias("cost")).withColumn("now", ratio_bucket(F.col("d"), F.col("cost"), eps))
             active = known.filter(F.col("now") == best).select("set_id")
             owners, wins = manis_step(mine.join(active.hint("shuffle_hash") if size is None else small(active, size), "set_id", "left_semi"), best, eps)
-            step = known.select(F.col("set_id").alias("id"), "now").join(wins.withColumnRenamed("set_id", "id"), "id", "left")
+            step = known.select(F.col("set_id").alias("id"), "now", "d").join(wins.withColumnRenamed("set_id", "id"), "id", "left")
             looked_at = front.select("id").join(step.hint("shuffle_hash"), "id", "left").withColumn("joins", F.coalesce("joins", F.lit(False)))
-            looked_at = looked_at.select("id", "now", "joins", F.col("won").alias("wins"))
+            looked_at = looked_at.select("id", "now", "joins", F.col("won").alias("wins"), F.coalesce("d", F.lit(0)).alias("now_left"))
             sets = {
+                "left": F.col("now_left"),
                 "seen": F.lit(True),
                 "round": F.when(F.col("joins"), F.lit(b.ledger.rounds + 1).cast("long")),
                 "won": F.when(F.col("joins"), F.col("wins")),
@@ -101,17 +128,170 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
             drop_cut(free)
             drop_cut(mine)
             free = fresh
-            if tail == "auto" and left["n"]:
-                rest = store.everything().join(free, "elem_id", "left_semi")
-                if rest.count() <= tail_edges:
-                    parts = rest.withColumn("part", F.lit(0).cast("long"))
-                else:
-                    parts = _parts(rest, tail_edges) if b.ledger.rounds == 1 else None
-                if parts is not None:
-                    return Run(_chosen(b).unionByName(_cover_in_tasks(parts, prices, eps, mark, rebucket, b.ledger)), b.ledger)
+            if tail == "auto" and left["n"] and (ended := _ended(b, store, free, prices, eps, mark, rebucket, tail_edges)) is not None:
+                return ended
         return Run(_chosen(b), b.ledger)
 
 
+def _ended(b: Buckets, store: EdgeStore, free: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, tail_edges: int) -> Run | None:
+    """The whole cover, its rest by a task or a task a part; None if the rest is too large for that."""
+    rest = store.everything().join(free, "elem_id", "left_semi")
+    if rest.count() <= tail_edges:
+        parts = rest.withColumn("part", F.lit(0).cast("long"))
+    else:
+        parts = _parts(rest, tail_edges) if b.ledger.rounds == 1 else None
+    if parts is None:
+        return None
+    return Run(_chosen(b).unionByName(_cover_in_tasks(parts, prices, eps, mark, rebucket, b.ledger)), b.ledger)
+
+
+def _batch(b: Buckets, best: int, most: int, rebucket: bool) -> int | None:
+    """The last of the buckets from ``best`` on whose rounds go in one job; None if ``best`` itself holds too much."""
+    held = b.waiting(F.sum("left"))
+    # Sets that are carried along are looked at whatever bucket they are in.
+    total = 0 if rebucket else b.hot.filter("seen AND bucket IS NOT NULL").agg(F.coalesce(F.sum("left"), F.lit(0))).first()[0]
+    last = None
+    for bucket in sorted(held, reverse=True):
+        total += held[bucket]
+        if total > most:
+            break
+        last = bucket
+    return last
+
+
+#: Kinds of the rows that a batch of rounds gives: a set (its id, bucket, round, what it won, what it has left), a round (its number,
+#: bucket, sets taken out, pairs looked at), a covered element.
+SET, STEP, COVERED = range(3)
+BATCH = "kind int, a long, b long, c long, d long, e long"
+
+
+def _rounds_of(front: DataFrame, edges: DataFrame, last: int, eps: float, mark: str, rebucket: bool) -> DataFrame:
+    """All rounds of the sets of ``front`` from its best bucket to ``last``, in one task, as BATCH rows; ``edges``: their uncovered elements."""
+    schema = pa.schema([("kind", pa.int32()), *((c, pa.int64()) for c in "abcde")])
+    rows = front.select(F.col("id").alias("set_id"), F.lit(None).cast("long").alias("elem_id"), "cost", "bucket", "seen")
+    none = [F.lit(None).cast(t).alias(c) for c, t in (("cost", "double"), ("bucket", "long"), ("seen", "boolean"))]
+
+    def batch_of(kind: int, *columns: np.ndarray) -> pa.RecordBatch:
+        n = len(columns[0])
+        held = [pa.array(c.filled(0) if np.ma.isMA(c) else c, pa.int64(), mask=np.ma.getmaskarray(c)) for c in columns]
+        held += [pa.nulls(n, pa.int64()) for _ in range(5 - len(held))]
+        return pa.RecordBatch.from_arrays([pa.array(np.full(n, kind, np.int32)), *held], schema=schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        heads, owners, elems = [], [], []
+        for x in batches:
+            pair = x.column(1).is_valid().to_numpy(zero_copy_only=False)
+            owners.append(x.column(0).to_numpy()[pair])
+            elems.append(x.column(1).drop_null().to_numpy())
+            if not pair.all():
+                heads.append(x.filter(pa.array(~pair)))
+        if not heads:
+            return
+        sets = pa.Table.from_batches(heads).sort_by("set_id")
+        ids = sets["set_id"].to_numpy()
+        s, (named, e) = np.searchsorted(ids, np.concatenate(owners)), np.unique(np.concatenate(elems), return_inverse=True)
+        owners.clear()
+        elems.clear()
+        work = CoverRounds(len(ids), len(named), s, e, sets["cost"].to_numpy(), sets["bucket"].to_numpy(), sets["seen"].to_numpy(), eps)
+        steps = work.run(last, mark, rebucket)
+        gone = work.at == NOWHERE
+        lost = work.joined == 0
+        left = np.where(gone, 0, work.size)
+        yield batch_of(SET, ids, np.ma.array(work.at, mask=gone), np.ma.array(work.joined, mask=lost), np.ma.array(work.won, mask=lost), left)
+        if steps:
+            yield batch_of(STEP, *np.array(steps, np.int64).T)
+        yield batch_of(COVERED, named[work.covered])
+
+    every = rows.unionByName(edges.select("set_id", "elem_id", *none))
+    return every.repartition(1).mapInArrow(run, BATCH)
+
+
+#: The bucket of a set that is in none.
+NOWHERE = np.iinfo(np.int64).min
+
+
+class CoverRounds:
+    """Rounds of a cover over arrays: sets and elements are numbered, sets in the order of their ids, and pairs ``s, e`` are numbers.
+
+    ``at``: the bucket of each set; ``joined`` and ``won``: the round in which it was chosen, from 1 on, and what it won; ``size``: its
+    uncovered elements when it was looked at last. A round costs what it looks at.
+    """
+
+    def __init__(self, sets: int, elems: int, s: np.ndarray, e: np.ndarray, cost: np.ndarray, at: np.ndarray, seen: np.ndarray, eps: float):
+        self.members = e[np.argsort(s, kind="stable")]
+        self.size = np.bincount(s, minlength=sets)
+        self.start = np.cumsum(self.size) - self.size
+        self.cost, self.at, self.seen, self.width = cost, at.copy(), seen.copy(), math.log(1 + eps)
+        self.joined, self.won = np.zeros(sets, np.int64), np.zeros(sets, np.int64)
+        self.covered, self.owner = np.zeros(elems, bool), np.zeros(elems, np.int64)
+        self.waiting: dict[int, list[np.ndarray]] = {}
+        self.order: list[int] = []
+        self._wait(np.flatnonzero(self.at != NOWHERE))
+
+    def _bucket(self, elements: np.ndarray, cost: np.ndarray) -> np.ndarray:
+        some = elements > 0
+        return np.where(some, np.floor(np.log(np.where(some, elements, 1) / cost) / self.width + GUARD), NOWHERE).astype(np.int64)
+
+    def _wait(self, sets: np.ndarray) -> None:
+        """Puts sets in the lists of their buckets; where they were before they are passed over."""
+        if not len(sets):
+            return
+        order = np.argsort(self.at[sets], kind="stable")
+        buckets, heads = np.unique(self.at[sets][order], return_index=True)
+        for bucket, group in zip(buckets.tolist(), np.split(sets[order], heads[1:]), strict=True):
+            if not self.waiting.get(bucket):
+                heapq.heappush(self.order, -bucket)
+            self.waiting.setdefault(bucket, []).append(group)
+
+    def _next(self, last: int) -> tuple[int | None, np.ndarray | None]:
+        while self.order and -self.order[0] >= last:
+            best = -heapq.heappop(self.order)
+            held = np.unique(np.concatenate(self.waiting.pop(best)))
+            held = held[self.at[held] == best]
+            if len(held):
+                return best, held
+        return None, None
+
+    def run(self, last: int, mark: str, rebucket: bool) -> list[tuple[int, int, int, int]]:
+        """Goes through the buckets down to ``last``; (round, bucket, sets taken out, pairs looked at) of each round."""
+        steps = []
+        while True:
+            best, front = self._next(last)
+            if best is None:
+                return steps
+            taken = len(front)
+            if not rebucket:
+                self.seen[front] = True
+                front = np.flatnonzero(self.seen & (self.at != NOWHERE))
+            steps.append((len(steps) + 1, best, taken, self._round(best, front, len(steps) + 1, mark)))
+
+    def _round(self, best: int, front: np.ndarray, number: int, mark: str) -> int:
+        size, n = self.size[front], len(front)
+        s = np.repeat(np.arange(n), size)
+        e = self.members[np.repeat(self.start[front] - (np.cumsum(size) - size), size) + np.arange(len(s))]
+        live = ~self.covered[e]
+        s, e = s[live], e[live]
+        size = self.size[front] = np.bincount(s, minlength=n)
+        # What is left of a set moves to the front of its place.
+        self.members[np.repeat(self.start[front] - (np.cumsum(size) - size), size) + np.arange(len(s))] = e
+        now = self._bucket(size, self.cost[front])
+        offers = (now == best)[s]
+        so, eo = s[offers], e[offers]
+        # Written from the last set to the first, so the least set stays.
+        self.owner[eo[::-1]] = so[::-1]
+        mine = self.owner[eo] == so
+        won = np.bincount(so[mine], minlength=n)
+        joins = (won > 0) & (self._bucket(won, self.cost[front]) >= best - 1)
+        self.covered[eo[mine & joins[so]]] = True
+        if mark == "adjacent":
+            self.covered[e[joins[s]]] = True
+        self.joined[front[joins]], self.won[front[joins]] = number, won[joins]
+        before = self.at[front]
+        self.at[front] = np.where(joins, NOWHERE, now)
+        self._wait(front[(self.at[front] != NOWHERE) & ((self.at[front] != before) | (before == best))])
+        return len(s)
+
+
 def _chosen(b: Buckets) -> DataFrame:
     return b.rows().filter("round IS NOT NULL").select(F.col("id").alias("set_id"), "round", "won")
 
