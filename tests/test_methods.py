@@ -314,6 +314,26 @@ def test_parts_of_a_rest_are_covered_apart(spark, monkeypatch):
     assert [r[:3] for r in found.ledger.rows] == [r[:3] for r in want.ledger.rows]
 
 
+@pytest.mark.parametrize("mark, rebucket, priced, bridge", [("won", True, False, False), ("adjacent", False, True, False), ("won", True, True, True)])
+def test_a_large_system_of_parts_is_covered_apart(spark, monkeypatch, mark, rebucket, priced, bridge):
+    """Disjoint systems, more pairs together than a batch takes: no round is a job, and the cover is that of rounds. One set that holds all elements, and rounds go on."""
+    rng = random.Random(5)
+    pairs = sorted({(k * 100 + rng.randrange(5), k * 1000 + rng.randrange(12)) for k in range(-1, 2) for _ in range(30)} | {(900 + k, 9000 + k) for k in range(9)})
+    pairs += [(-200, 1000 * k + e) for k in range(-1, 2) for e in range(12) if bridge]
+    system = SetSystem(spark.createDataFrame(pairs, "set_id long, elem_id long").repartition(8))
+    costs = system.edges.select("set_id", (F.pmod("set_id", F.lit(3)) + 1).cast("double").alias("cost")).distinct() if priced else None
+    want = C.set_cover(system, 0.1, costs, mark, rebucket, batch_pairs=0)
+    monkeypatch.setattr(C, "JOIN_PAIRS", 20)
+    jobs, one = [], B.Buckets._round
+    monkeypatch.setattr(B.Buckets, "_round", lambda b, *a, **k: jobs.append(1) or one(b, *a, **k))
+    found = C.set_cover(system, 0.1, costs, mark, rebucket, batch_pairs=32)
+    assert bool(jobs) == bridge
+    assert {(r.set_id, r.won) for r in found.df.collect()} == {(r.set_id, r.won) for r in want.df.collect()}
+    if rebucket:  # a set that is carried along leaves at once when it has nothing left
+        assert sorted(map(tuple, found.df.collect())) == sorted(map(tuple, want.df.collect()))
+        assert [r[:3] for r in found.ledger.rows] == [r[:3] for r in want.ledger.rows]
+
+
 @pytest.mark.parametrize("rebucket, open_buckets", [(True, 2), (False, 128)])
 def test_rounds_of_small_buckets_are_one_job(spark, monkeypatch, rebucket, open_buckets):
     """Several rounds a job, in windows of few buckets or one of all: sets, rounds and ledger of rounds that are a job each."""

@@ -9,7 +9,8 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tierflow.graph import GraphError, SetSystem
@@ -26,6 +27,12 @@ TAIL_EDGES = 5_000_000
 SPLIT_PASSES = 8
 #: Successive buckets whose sets hold at most so many uncovered elements, as counted last, go through their rounds in one job.
 BATCH_PAIRS = 5_000_000
+#: Pairs that one task goes over to find what they connect, and groups of connected sets that the driver then joins at most.
+JOIN_PAIRS, JOIN_GROUPS = 4_000_000, 200_000
+#: Passes over the pairs of a task, at most; labels double their reach in a pass.
+JOIN_PASSES = 64
+#: Parts of less than one SMALL_PART of ``batch_pairs`` share tasks.
+SMALL_PART = 16
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
 COVER = "set_id long, round long, won long"
@@ -68,6 +75,8 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
     hold at most ``batch_pairs`` uncovered elements in sum are taken out together and one task goes through all their
     rounds; a bucket with more goes round by round, in parallel. Sets, rounds and what they won are the same, but that a set
     which is carried along leaves at once when nothing is left of it. With 0 every round is a job of its own, as it is with buckets that aren't taken out by their numbers (logged, mapped).
+    A system of more than ``batch_pairs`` pairs is looked at once before its rounds: if it falls into parts of at most so many
+    pairs that share no set and no element, each part goes through all its rounds in one task, many parts at a time.
     """
     if eps <= 0:
         raise GraphError("eps must be positive")
@@ -77,6 +86,8 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
         raise GraphError("costs must be positive")
     none = F.lit(None).cast("long")
     with steady_partitioning(spark, system.edges.count()), EdgeStore(system.edges.select("set_id", "elem_id"), key="set_id") as store:
+        if batch_pairs and store.rows > batch_pairs and impl in ("windowed", "exact") and (apart := _apart(store, batch_pairs)) is not None:
+            return Run(_cover_in_tasks(apart, prices, eps, mark, rebucket, ledger := Ledger()), ledger)
         sizes = store.degrees()
         sizes = sizes.join(prices.withColumnRenamed("set_id", "id"), "id") if prices is not None else sizes.withColumn("cost", F.lit(1.0))
         sets = sizes.select("id", F.col("d").alias("degree"), "cost", F.col("d").alias("left"), F.lit(False).alias("seen"), none.alias("round"), none.alias("won"))
@@ -314,20 +325,99 @@ def _parts(pairs: DataFrame, most: int) -> DataFrame | None:
     return None
 
 
+#: Kinds of the rows of ``_connected``: a set or an element with its group (its id, group), a group (its pairs, its number).
+A_SET, AN_ELEM, A_GROUP = range(3)
+
+
+def _connected(sets: np.ndarray, elems: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray] | None:
+    """Of pairs ``sets, elems``: their distinct sets, the group of each, their distinct elements, the group of each, and the pairs of each
+    group; a group is what pairs connect. None if that takes over JOIN_PASSES."""
+    ids, s = np.unique(sets, return_inverse=True)
+    named, e = np.unique(elems, return_inverse=True)
+    at = np.arange(len(ids))
+    for _ in range(JOIN_PASSES):
+        of = np.full(len(named), len(ids))
+        np.minimum.at(of, e, at[s])
+        now = at.copy()
+        np.minimum.at(now, s, of[e])
+        np.minimum.at(now, at[s], of[e])
+        now = now[now]
+        if np.array_equal(now, at):
+            _, group = np.unique(at, return_inverse=True)
+            return ids, group, named, group[of], np.bincount(group[s])
+        at = now
+    return None
+
+
+def _apart(store: EdgeStore, most: int) -> DataFrame | None:
+    """``set_id, elem_id, part`` of all pairs, no element or set being in two parts, if each has at most ``most`` pairs; or None, also if groups are too many to join on the driver.
+
+    Each task joins what its own pairs connect to groups; groups of two tasks that hold the same set or element are one. Parts
+    that are small have one number together, as what they share is a task.
+    """
+    pairs = store.everything().filter("set_id IS NOT NULL AND elem_id IS NOT NULL").select(*(F.col(c).cast("long").alias(c) for c in ("set_id", "elem_id")))
+    schema = pa.schema([("kind", pa.int32()), ("id", pa.int64()), ("grp", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets, elems = [], []
+        for x in batches:
+            sets.append(x.column(0).to_numpy())
+            elems.append(x.column(1).to_numpy())
+        if not sets:
+            return
+        found, first = _connected(np.concatenate(sets), np.concatenate(elems)), TaskContext.get().partitionId() << 32
+        if found is None:
+            found = *(np.zeros(0, np.int64) for _ in range(4)), np.array([most + 1])
+        ids, s, named, e, size = found
+        for kind, a, b in ((A_SET, ids, s), (AN_ELEM, named, e), (A_GROUP, size, np.arange(len(size)))):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(a), kind, np.int32)), pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64) + first)], schema=schema)
+
+    held = stored(pairs.coalesce(-(-store.rows // JOIN_PAIRS)).mapInArrow(run, "kind int, id long, grp long"), "groups")
+    groups = held.filter(f"kind = {A_GROUP}")
+    n, largest = groups.agg(F.count(F.lit(1)), F.max("id")).first()
+    if not n or n > JOIN_GROUPS or largest > most:
+        return None
+    met = held.filter(f"kind <> {A_GROUP}").groupBy("kind", "id").agg(F.min("grp").alias("least"), F.collect_set("grp").alias("all"))
+    met = met.filter(F.size("all") > 1).select("least", F.explode("all").alias("grp")).filter("least <> grp").distinct().limit(4 * JOIN_GROUPS + 1)
+    size, links = groups.select("id", "grp").toArrow(), met.toArrow()  # a row a group, and at most 4 * JOIN_GROUPS + 1
+    if links.num_rows > 4 * JOIN_GROUPS:
+        return None
+    names, count = size["grp"].to_numpy(), size["id"].to_numpy()
+    found = _connected(np.concatenate([names, links["least"].to_numpy()]), np.concatenate([names, links["grp"].to_numpy()]))
+    if found is None:
+        return None
+    known, part = found[0], found[1]
+    held_by = np.bincount(part, weights=count[np.argsort(names)])
+    if held_by.max() > most:
+        return None
+    # Small parts are dealt to tasks by their numbers.
+    little = held_by <= most // SMALL_PART
+    number = np.where(little, -1 - np.arange(len(held_by)) % max(1, -(-int(held_by[little].sum()) * SMALL_PART // most)), np.arange(len(held_by)))
+    parts = _group_table(store.spark, known, number[part])
+    named = held.filter(f"kind = {A_SET}").join(F.broadcast(parts), "grp").groupBy(F.col("id").alias("set_id")).agg(F.min("part").alias("part"))
+    named, found = cut_measured(named, ["set_id", "part"], n=F.count(F.lit(1)))
+    return pairs.join(small(named, found["n"]), "set_id")
+
+
+def _group_table(spark: SparkSession, groups: np.ndarray, parts: np.ndarray) -> DataFrame:
+    """``grp, part`` as a table."""
+    return spark.createDataFrame(pa.table({"grp": groups.astype(np.int64), "part": parts.astype(np.int64)}))
+
+
 def _cover_in_tasks(parts: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> DataFrame:
     """The rest of a cover, a task a part. A round of one part doesn't touch another, so those of all parts with the same bucket and
     the same number within it are one round of the whole."""
-    rows = parts.join(prices, "set_id") if prices is not None else parts.withColumn("cost", F.lit(1.0))
-    before = ledger.rounds
+    rows = parts.join(prices, "set_id") if prices is not None else parts
+    before, columns = ledger.rounds, ["part", "set_id", "elem_id", *(["cost"] if prices is not None else [])]
 
     def kernel(pairs: pd.DataFrame) -> pd.DataFrame:
-        chosen, steps = cover_rounds(pairs, eps, mark, rebucket)
+        chosen, steps = cover_of(pairs, eps, mark, rebucket)
         b = pd.DataFrame(steps, columns=["step", "bucket", "y", "z"]).assign(kind=1)
         b["nth"] = b.groupby("bucket").cumcount()
         a = pd.DataFrame(chosen, columns=["y", "step", "z"]).merge(b[["step", "bucket", "nth"]], on="step").assign(kind=0)
         return pd.concat([a, b])[["kind", "bucket", "nth", "y", "z"]].astype("int64")
 
-    done = stored(rows.select("part", "set_id", "elem_id", "cost").groupBy("part").applyInPandas(kernel, "kind long, bucket long, nth long, y long, z long"), "cover")
+    done = stored(rows.select(columns).groupBy("part").applyInPandas(kernel, "kind long, bucket long, nth long, y long, z long"), "cover")
     numbers = []
     for r in done.filter("kind = 1").groupBy("bucket", "nth").agg(F.sum("y").alias("y"), F.sum("z").alias("z")).orderBy(F.desc("bucket"), "nth").collect():  # a row a round
         ledger.add(r.bucket, r.y, 0, r.z, r.y, r.z)
@@ -336,6 +426,19 @@ def _cover_in_tasks(parts: DataFrame, prices: DataFrame | None, eps: float, mark
     return done.filter("kind = 0").join(F.broadcast(rounds), ["bucket", "nth"]).select(F.col("y").alias("set_id"), "round", F.col("z").alias("won"))
 
 
+def cover_of(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) -> tuple[list[tuple], list[tuple]]:
+    """What ``cover_rounds`` gives, over arrays; all costs are 1 without a column of them."""
+    ids, first, s = np.unique(pairs["set_id"].to_numpy(), return_index=True, return_inverse=True)
+    named, e = np.unique(pairs["elem_id"].to_numpy(), return_inverse=True)
+    cost = pairs["cost"].to_numpy()[first] if "cost" in pairs else np.ones(len(ids))
+    work = CoverRounds(len(ids), len(named), s, e, cost, np.full(len(ids), NOWHERE), np.zeros(len(ids), bool), eps)
+    work.at = work._bucket(work.size, cost)
+    work._wait(np.arange(len(ids)))
+    steps = work.run(NOWHERE + 1, mark, rebucket)
+    chosen = np.flatnonzero(work.joined)
+    return list(zip(ids[chosen].tolist(), work.joined[chosen].tolist(), work.won[chosen].tolist(), strict=True)), steps
+
+
 def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) -> tuple[list[tuple], list[tuple]]:
     """The rounds of ``set_cover`` over ``pairs(set_id, elem_id, cost)``: chosen (set, round, won) and (round, bucket, sets looked at, pairs)."""
     members = {int(s): sorted(g) for s, g in pairs.groupby("set_id")["elem_id"]}
