@@ -21,8 +21,9 @@ from tierflow.operators import traverse as V
 from tierflow.operators.jaccard import jaccard_pairs
 from tierflow.operators.kernels import Csr, DiskCsr, SequentialBuckets, peel, peel_one_by_one, shortest
 from tierflow.operators.subset import VertexSubset
+from tierflow.plans import storage
 from tierflow.sources import tables as T
-from tierflow.workloads import relational
+from tierflow.workloads import graphs, relational
 
 SF = "/root/testdata/sf0.001"
 
@@ -323,7 +324,8 @@ def test_a_large_system_of_parts_is_covered_apart(spark, monkeypatch, mark, rebu
     system = SetSystem(spark.createDataFrame(pairs, "set_id long, elem_id long").repartition(8))
     costs = system.edges.select("set_id", (F.pmod("set_id", F.lit(3)) + 1).cast("double").alias("cost")).distinct() if priced else None
     want = C.set_cover(system, 0.1, costs, mark, rebucket, batch_pairs=0)
-    monkeypatch.setattr(C, "JOIN_PAIRS", 20)
+    monkeypatch.setattr(storage, "PART_ROWS", 20)
+    monkeypatch.setattr(C, "JOIN_PAIRS", 200)
     jobs, one = [], B.Buckets._round
     monkeypatch.setattr(B.Buckets, "_round", lambda b, *a, **k: jobs.append(1) or one(b, *a, **k))
     found = C.set_cover(system, 0.1, costs, mark, rebucket, batch_pairs=32)
@@ -349,6 +351,23 @@ def test_rounds_of_small_buckets_are_one_job(spark, monkeypatch, rebucket, open_
     assert len(jobs) < alone.ledger.rounds
 
 
+def test_handoffs_both_ways_are_made_once(spark):
+    """What a cover counts, buckets and goes over is read, not joined and made distinct again."""
+    edges = graphs.handoff_sym(spark, "/root/testdata/sf0.001").edges
+    plan = edges._jdf.queryExecution().executedPlan().toString()
+    assert "Scan parquet" in plan and "Exchange" not in plan
+    assert sorted(map(tuple, edges.collect())) == sorted(map(tuple, T.handoff(spark, "/root/testdata/sf0.001").symmetrized().edges.collect()))
+
+
+@pytest.mark.parametrize("values", [[], [5], [7, -3, 7, 0], [10**15, 3, 3, -(10**15)]])
+def test_numbers_and_places(values):
+    values = np.array(values, np.int64)
+    (ids, at), (want, places) = C._numbered(values), np.unique(values, return_inverse=True)
+    assert ids.tolist() == want.tolist() and at.tolist() == places.tolist()
+    if len(values):
+        assert C._places(want, values).tolist() == places.tolist()
+
+
 def test_rounds_over_arrays():
     """Stopped at any bucket and gone on with, they are the rounds over Python sets."""
     r = random.Random(1)

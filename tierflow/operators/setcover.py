@@ -33,6 +33,8 @@ JOIN_PAIRS, JOIN_GROUPS = 4_000_000, 200_000
 JOIN_PASSES = 64
 #: Parts of less than one SMALL_PART of ``batch_pairs`` share tasks.
 SMALL_PART = 16
+#: Pairs of a row on their way to the task of a batch.
+PACK = 1 << 18
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
 COVER = "set_id long, round long, won long"
@@ -179,8 +181,23 @@ BATCH = "kind int, a long, b long, c long, d long, e long"
 def _rounds_of(front: DataFrame, edges: DataFrame, last: int, eps: float, mark: str, rebucket: bool) -> DataFrame:
     """All rounds of the sets of ``front`` from its best bucket to ``last``, in one task, as BATCH rows; ``edges``: their uncovered elements."""
     schema = pa.schema([("kind", pa.int32()), *((c, pa.int64()) for c in "abcde")])
-    rows = front.select(F.col("id").alias("set_id"), F.lit(None).cast("long").alias("elem_id"), "cost", "bucket", "seen")
-    none = [F.lit(None).cast(t).alias(c) for c, t in (("cost", "double"), ("bucket", "long"), ("seen", "boolean"))]
+    rows = front.select(F.col("id").alias("set_id"), "cost", "bucket", "seen", *(F.lit(None).cast("binary").alias(c) for c in ("owners", "elems")))
+    none = [F.lit(None).cast(t).alias(c) for c, t in (("set_id", "long"), ("cost", "double"), ("bucket", "long"), ("seen", "boolean"))]
+
+    def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Pairs by PACK in a row, so that the one task reads few rows."""
+        held, n = [], 0
+        for x in batches:
+            held.append(x)
+            n += x.num_rows
+            if n >= PACK:
+                yield row_of(held)
+                held, n = [], 0
+        if n:
+            yield row_of(held)
+
+    def row_of(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({c: pa.array([np.concatenate([x.column(k).to_numpy() for x in held]).astype(np.int64).tobytes()], pa.binary()) for k, c in enumerate(("owners", "elems"))})
 
     def batch_of(kind: int, *columns: np.ndarray) -> pa.RecordBatch:
         n = len(columns[0])
@@ -189,18 +206,18 @@ def _rounds_of(front: DataFrame, edges: DataFrame, last: int, eps: float, mark:
         return pa.RecordBatch.from_arrays([pa.array(np.full(n, kind, np.int32)), *held], schema=schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        heads, owners, elems = [], [], []
+        heads, owners, elems = [], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for x in batches:
-            pair = x.column(1).is_valid().to_numpy(zero_copy_only=False)
-            owners.append(x.column(0).to_numpy()[pair])
-            elems.append(x.column(1).drop_null().to_numpy())
-            if not pair.all():
-                heads.append(x.filter(pa.array(~pair)))
+            for held, k in ((owners, 4), (elems, 5)):
+                held += [np.frombuffer(v.as_buffer(), np.int64) for v in x.column(k).drop_null()]
+            mine = x.filter(x.column(0).is_valid())
+            if mine.num_rows:
+                heads.append(mine.select(["set_id", "cost", "bucket", "seen"]))
         if not heads:
             return
         sets = pa.Table.from_batches(heads).sort_by("set_id")
         ids = sets["set_id"].to_numpy()
-        s, (named, e) = np.searchsorted(ids, np.concatenate(owners)), np.unique(np.concatenate(elems), return_inverse=True)
+        s, (named, e) = _places(ids, np.concatenate(owners)), _numbered(np.concatenate(elems))
         owners.clear()
         elems.clear()
         work = CoverRounds(len(ids), len(named), s, e, sets["cost"].to_numpy(), sets["bucket"].to_numpy(), sets["seen"].to_numpy(), eps)
@@ -213,10 +230,34 @@ def _rounds_of(front: DataFrame, edges: DataFrame, last: int, eps: float, mark:
             yield batch_of(STEP, *np.array(steps, np.int64).T)
         yield batch_of(COVERED, named[work.covered])
 
-    every = rows.unionByName(edges.select("set_id", "elem_id", *none))
+    every = rows.unionByName(edges.select("set_id", "elem_id").mapInArrow(packed, "owners binary, elems binary").select(*none, "owners", "elems"))
     return every.repartition(1).mapInArrow(run, BATCH)
 
 
+#: Numbers that lie within so many times as many places as they are, are looked up by place.
+SPREAD = 8
+
+
+def _numbered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct values in order, and the place of each value among them."""
+    low = int(values.min()) if len(values) else 0
+    if not len(values) or int(values.max()) - low >= SPREAD * len(values):
+        return np.unique(values, return_inverse=True)
+    there = np.zeros(int(values.max()) - low + 1, bool)
+    there[values - low] = True
+    return np.flatnonzero(there) + low, (np.cumsum(there) - 1)[values - low]
+
+
+def _places(ids: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """The place of each value among ``ids``, which are in order and hold all of them."""
+    low = int(ids[0])
+    if int(ids[-1]) - low >= SPREAD * len(values):
+        return np.searchsorted(ids, values)
+    place = np.zeros(int(ids[-1]) - low + 1, np.int64)
+    place[ids - low] = np.arange(len(ids))
+    return place[values - low]
+
+
 #: The bucket of a set that is in none.
 NOWHERE = np.iinfo(np.int64).min
 
@@ -332,8 +373,7 @@ A_SET, AN_ELEM, A_GROUP = range(3)
 def _connected(sets: np.ndarray, elems: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray] | None:
     """Of pairs ``sets, elems``: their distinct sets, the group of each, their distinct elements, the group of each, and the pairs of each
     group; a group is what pairs connect. None if that takes over JOIN_PASSES."""
-    ids, s = np.unique(sets, return_inverse=True)
-    named, e = np.unique(elems, return_inverse=True)
+    (ids, s), (named, e) = _numbered(sets), _numbered(elems)
     at = np.arange(len(ids))
     for _ in range(JOIN_PASSES):
         of = np.full(len(named), len(ids))
@@ -372,10 +412,12 @@ def _apart(store: EdgeStore, most: int) -> DataFrame | None:
         for kind, a, b in ((A_SET, ids, s), (AN_ELEM, named, e), (A_GROUP, size, np.arange(len(size)))):
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(a), kind, np.int32)), pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64) + first)], schema=schema)
 
-    held = stored(pairs.coalesce(-(-store.rows // JOIN_PAIRS)).mapInArrow(run, "kind int, id long, grp long"), "groups")
+    tasks = min(store.parts, max(-(-store.rows // JOIN_PAIRS), store.spark.sparkContext.defaultParallelism))
+    held = stored(pairs.coalesce(tasks).mapInArrow(run, "kind int, id long, grp long"), "groups")
     groups = held.filter(f"kind = {A_GROUP}")
     n, largest = groups.agg(F.count(F.lit(1)), F.max("id")).first()
-    if not n or n > JOIN_GROUPS or largest > most:
+    # Sets are dealt by hash, so a part has about as many pairs in each task.
+    if not n or n > JOIN_GROUPS or largest > min(most, max(2 * most // tasks, JOIN_PAIRS // 4)):
         return None
     met = held.filter(f"kind <> {A_GROUP}").groupBy("kind", "id").agg(F.min("grp").alias("least"), F.collect_set("grp").alias("all"))
     met = met.filter(F.size("all") > 1).select("least", F.explode("all").alias("grp")).filter("least <> grp").distinct().limit(4 * JOIN_GROUPS + 1)
