@@ -14,6 +14,7 @@ from tests import fixtures as X
 from tierflow.graph import Graph, GraphError, SetSystem
 from tierflow.operators import buckets as B
 from tierflow.operators import coreness as K
+from tierflow.operators import jaccard
 from tierflow.operators import measures as M
 from tierflow.operators import setcover as C
 from tierflow.operators import sssp as S
@@ -252,6 +253,25 @@ def test_jaccard_pairs_are_all_pairs(spark):
         assert sorted(found) == sorted((a, b, w) for (a, b), w in want.items() if w >= least)
 
 
+def test_large_sets_that_share_few_words_are_not_compared(spark):
+    """Pairs of large sets: all that are near are found, at the bound itself too, and one rare word in common doesn't bring two sets together."""
+    r = random.Random(7)
+    base = [f"w{k}" for k in range(2000)]
+    sets = {k: set(r.sample(base, r.randint(20, 1300))) | {f"rare{k // 10}"} for k in range(60)}
+    for k in range(60, 120):  # near copies of the first, from far above the bound to below it
+        old = sorted(sets[k - 60])
+        sets[k] = set(r.sample(old, max(1, int(len(old) * r.uniform(0.4, 1))))) | {f"y{k}-{j}" for j in range(r.randint(0, len(old) // 4))}
+    sets |= {200: set(base[:1000]), 201: set(base[:500]), 202: set(base[:499]), 203: set(base[250:1250])}
+    near = {(a, b): round(len(sets[a] & sets[b]) / len(sets[a] | sets[b]), 6) for a in sets for b in sets if a < b}
+    members = spark.createDataFrame([(k, sorted(s)) for k, s in sets.items()], "set_id long, elems array<string>")
+    for least in (0.3, 0.5, 0.8):
+        assert sorted((x.src, x.dst, x.w) for x in jaccard_pairs(members, least).collect()) == sorted((a, b, w) for (a, b), w in near.items() if w >= least)
+    apart = [(k, 301, [k // 2, *range(1000 + 300 * k, 1300 + 300 * k)]) for k in range(20)]
+    small = [(100, 2, [5000, 5001]), (101, 2, [5000, 5001])]
+    sets = spark.createDataFrame(apart + small, "rep long, n long, nums array<long>")
+    assert [tuple(x) for x in jaccard._met(sets, 0.5).collect()] == [(100, 101)]
+
+
 def test_near_documents_of_frequent_words(spark, tmp_path):
     texts = [(k, "the same five common words") for k in range(25)] + [(k, f"the same five common {k}") for k in range(25, 30)] + [(40, "alone"), (41, None)]
     spark.createDataFrame(texts, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
