@@ -20,7 +20,7 @@ from tierflow.operators import setcover as C
 from tierflow.operators import sssp as S
 from tierflow.operators import traverse as V
 from tierflow.operators.jaccard import jaccard_pairs
-from tierflow.operators.kernels import Csr, DiskCsr, SequentialBuckets, peel, peel_one_by_one, shortest
+from tierflow.operators.kernels import Csr, DiskCsr, SequentialBuckets, greedy_cover, peel, peel_one_by_one, shortest
 from tierflow.operators.subset import VertexSubset
 from tierflow.plans import storage
 from tierflow.sources import tables as T
@@ -405,3 +405,47 @@ def test_rounds_over_arrays():
             found += work.run(-(10**6), mark, rebucket)
             assert [(b, looked) for _, b, _, looked in found] == [(b, looked) for _, b, _, looked in steps]
             assert work.covered.all() and {(i, w) for i, w in zip(ids, work.won, strict=True) if w} == {(i, w) for i, _, w in chosen}
+
+
+@pytest.mark.parametrize("step, block", [(1, 1 << 21), (10**12, 7)])
+def test_rounds_and_greedy_over_pairs_on_disk(monkeypatch, step, block):
+    """Runs of a set in any order, some of sets and elements that are not asked for, rounds in blocks: the covers over Python sets."""
+    monkeypatch.setattr(C, "BLOCK_PAIRS", block)
+    r = random.Random(6)
+    for _ in range(40):
+        pairs = pd.DataFrame(sorted({(3 * r.randrange(20), step * r.randrange(40)) for _ in range(r.randint(1, 200))}), columns=["set_id", "elem_id"])
+        pairs["cost"] = pairs.set_id.map({3 * k: r.choice([1.0, 2.5, 0.3]) for k in range(20)})
+        ids, elems = np.unique(pairs.set_id), np.unique(pairs.elem_id)
+        cost = pairs.groupby("set_id").cost.first().to_numpy()
+        rows = [*zip(pairs.set_id, pairs.elem_id, strict=True), *((-1, e) for e in elems[:3]), *((i, -5) for i in ids[:3])]
+        r.shuffle(rows)
+
+        def spooled(rows=rows, ids=ids, elems=elems):
+            pairs = C.SpooledPairs()
+            for at in range(0, len(rows), 9):
+                part = sorted(rows[at : at + 9])
+                sets, sizes = np.unique([s for s, _ in part], return_counts=True)
+                pairs.add(sets, sizes, np.array([e for _, e in part], np.int64))
+            pairs.number(ids, elems)
+            return pairs
+
+        for rebucket, mark in ((True, "won"), (False, "won"), (True, "adjacent")):
+            chosen, steps = C.cover_rounds(pairs, 0.1, mark, rebucket)
+            work = C.CoverRoundsOnDisk(spooled(), len(elems), cost, 0.1)
+            assert [x[1::2] for x in work.run(C.NOWHERE + 1, mark, rebucket)] == [x[1::2] for x in steps]
+            assert [(ids[k], n, w) for k, (n, w) in enumerate(zip(work.joined, work.won, strict=True)) if n] == sorted((i, n, w) for i, n, w in chosen)
+        want = greedy_cover(pairs.rename(columns={"set_id": "a", "elem_id": "b"}), dict(zip(ids.tolist(), cost.tolist(), strict=True)))
+        assert C.greedy_spooled(spooled(), ids, cost, len(elems)).equals(want.astype("int64"))
+
+
+def test_a_connected_system_ends_on_one_disk(spark, monkeypatch):
+    """More pairs than a batch takes, in one part: a tail goes through what the first round leaves in one task, without looking for parts."""
+    rng = random.Random(7)
+    system = SetSystem(spark.createDataFrame(sorted({(rng.randrange(30), rng.randrange(60)) for _ in range(400)}), "set_id long, elem_id long"))
+    pairs = system.edges.withColumn("cost", F.lit(1.0)).toPandas()
+    (want, steps), jobs, one = C.cover_rounds(pairs, 0.1, "won", True), [], B.Buckets._round
+    monkeypatch.setattr(C, "_apart", None)
+    monkeypatch.setattr(B.Buckets, "_round", lambda b, *a, **k: jobs.append(1) or one(b, *a, **k))
+    found = C.set_cover(system, 0.1, tail="auto", batch_pairs=32)
+    assert len(jobs) == 1 and len(steps) > 2
+    assert {(r.set_id, r.won) for r in found.df.collect()} == {(i, w) for i, _, w in want}

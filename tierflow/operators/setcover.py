@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import heapq
 import math
+import os
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -16,13 +18,12 @@ from pyspark.sql import functions as F
 from tierflow.graph import GraphError, SetSystem
 from tierflow.operators.buckets import OPEN_BUCKETS, Buckets, Order, make_buckets
 from tierflow.operators.edges import small
-from tierflow.operators.kernels import greedy_cover, in_one_task
 from tierflow.operators.rounds import Ledger, Run
 from tierflow.operators.store import EdgeStore
 from tierflow.plans.storage import cut, cut_measured, drop_cut, steady_partitioning, stored
 
-#: With a tail, a residual system of at most so many pairs is covered in one task.
-TAIL_EDGES = 5_000_000
+#: With a tail, a residual system of at most so many pairs is covered in one task, on whose disk they lie.
+TAIL_EDGES = 250_000_000
 #: Passes over a residual system that is larger, once, to find whether it falls into parts of at most so many pairs.
 SPLIT_PASSES = 8
 #: Successive buckets whose sets hold at most so many uncovered elements, as counted last, go through their rounds in one job.
@@ -35,6 +36,8 @@ JOIN_PASSES = 64
 SMALL_PART = 16
 #: Pairs of a row on their way to the task of a batch.
 PACK = 1 << 18
+#: Pairs that a task looks at together; a round over more goes block by block.
+BLOCK_PAIRS = 1 << 21
 #: Keeps exact powers in their own bucket.
 GUARD = 1e-9
 COVER = "set_id long, round long, won long"
@@ -77,7 +80,7 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
     hold at most ``batch_pairs`` uncovered elements in sum are taken out together and one task goes through all their
     rounds; a bucket with more goes round by round, in parallel. Sets, rounds and what they won are the same, but that a set
     which is carried along leaves at once when nothing is left of it. With 0 every round is a job of its own, as it is with buckets that aren't taken out by their numbers (logged, mapped).
-    A system of more than ``batch_pairs`` pairs is looked at once before its rounds: if it falls into parts of at most so many
+    A system of more than ``batch_pairs`` pairs, unless it is one that a tail ends after a round, is looked at once before its rounds: if it falls into parts of at most so many
     pairs that share no set and no element, each part goes through all its rounds in one task, many parts at a time.
     """
     if eps <= 0:
@@ -88,7 +91,8 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
         raise GraphError("costs must be positive")
     none = F.lit(None).cast("long")
     with steady_partitioning(spark, system.edges.count()), EdgeStore(system.edges.select("set_id", "elem_id"), key="set_id") as store:
-        if batch_pairs and store.rows > batch_pairs and impl in ("windowed", "exact") and (apart := _apart(store, batch_pairs)) is not None:
+        ends = tail == "auto" and store.rows <= tail_edges  # after one round
+        if batch_pairs and store.rows > batch_pairs and not ends and impl in ("windowed", "exact") and (apart := _apart(store, batch_pairs)) is not None:
             return Run(_cover_in_tasks(apart, prices, eps, mark, rebucket, ledger := Ledger()), ledger)
         sizes = store.degrees()
         sizes = sizes.join(prices.withColumnRenamed("set_id", "id"), "id") if prices is not None else sizes.withColumn("cost", F.lit(1.0))
@@ -148,11 +152,11 @@ def set_cover(system: SetSystem, eps: float = 0.01, costs: DataFrame | None = No
 
 def _ended(b: Buckets, store: EdgeStore, free: DataFrame, prices: DataFrame | None, eps: float, mark: str, rebucket: bool, tail_edges: int) -> Run | None:
     """The whole cover, its rest by a task or a task a part; None if the rest is too large for that."""
-    rest = store.everything().join(free, "elem_id", "left_semi")
-    if rest.count() <= tail_edges:
-        parts = rest.withColumn("part", F.lit(0).cast("long"))
-    else:
-        parts = _parts(rest, tail_edges) if b.ledger.rounds == 1 else None
+    if store.rows <= tail_edges or store.everything().join(free, "elem_id", "left_semi").count() <= tail_edges:
+        sets = b.rows().filter("bucket IS NOT NULL").select(F.col("id").alias("set_id"), "cost")
+        rest = _cover_on_disk(store.everything(), sets, free, eps, mark, rebucket, b.ledger)
+        return Run(_chosen(b).unionByName(rest), b.ledger)
+    parts = _parts(store.everything().join(free, "elem_id", "left_semi"), tail_edges) if b.ledger.rounds == 1 else None
     if parts is None:
         return None
     return Run(_chosen(b).unionByName(_cover_in_tasks(parts, prices, eps, mark, rebucket, b.ledger)), b.ledger)
@@ -260,6 +264,8 @@ def _places(ids: np.ndarray, values: np.ndarray) -> np.ndarray:
 
 #: The bucket of a set that is in none.
 NOWHERE = np.iinfo(np.int64).min
+#: Bits of an element's owner that are its place in a block; the others are the round.
+TURN = 32
 
 
 class CoverRounds:
@@ -271,15 +277,29 @@ class CoverRounds:
 
     def __init__(self, sets: int, elems: int, s: np.ndarray, e: np.ndarray, cost: np.ndarray, at: np.ndarray, seen: np.ndarray, eps: float):
         self.members = e[np.argsort(s, kind="stable")]
-        self.size = np.bincount(s, minlength=sets)
-        self.start = np.cumsum(self.size) - self.size
+        size = np.bincount(s, minlength=sets)
+        self._begin(elems, size, np.cumsum(size) - size, cost, at, seen, eps)
+
+    def _begin(self, elems: int, size: np.ndarray, start: np.ndarray, cost: np.ndarray, at: np.ndarray, seen: np.ndarray, eps: float) -> None:
+        sets = len(size)
+        self.size, self.start = size, start
         self.cost, self.at, self.seen, self.width = cost, at.copy(), seen.copy(), math.log(1 + eps)
         self.joined, self.won = np.zeros(sets, np.int64), np.zeros(sets, np.int64)
-        self.covered, self.owner = np.zeros(elems, bool), np.zeros(elems, np.int64)
+        # Who has an element, and in which round it was taken.
+        self.covered, self.owner, self.turn = np.zeros(elems, bool), np.zeros(elems, np.int64), 0
         self.waiting: dict[int, list[np.ndarray]] = {}
         self.order: list[int] = []
         self._wait(np.flatnonzero(self.at != NOWHERE))
 
+    def _members(self, sets: np.ndarray) -> np.ndarray:
+        """What the sets hold, one after the other."""
+        size = self.size[sets]
+        return self.members[np.repeat(self.start[sets] - (np.cumsum(size) - size), size) + np.arange(size.sum())]
+
+    def _keep(self, sets: np.ndarray, size: np.ndarray, e: np.ndarray) -> None:
+        """What is left of sets moves to the front of their places."""
+        self.members[np.repeat(self.start[sets] - (np.cumsum(size) - size), size) + np.arange(len(e))] = e
+
     def _bucket(self, elements: np.ndarray, cost: np.ndarray) -> np.ndarray:
         some = elements > 0
         return np.where(some, np.floor(np.log(np.where(some, elements, 1) / cost) / self.width + GUARD), NOWHERE).astype(np.int64)
@@ -318,32 +338,206 @@ class CoverRounds:
             steps.append((len(steps) + 1, best, taken, self._round(best, front, len(steps) + 1, mark)))
 
     def _round(self, best: int, front: np.ndarray, number: int, mark: str) -> int:
-        size, n = self.size[front], len(front)
-        s = np.repeat(np.arange(n), size)
-        e = self.members[np.repeat(self.start[front] - (np.cumsum(size) - size), size) + np.arange(len(s))]
+        self.turn += 1
+        looked, gone = 0, []
+        # Blocks go in the order of sets, so whatever a block finds without an owner is no earlier set's.
+        for block in np.split(front, np.flatnonzero(np.diff(np.cumsum(self.size[front]) // BLOCK_PAIRS)) + 1):
+            looked += self._look_at(best, block, number, mark, gone)
+        for e in gone:
+            self.covered[e] = True
+        return looked
+
+    def _look_at(self, best: int, front: np.ndarray, number: int, mark: str, gone: list[np.ndarray]) -> int:
+        """A round of some of its sets; ``gone`` is given the elements that it covers."""
+        before, n = self.size[front], len(front)
+        s, e = np.repeat(np.arange(n), before), self._members(front)
         live = ~self.covered[e]
         s, e = s[live], e[live]
-        size = self.size[front] = np.bincount(s, minlength=n)
-        # What is left of a set moves to the front of its place.
-        self.members[np.repeat(self.start[front] - (np.cumsum(size) - size), size) + np.arange(len(s))] = e
+        size = np.bincount(s, minlength=n)
+        less = size < before
+        self._keep(front[less], size[less], e[less[s]])
+        self.size[front] = size
         now = self._bucket(size, self.cost[front])
         offers = (now == best)[s]
         so, eo = s[offers], e[offers]
+        some = self.owner[eo] >> TURN != self.turn
+        so, eo = so[some], eo[some]
         # Written from the last set to the first, so the least set stays.
-        self.owner[eo[::-1]] = so[::-1]
-        mine = self.owner[eo] == so
+        name = so | (self.turn << TURN)
+        self.owner[eo[::-1]] = name[::-1]
+        mine = self.owner[eo] == name
         won = np.bincount(so[mine], minlength=n)
         joins = (won > 0) & (self._bucket(won, self.cost[front]) >= best - 1)
-        self.covered[eo[mine & joins[so]]] = True
-        if mark == "adjacent":
-            self.covered[e[joins[s]]] = True
+        gone.append(e[joins[s]] if mark == "adjacent" else eo[mine & joins[so]])
         self.joined[front[joins]], self.won[front[joins]] = number, won[joins]
-        before = self.at[front]
+        was = self.at[front]
         self.at[front] = np.where(joins, NOWHERE, now)
-        self._wait(front[(self.at[front] != NOWHERE) & ((self.at[front] != before) | (before == best))])
+        self._wait(front[(self.at[front] != NOWHERE) & ((self.at[front] != was) | (was == best))])
         return len(s)
 
 
+class SpooledPairs:
+    """Pairs of sets and elements in a file of the task's own; memory holds a few numbers a set and an element.
+
+    Packed rows ``sets, sizes, elems`` (runs of a set's elements) are written as they come. Then elements get their numbers in order,
+    pairs of any other element or set are dropped, and the runs of a set are brought together.
+    """
+
+    def __init__(self):
+        folder = os.environ.get("SPARK_LOCAL_DIRS", "").split(",")[0]
+        self.file = tempfile.TemporaryFile(dir=folder if os.path.isdir(folder) else None, buffering=0)
+        self.sets, self.sizes = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+
+    def add(self, sets: np.ndarray, sizes: np.ndarray, elems: pa.Buffer) -> None:
+        self.sets.append(sets.copy())
+        self.sizes.append(sizes.copy())
+        self._put(elems, self.file.tell())
+
+    def _put(self, data, at: int) -> None:
+        data = memoryview(data).cast("B")
+        while len(data):
+            done = os.pwrite(self.file.fileno(), data, at)
+            data, at = data[done:], at + done
+        self.file.seek(at)
+
+    def number(self, ids: np.ndarray, elems: np.ndarray) -> None:
+        """``ids`` and ``elems``: all sets and elements, in order."""
+        sets, size = np.concatenate(self.sets), np.concatenate(self.sizes)
+        owner = np.minimum(np.searchsorted(ids, sets), len(ids) - 1)
+        known_set = ids[owner] == sets
+        self.sets, self.sizes = [], []
+        low = int(elems[0]) if len(elems) else 0
+        near = len(elems) and int(elems[-1]) - low < SPREAD * len(elems)
+        if near:
+            place = np.full(int(elems[-1]) - low + 1, -1, np.int32)
+            place[elems - low] = np.arange(len(elems))
+        else:
+            index = pd.Index(elems)
+        left, at = np.zeros(len(size), np.int64), 0
+        # Numbers are narrower than ids, so they are written over what has been read.
+        ends = np.cumsum(size)
+        for runs in np.split(np.arange(len(size)), np.flatnonzero(np.diff(ends // BLOCK_PAIRS)) + 1) if len(size) else ():
+            values = np.frombuffer(os.pread(self.file.fileno(), int(size[runs].sum()) * 8, int(ends[runs[0]] - size[runs[0]]) * 8), np.int64)
+            if near:
+                inside = (values >= low) & (values <= elems[-1])
+                found = np.where(inside, place[np.where(inside, values - low, 0)], -1)
+            else:
+                found = index.get_indexer(values).astype(np.int32)
+            known = (found >= 0) & np.repeat(known_set[runs], size[runs])
+            left[runs] = np.bincount(np.repeat(np.arange(len(runs)), size[runs])[known], minlength=len(runs))
+            self._put(found[known].astype(np.int32), at * 4)
+            at += int(known.sum())
+        self.file.truncate(at * 4)
+        starts = np.cumsum(left) - left
+        order = np.argsort(owner, kind="stable")
+        order = order[left[order] > 0]
+        head = np.searchsorted(owner[order], np.arange(len(ids) + 1))
+        self.size = np.bincount(owner, weights=left, minlength=len(ids)).astype(np.int64)
+        self.start = np.zeros(len(ids), np.int64)
+        several = np.diff(head) > 1
+        one = np.diff(head) == 1
+        self.start[one] = starts[order[head[:-1][one]]]
+        for k in np.flatnonzero(several):
+            runs = order[head[k] : head[k + 1]]
+            self.start[k] = at
+            self._put(b"".join(os.pread(self.file.fileno(), int(left[r]) * 4, int(starts[r]) * 4) for r in runs), at * 4)
+            at += int(self.size[k])
+
+    def read(self, start: np.ndarray, size: np.ndarray) -> np.ndarray:
+        get, file = os.pread, self.file.fileno()
+        return np.frombuffer(b"".join([get(file, n, at) for n, at in zip((size * 4).tolist(), (start * 4).tolist(), strict=True)]), np.int32)
+
+    def write(self, start: np.ndarray, size: np.ndarray, e: np.ndarray) -> None:
+        put, file, data, at = os.pwrite, self.file.fileno(), memoryview(np.ascontiguousarray(e, np.int32)).cast("B"), 0
+        for n, to in zip((size * 4).tolist(), (start * 4).tolist(), strict=True):
+            put(file, data[at : at + n], to)
+            at += n
+
+
+class CoverRoundsOnDisk(CoverRounds):
+    """The same over pairs on the task's disk."""
+
+    def __init__(self, pairs: SpooledPairs, elems: int, cost: np.ndarray, eps: float):
+        self.pairs, self.width = pairs, math.log(1 + eps)
+        self._begin(elems, pairs.size, pairs.start, cost, self._bucket(pairs.size, cost), np.zeros(len(cost), bool), eps)
+
+    def _members(self, sets: np.ndarray) -> np.ndarray:
+        return self.pairs.read(self.start[sets], self.size[sets])
+
+    def _keep(self, sets: np.ndarray, size: np.ndarray, e: np.ndarray) -> None:
+        self.pairs.write(self.start[sets], size, e)
+
+
+def _over_spooled(pairs: DataFrame, sets: DataFrame, elems: DataFrame, kernel, schema: str) -> DataFrame:
+    """``kernel(pairs, ids, cost, number of elements)`` in one task: SpooledPairs over ``pairs(set_id, elem_id)`` of the given ``elems(elem_id)`` and ``sets(set_id, cost)``, whose ids are in order."""
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, n = [], 0
+        for x in batches:
+            held.append(x)
+            n += x.num_rows
+            if n >= PACK:
+                yield row_of(held)
+                held, n = [], 0
+        if n:
+            yield row_of(held)
+
+    def row_of(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        s, e = (np.concatenate([x.column(k).to_numpy() for x in held]) for k in range(2))
+        if (s[1:] < s[:-1]).any():
+            order = np.argsort(s, kind="stable")
+            s, e = s[order], e[order]
+        at = np.flatnonzero(np.r_[True, s[1:] != s[:-1]])
+        columns = s[at], np.diff(np.r_[at, len(s)]).astype(np.int64), e
+        return pa.RecordBatch.from_pydict({c: pa.array([np.ascontiguousarray(x).tobytes()], pa.binary()) for c, x in zip(("sets", "sizes", "elems"), columns, strict=True)})
+
+    def pack_ids(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for x in batches:
+            if x.num_rows:
+                yield pa.RecordBatch.from_pydict({c: pa.array([x.column(0).to_numpy().tobytes() if c == "elems" else None], pa.binary()) for c in ("sets", "sizes", "elems")})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        spool, heads, elems = SpooledPairs(), [], [np.zeros(0, np.int64)]
+        for x in batches:
+            for k in range(x.num_rows):
+                if x.column(0)[k].is_valid:
+                    continue
+                some, sizes, held = (x.column(c)[k] for c in (2, 3, 4))
+                if some.is_valid:
+                    spool.add(np.frombuffer(some.as_buffer(), np.int64), np.frombuffer(sizes.as_buffer(), np.int64), held.as_buffer())
+                else:
+                    elems.append(np.frombuffer(held.as_buffer(), np.int64).copy())
+            mine = x.filter(x.column(0).is_valid())
+            if mine.num_rows:
+                heads.append(mine.select([0, 1]))
+        if heads:
+            every = pa.Table.from_batches(heads).sort_by("set_id")
+            ids, named = every["set_id"].to_numpy(), np.sort(np.concatenate(elems))
+            elems.clear()
+            spool.number(ids, named)
+            yield from pa.Table.from_pandas(kernel(spool, ids, every["cost"].to_numpy(), len(named)), preserve_index=False).to_batches()
+
+    packed, bare = "sets binary, sizes binary, elems binary", [F.lit(None).cast(t).alias(c) for c, t in (("set_id", "long"), ("cost", "double"))]
+    rows = sets.select("set_id", "cost", *(F.lit(None).cast("binary").alias(c) for c in ("sets", "sizes", "elems")))
+    ids = elems.select("elem_id").mapInArrow(pack_ids, packed)
+    both = pairs.filter("set_id IS NOT NULL AND elem_id IS NOT NULL").select(*(F.col(c).cast("long").alias(c) for c in ("set_id", "elem_id"))).mapInArrow(pack, packed)
+    every = rows.unionByName(both.unionByName(ids).select(*bare, "sets", "sizes", "elems"))
+    return every.repartition(1).mapInArrow(run, schema)
+
+
+def _cover_on_disk(pairs: DataFrame, sets: DataFrame, free: DataFrame, eps: float, mark: str, rebucket: bool, ledger: Ledger) -> DataFrame:
+    """The rest of a cover in one task: ``sets(set_id, cost)`` that may still be chosen, and the uncovered elements ``free``."""
+
+    def kernel(spool: SpooledPairs, ids: np.ndarray, cost: np.ndarray, elems: int) -> pd.DataFrame:
+        work = CoverRoundsOnDisk(spool, elems, cost, eps)
+        steps = work.run(NOWHERE + 1, mark, rebucket)
+        chosen = np.flatnonzero(work.joined)
+        return _cover_rows(zip(ids[chosen].tolist(), work.joined[chosen].tolist(), work.won[chosen].tolist(), strict=True), steps)
+
+    done = stored(_over_spooled(pairs, sets, free, kernel, ROUNDS), "cover")
+    return _numbered_rounds(done, ledger)
+
+
 def _chosen(b: Buckets) -> DataFrame:
     return b.rows().filter("round IS NOT NULL").select(F.col("id").alias("set_id"), "round", "won")
 
@@ -450,21 +644,35 @@ def _cover_in_tasks(parts: DataFrame, prices: DataFrame | None, eps: float, mark
     """The rest of a cover, a task a part. A round of one part doesn't touch another, so those of all parts with the same bucket and
     the same number within it are one round of the whole."""
     rows = parts.join(prices, "set_id") if prices is not None else parts
-    before, columns = ledger.rounds, ["part", "set_id", "elem_id", *(["cost"] if prices is not None else [])]
+    columns = ["part", "set_id", "elem_id", *(["cost"] if prices is not None else [])]
 
     def kernel(pairs: pd.DataFrame) -> pd.DataFrame:
-        chosen, steps = cover_of(pairs, eps, mark, rebucket)
-        b = pd.DataFrame(steps, columns=["step", "bucket", "y", "z"]).assign(kind=1)
-        b["nth"] = b.groupby("bucket").cumcount()
-        a = pd.DataFrame(chosen, columns=["y", "step", "z"]).merge(b[["step", "bucket", "nth"]], on="step").assign(kind=0)
-        return pd.concat([a, b])[["kind", "bucket", "nth", "y", "z"]].astype("int64")
-
-    done = stored(rows.select(columns).groupBy("part").applyInPandas(kernel, "kind long, bucket long, nth long, y long, z long"), "cover")
-    numbers = []
+        return _cover_rows(*cover_of(pairs, eps, mark, rebucket))
+
+    done = stored(rows.select(columns).groupBy("part").applyInPandas(kernel, ROUNDS), "cover")
+    return _numbered_rounds(done, ledger)
+
+
+#: What a task gives that goes through rounds: a chosen set (its round's bucket and number within it, its id, what it won), a round
+#: (bucket, number within it, sets taken out, pairs looked at).
+ROUNDS = "kind long, bucket long, nth long, y long, z long"
+
+
+def _cover_rows(chosen, steps) -> pd.DataFrame:
+    """Chosen (set, round, won) and rounds (round, bucket, sets looked at, pairs) as ROUNDS rows."""
+    b = pd.DataFrame(steps, columns=["step", "bucket", "y", "z"]).assign(kind=1)
+    b["nth"] = b.groupby("bucket").cumcount()
+    a = pd.DataFrame(chosen, columns=["y", "step", "z"]).merge(b[["step", "bucket", "nth"]], on="step").assign(kind=0)
+    return pd.concat([a, b])[["kind", "bucket", "nth", "y", "z"]].astype("int64")
+
+
+def _numbered_rounds(done: DataFrame, ledger: Ledger) -> DataFrame:
+    """The chosen sets of ROUNDS rows, their rounds numbered on from those of the ledger, which is given a row for each."""
+    before, numbers = ledger.rounds, []
     for r in done.filter("kind = 1").groupBy("bucket", "nth").agg(F.sum("y").alias("y"), F.sum("z").alias("z")).orderBy(F.desc("bucket"), "nth").collect():  # a row a round
         ledger.add(r.bucket, r.y, 0, r.z, r.y, r.z)
         numbers.append((r.bucket, r.nth, before + len(numbers) + 1))
-    rounds = parts.sparkSession.createDataFrame(numbers, "bucket long, nth long, round long")
+    rounds = done.sparkSession.createDataFrame(numbers, "bucket long, nth long, round long")
     return done.filter("kind = 0").join(F.broadcast(rounds), ["bucket", "nth"]).select(F.col("y").alias("set_id"), "round", F.col("z").alias("won"))
 
 
@@ -549,14 +757,33 @@ def set_cover_weighted(system: SetSystem, costs: DataFrame, eps: float = 0.01, t
 
 
 def greedy(system: SetSystem, costs: DataFrame | None = None) -> DataFrame:
-    """Baseline: one set at a time, in one task; ``set_id, round, won``."""
-    rows = system.edges.select(F.col("set_id").alias("a"), F.col("elem_id").alias("b"))
-    rows = rows.join(costs.select(F.col("set_id").alias("a"), F.col("cost").cast("double").alias("c")), "a") if costs is not None else rows
-
-    def kernel(pairs: pd.DataFrame) -> pd.DataFrame:
-        return greedy_cover(pairs, dict(zip(pairs.a, pairs.c, strict=True)) if "c" in pairs else None)
-
-    return in_one_task(rows, kernel, COVER)
+    """Baseline: one set at a time, in one task, on whose disk the pairs lie; ``set_id, round, won``."""
+    sets = system.edges.select("set_id").distinct()
+    sets = sets.join(costs.select("set_id", F.col("cost").cast("double").alias("cost")), "set_id") if costs is not None else sets.withColumn("cost", F.lit(1.0))
+    elems = system.edges.filter("elem_id IS NOT NULL").select("elem_id").distinct()
+    with steady_partitioning(system.spark):
+        return stored(_over_spooled(system.edges, stored(sets, "greedy"), elems, greedy_spooled, COVER), "greedy")
+
+
+def greedy_spooled(spool: SpooledPairs, ids: np.ndarray, cost: np.ndarray, elems: int) -> pd.DataFrame:
+    """What ``greedy_cover`` gives, over pairs on disk."""
+    covered, start, size = np.zeros(elems, bool), spool.start, spool.size
+    heap = [(c / n, k, n) for k, (c, n) in enumerate(zip(cost.tolist(), size.tolist(), strict=True)) if n]
+    heapq.heapify(heap)
+    rows, file = [], spool.file.fileno()
+    while heap:
+        _, k, n = heap[0]
+        e = np.frombuffer(os.pread(file, n * 4, int(start[k]) * 4), np.int32)
+        e = e[~covered[e]]
+        if len(e) == n:
+            covered[e] = True
+            rows.append((int(ids[k]), len(rows) + 1, n))
+        elif len(e):
+            os.pwrite(file, e, int(start[k]) * 4)
+            heapq.heapreplace(heap, (float(cost[k]) / len(e), k, len(e)))
+            continue
+        heapq.heappop(heap)
+    return pd.DataFrame(rows, columns=["set_id", "round", "won"]).astype("int64")
 
 
 def uncovered(system: SetSystem, cover: DataFrame) -> DataFrame:
