@@ -449,3 +449,24 @@ def test_a_connected_system_ends_on_one_disk(spark, monkeypatch):
     found = C.set_cover(system, 0.1, tail="auto", batch_pairs=32)
     assert len(jobs) == 1 and len(steps) > 2
     assert {(r.set_id, r.won) for r in found.df.collect()} == {(i, w) for i, _, w in want}
+
+
+def test_weighted_covers_copy_pairs_only_if_some_are_left_out(spark, monkeypatch):
+    system = X.system(spark, [{1, 2}, {2, 3}, {3}])
+    costs, given = spark.createDataFrame([(0, 1.0), (1, 2.0), (2, 1.5)], "set_id long, cost double"), []
+    cover = C.set_cover
+    monkeypatch.setattr(C, "set_cover", lambda y, *a, **k: given.append(y) or cover(y, *a, **k))
+    assert {r.set_id for r in C.set_cover_weighted(system, costs, 1.0, tail="auto").df.collect()} == {0, 1}
+    assert given == [system]
+    with pytest.raises(GraphError):
+        C.set_cover_weighted(system, costs.withColumn("cost", F.when(F.col("set_id") < 2, F.col("cost"))))
+
+
+def test_words_of_documents_are_distinct(spark, tmp_path):
+    rows = [(1, "a b a"), (2, "b  c\nb"), (1, "b d"), (3, ""), (None, "a"), (None, "a e"), (4, None)]
+    for part in (rows, rows[1:4]):
+        where = tmp_path / str(len(part))
+        spark.createDataFrame(part, "doc_id long, text string").write.parquet(f"{where}/documents.parquet")
+        want = T.doc_tokens(spark, str(where)).select("doc_id", F.conv(F.substring(F.md5("token"), 1, 15), 16, 10).cast("long")).distinct()
+        found = T.doc_token(spark, str(where)).edges.collect()
+        assert sorted(map(str, map(tuple, found))) == sorted(map(str, map(tuple, want.collect())))

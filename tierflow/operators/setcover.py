@@ -743,12 +743,16 @@ def cover_rounds(pairs: pd.DataFrame, eps: float, mark: str, rebucket: bool) ->
 def set_cover_weighted(system: SetSystem, costs: DataFrame, eps: float = 0.01, tail: str = "never") -> Run:
     """Least cost. The dearest of the elements' cheapest sets bounds the cost of a best cover within a factor of the number of
     pairs; sets dearer than that many times the bound are left out, and those cheaper than eps times it over that number are taken at once."""
-    priced = system.edges.join(costs.select("set_id", F.col("cost").cast("double").alias("cost")), "set_id")
-    if priced.filter("cost IS NULL OR cost <= 0").head(1):
-        raise GraphError("costs must be positive")
-    pairs, bound = priced.count(), priced.groupBy("elem_id").agg(F.min("cost").alias("c")).agg(F.max("c")).first()[0]
+    prices = costs.select("set_id", F.col("cost").cast("double").alias("cost"))
+    priced = system.edges.join(prices, "set_id")
+    found = priced.groupBy("elem_id").agg(F.min("cost").alias("c"), F.max("cost").alias("most"), F.count(F.lit(1)).alias("n"), F.count("cost").alias("known"))
+    pairs, known, bound, least, most = found.agg(F.sum("n"), F.sum("known"), F.max("c"), F.min("c"), F.max("most")).first()
     if not pairs:
         return Run(system.spark.createDataFrame([], COVER), Ledger())
+    if known < pairs or least <= 0:
+        raise GraphError("costs must be positive")
+    if least >= eps * bound / pairs and most <= pairs * bound and system.edges.join(prices, "set_id", "left_anti").isEmpty():
+        return set_cover(system, eps, costs, tail=tail)
     cheap = priced.filter(F.col("cost") < eps * bound / pairs)
     taken = cheap.groupBy("set_id").agg(F.count(F.lit(1)).alias("won")).select("set_id", F.lit(0).cast("long").alias("round"), "won")
     rest = priced.filter(F.col("cost") <= pairs * bound).join(cheap.select("elem_id").distinct(), "elem_id", "left_anti")
