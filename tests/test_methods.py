@@ -470,3 +470,10 @@ def test_words_of_documents_are_distinct(spark, tmp_path):
         want = T.doc_tokens(spark, str(where)).select("doc_id", F.conv(F.substring(F.md5("token"), 1, 15), 16, 10).cast("long")).distinct()
         found = T.doc_token(spark, str(where)).edges.collect()
         assert sorted(map(str, map(tuple, found))) == sorted(map(str, map(tuple, want.collect())))
+
+
+def test_the_greedy_baseline_runs_once(spark):
+    """Its rows are read back, whoever counts them."""
+    base = C.greedy(X.system(spark, X.COV5))
+    plan = base._jdf.queryExecution().executedPlan().toString()
+    assert "Scan parquet" in plan and "MapIn" not in plan and base.count() == 3
